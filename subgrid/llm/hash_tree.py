@@ -55,36 +55,30 @@ class HashTree:
         return HashTree(tuple(tuple(tuple((s, weight if s == shard else w) for s, w in rack) for rack in region) for region in self.regions))
 
 
-def _draw(key: Column, level: str, node: Column, weights: list[float]) -> Column:
+def _draw(key: Column, level: str, node: Column, weights: Column) -> Column:
     """Index of the child with the smallest weighted draw; equal draws go to the lower index."""
-    scores = []
-    for i, w in enumerate(weights):
-        h = F.xxhash64(key, F.lit(level), node, F.lit(i))
-        u = (F.shiftrightunsigned(h, 11).cast("double") + F.lit(0.5)) / F.lit(float(1 << 53))
-        scores.append(F.struct((-F.log(u) / F.lit(float(w))).alias("score"), F.lit(i).alias("child")))
-    return F.lit(0) if len(scores) == 1 else F.array_min(F.array(*scores))["child"]
 
+    def scored(w: Column, i: Column) -> Column:
+        h = F.xxhash64(key, F.lit(level), node, i)
+        u = (F.shiftrightunsigned(h, 11).cast("double") + F.lit(0.5)) / F.lit(float(1 << 53))
+        return F.struct((-F.log(u) / w).alias("score"), i.alias("child"))
 
-def _pick(index: Column, choices: list[Column]) -> Column:
-    if len(choices) == 1:
-        return choices[0]
-    out = F.when(index == 0, choices[0])
-    for i in range(1, len(choices)):
-        out = out.when(index == i, choices[i])
-    return out
+    return F.array_min(F.transform(weights, scored))["child"]
 
 
 def tree_shard(key: Column, tree: HashTree) -> tuple[Column, Column, Column]:
     """Region, rack and shard of a key. A null key is a key like any other."""
-    total = [sum(w for rack in region for _, w in rack) for region in tree.regions]
-    region = _draw(key, "region", F.lit(0), total)
-    racks, shards = [], []
-    for r, rack_list in enumerate(tree.regions):
-        rack = _draw(key, "rack", F.lit(r), [sum(w for _, w in rack) for rack in rack_list])
-        racks.append(rack)
-        leaves = [_pick(_draw(key, "shard", F.lit(r * 4096 + k), [w for _, w in rack_]), [F.lit(s) for s, _ in rack_]) for k, rack_ in enumerate(rack_list)]
-        shards.append(_pick(rack, leaves))
-    return region.cast("int"), _pick(region, racks).cast("int"), _pick(region, shards).cast("int")
+
+    def nested(value, leaf) -> Column:
+        return F.array(*[nested(x, leaf) for x in value]) if isinstance(value, list) else F.lit(leaf(value))
+
+    in_region = [[sum(w for _, w in rack) for rack in region] for region in tree.regions]
+    region = _draw(key, "region", F.lit(0), nested([sum(racks) for racks in in_region], float))
+    rack = _draw(key, "rack", region, F.get(nested(in_region, float), region))
+    leaves = [[list(rack) for rack in region] for region in tree.regions]
+    weights = F.get(F.get(nested([[[w for _, w in k] for k in r] for r in leaves], float), region), rack)
+    shards = F.get(F.get(nested([[[s for s, _ in k] for k in r] for r in leaves], int), region), rack)
+    return region.cast("int"), rack.cast("int"), F.get(shards, _draw(key, "shard", region * 4096 + rack, weights)).cast("int")
 
 
 def shard_documents(docs: DataFrame, tree: HashTree, grown: HashTree | None = None, buckets: int = 512) -> DataFrame:
