@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+from subgrid.llm.decontaminate import ORACLE as OP10_SQL
+from subgrid.llm.decontaminate import op10_decontaminate
 from subgrid.llm.hash_tree import op9_hash_tree_shards
+from subgrid.llm.licenses import op5_license_scan
 from subgrid.llm.pfair_mix import op6_pfair_mix
 
 QUERIES = {
+    "op5_license_scan": op5_license_scan,
     "op6_pfair_mix": op6_pfair_mix,
     "op9_hash_tree_shards": op9_hash_tree_shards,
+    "op10_decontaminate": op10_decontaminate,
 }
 
 
@@ -16,4 +21,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict:
-    return {}
+    return {"op10_decontaminate": OP10_SQL}
