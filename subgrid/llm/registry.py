@@ -5,10 +5,14 @@ from __future__ import annotations
 from subgrid.llm.decontaminate import ORACLE as OP10_SQL
 from subgrid.llm.decontaminate import op10_decontaminate
 from subgrid.llm.hash_tree import op9_hash_tree_shards
+from subgrid.llm.language import op2_language_codes
 from subgrid.llm.licenses import op5_license_scan
+from subgrid.llm.matroska import op4_matroska
 from subgrid.llm.pfair_mix import op6_pfair_mix
 
 QUERIES = {
+    "op2_language_codes": op2_language_codes,
+    "op4_matroska": op4_matroska,
     "op5_license_scan": op5_license_scan,
     "op6_pfair_mix": op6_pfair_mix,
     "op9_hash_tree_shards": op9_hash_tree_shards,
