@@ -9,12 +9,14 @@ from subgrid.llm.language import op2_language_codes
 from subgrid.llm.licenses import op5_license_scan
 from subgrid.llm.matroska import op4_matroska
 from subgrid.llm.pfair_mix import op6_pfair_mix
+from subgrid.llm.toxicity import op7_toxicity_grammar
 
 QUERIES = {
     "op2_language_codes": op2_language_codes,
     "op4_matroska": op4_matroska,
     "op5_license_scan": op5_license_scan,
     "op6_pfair_mix": op6_pfair_mix,
+    "op7_toxicity_grammar": op7_toxicity_grammar,
     "op9_hash_tree_shards": op9_hash_tree_shards,
     "op10_decontaminate": op10_decontaminate,
 }
