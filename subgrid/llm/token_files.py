@@ -25,136 +25,148 @@ from pyspark.sql.window import Window
 
 from subgrid.llm.common import shared_dir, worker_cache
 
-MAGIC, BLOCK, LANES, GROUP_IDS = b"CMT1", 2048, 2048, 4 << 20
-#: Bits that follow each size class; class c holds the ids below the sum of earlier classes' room.
-CLASS_BITS = np.array([8, 10, 12, 14, 16, 24], np.int64)
+MAGIC, BLOCK, LANES, GROUP_IDS = b"CMT1", 2048, 4096, 8 << 20
+#: Bits that follow each size class; class c holds the ids from CLASS_BASE[c] on.
+CLASS_BITS = np.array([8, 10, 12, 16, 24], np.int64)
 CLASS_BASE = np.concatenate([[0], np.cumsum(1 << CLASS_BITS)[:-1]])
-EVENTS, TABLE_BITS, SURE = 3 + len(CLASS_BITS), 11, 8
+EVENTS, TABLE_BITS, SURE = 8, 10, 8
 TOP, KEEP = np.int64(1) << 32, (np.int64(1) << 48) - 1
+#: Sums of the first 0 to 8 of eight counts; the counts stay below 2**24, so that single floats hold them exactly.
+_SUMS = np.triu(np.ones((EVENTS, EVENTS + 1), np.float32), 1)
 
 
 class _Lanes:
-    """Model state of n blocks side by side."""
+    """Model state of n blocks side by side. A distribution is eight 16-bit counts, moved as one 16-byte item."""
 
     def __init__(self, n: int) -> None:
-        self.row = np.arange(n)
+        self.row = np.arange(n, dtype=np.int64)
         size = 1 << TABLE_BITS
         self.t2, self.t1 = np.zeros(n * size, np.int32), np.zeros(n * size, np.int32)
-        self.base = self.row * size
-        self.p1, self.p2 = np.zeros(n, np.int64), np.zeros(n, np.int64)
+        self.base, self.eight, self.sure = self.row * size, self.row * EVENTS, self.row * SURE
+        self.p1, self.p2 = np.zeros(n, np.int32), np.zeros(n, np.int32)
         self.leader, self.lead = np.zeros(n, np.int32), np.zeros(n, np.int32)
-        start = np.full(EVENTS, 4096 // EVENTS, np.int32)
-        self.d2, self.d1 = np.tile(start, (n * SURE, 1)), np.tile(start, (n * SURE, 1))
-        self.d0 = np.tile(start, (n, 1))
-        self.weight = np.full((n, 3), 1 << 10, np.int32)
-
-    def predict(self) -> tuple[np.ndarray, np.ndarray]:
-        """Cumulative event counts (n, EVENTS + 1) and the three predicted ids."""
-        self.at2 = self.base + ((self.p2 * 0x9E3B + self.p1 * 0x85EB + (self.p2 >> 7)) & ((1 << TABLE_BITS) - 1))
-        self.at1 = self.base + ((self.p1 * 0x9E3B + (self.p1 >> 9)) & ((1 << TABLE_BITS) - 1))
-        e2, e1 = self.t2[self.at2], self.t1[self.at1]
-        self.e2, self.e1 = e2, e1
-        self.id2, self.id1 = e2 >> 3, e1 >> 3
-        self.r2, self.r1 = self.row * SURE + (e2 & 7), self.row * SURE + (e1 & 7)
-        self.q2, self.q1, self.q0 = self.d2[self.r2], self.d1[self.r1], self.d0
-        w = self.weight
-        mixed = (self.q2 * w[:, 0:1] + self.q1 * w[:, 1:2] + self.q0 * w[:, 2:3] >> 12) + 4
-        cum = np.zeros((len(self.row), EVENTS + 1), np.int64)
-        np.cumsum(mixed, axis=1, out=cum[:, 1:])
-        return cum, self.row
-
-    def event(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Event and, for size classes, the value within the class."""
-        klass = np.searchsorted(CLASS_BASE, ids, side="right") - 1
-        said = np.where(ids == self.id2, 0, np.where(ids == self.id1, 1, np.where(ids == self.leader, 2, klass + 3)))
-        return said, ids - CLASS_BASE[klass]
+        start = np.full(EVENTS, 4096 // EVENTS, np.int16).view(np.complex128)
+        self.d2, self.d1, self.d0 = np.repeat(start, n * SURE), np.repeat(start, n * SURE), np.repeat(start, n)
+        self.w2, self.w1, self.w0 = (np.full(n, 1 << 10, np.int32) for _ in range(3))
+
+    def shrink(self, n: int) -> None:
+        """Only the first n lanes go on: the others' blocks have ended."""
+        size = 1 << TABLE_BITS
+        for k in ("row", "base", "eight", "sure", "p1", "p2", "leader", "lead", "d0", "w2", "w1", "w0"):
+            setattr(self, k, getattr(self, k)[:n])
+        self.t2, self.t1, self.d2, self.d1 = self.t2[: n * size], self.t1[: n * size], self.d2[: n * SURE], self.d1[: n * SURE]
+
+    def predict(self) -> np.ndarray:
+        """Cumulative event counts (n, EVENTS + 1); the predicted ids are id2, id1 and leader."""
+        mask = (1 << TABLE_BITS) - 1
+        mixed = self.p2 * np.int32(0x9E3B) + self.p1 * np.int32(0x1F35)
+        self.at2 = self.base + ((mixed ^ mixed >> 11) & mask)
+        self.at1 = self.base + ((self.p1 ^ self.p1 >> 9) & mask)
+        e2, e1 = self.t2.take(self.at2), self.t1.take(self.at1)
+        self.e2, self.e1, self.id2, self.id1 = e2, e1, e2 >> 3, e1 >> 3
+        self.r2, self.r1 = self.sure + (e2 & 7), self.sure + (e1 & 7)
+        n = len(self.row)
+        self.q2, self.q1 = (d.take(r).view(np.int16).reshape(n, EVENTS) for d, r in ((self.d2, self.r2), (self.d1, self.r1)))
+        self.q0 = self.d0.view(np.int16).reshape(n, EVENTS)
+        mix = self.q2 * self.w2[:, None]
+        mix += self.q1 * self.w1[:, None]
+        mix += self.q0 * self.w0[:, None]
+        mix >>= 12
+        mix += 2
+        return (mix.astype(np.float32) @ _SUMS).astype(np.int32)
 
     def learn(self, ids: np.ndarray, said: np.ndarray) -> None:
-        for d, q, r in ((self.d2, self.q2, self.r2), (self.d1, self.q1, self.r1), (self.d0, self.q0, self.row)):
+        at = self.eight + said
+        for d, q, r, w in ((self.d2, self.q2, self.r2, self.w2), (self.d1, self.q1, self.r1, self.w1), (self.d0, self.q0, None, self.w0)):
+            w += (q.reshape(-1).take(at) - w) >> 4
+            np.maximum(w, 16, out=w)
             after = q - (q >> 4)
-            after[self.row, said] += 256
-            d[r] = after
-        got = np.stack([self.q2[self.row, said], self.q1[self.row, said], self.q0[self.row, said]], 1)
-        w = self.weight + (got >> 2) - (self.weight >> 3)
-        self.weight = np.maximum(w * 3072 // w.sum(1, keepdims=True), 32)
-        ids32 = ids.astype(np.int32)
-        for table, at, e, own in ((self.t2, self.at2, self.e2, self.id2), (self.t1, self.at1, self.e1, self.id1)):
+            flat = after.reshape(-1)
+            flat[at] += 256
+            if r is None:
+                self.d0 = flat.view(np.complex128)
+            else:
+                d[r] = flat.view(np.complex128)
+        fresh = ids << 3
+        for table, place, e, own in ((self.t2, self.at2, self.e2, self.id2), (self.t1, self.at1, self.e1, self.id1)):
             sure = e & 7
-            table[at] = np.where(own == ids32, (ids32 << 3) | np.minimum(sure + 1, 7), np.where(sure > 1, e - (sure - (sure >> 1)), ids32 << 3))
-        same = self.leader == ids32
-        self.lead = np.where(same, self.lead + 1, self.lead - 1)
-        new = self.lead < 0
-        self.leader, self.lead = np.where(new, ids32, self.leader), np.where(new, 0, self.lead)
+            table[place] = np.where(own == ids, e + (sure < 7), np.where(sure > 1, e - (sure + 1 >> 1), fresh))
+        self.lead += (self.leader == ids) * 2 - 1
+        new = np.flatnonzero(self.lead < 0)
+        self.leader[new] = ids[new]
+        self.lead[new] = 0
         self.p2, self.p1 = self.p1, ids
 
 
-def _shrink(m: _Lanes, n: int) -> None:
-    """Only the first n lanes go on (the others' blocks have ended)."""
-    size = 1 << TABLE_BITS
-    m.row, m.base = m.row[:n], m.base[:n]
-    m.t2, m.t1 = m.t2[: n * size], m.t1[: n * size]
-    m.d2, m.d1, m.d0, m.weight = m.d2[: n * SURE], m.d1[: n * SURE], m.d0[:n], m.weight[:n]
-    m.p1, m.p2, m.leader, m.lead = m.p1[:n], m.p2[:n], m.leader[:n], m.lead[:n]
+def _classes(ids: np.ndarray) -> np.ndarray:
+    return sum((ids >= b).astype(np.int8) for b in CLASS_BASE[1:])
 
 
 def encode_blocks(ids: np.ndarray, block: int = BLOCK) -> list[bytes]:
     """Payloads of the blocks that ``ids`` (below 2**24) is cut into; only the last may be shorter than ``block``."""
     out: list[bytes] = []
-    for start in range(0, len(ids), LANES * block):
-        part = ids[start : start + LANES * block].astype(np.int64)
-        n = -(-len(part) // block)
-        whole = len(part) // block
-        grid = np.zeros((n, block), np.int64)
-        grid.reshape(-1)[: len(part)] = part
+    n_all = -(-len(ids) // block)
+    groups = max(1, -(-n_all // LANES))
+    lanes = max(1, -(-n_all // groups))
+    for start in range(0, len(ids), lanes * block):
+        part = ids[start : start + lanes * block]
+        n, whole = -(-len(part) // block), len(part) // block
         tail = len(part) - whole * block
+        grid = np.zeros((n, block), np.int32)
+        grid.reshape(-1)[: len(part)] = part
+        grid = np.ascontiguousarray(grid.T)
+        klass = _classes(grid)
         m = _Lanes(n)
         low, span, pos = np.zeros(n, np.int64), np.full(n, KEEP + 1, np.int64), np.ones(n, np.int64)
         room = 3 * block + 8
-        words = np.zeros((n, room), np.int32)
+        words = np.zeros(n * room, np.int32)
+        first = np.arange(n) * room
         ended: list = [None] * n
 
         def emit(k: np.ndarray) -> None:
-            words[k, pos[k]] = low[k] >> 32
-            pos[k] += 1
-            low[k] = (low[k] << 16) & KEEP
-            span[k] <<= 16
+            while len(k):
+                lows = low[k]
+                words[first[k] + pos[k]] = lows >> 32
+                pos[k] += 1
+                low[k] = (lows << 16) & KEEP
+                span[k] <<= 16
+                k = k[span[k] < TOP]
 
         def carry() -> None:
             over = np.flatnonzero(low > KEEP)
             if len(over):
-                words[over, pos[over] - 1] += 1
+                words[first[over] + pos[over] - 1] += 1
                 low[over] &= KEEP
 
         for t in range(min(block, len(part))):
             if tail and t == tail and len(low) > whole:
                 ended[whole] = (low[whole], pos[whole])
                 low, span, pos = low[:whole], span[:whole], pos[:whole]
-                _shrink(m, whole)
-            now = grid[: len(low), t]
-            cum, row = m.predict()
-            said, value = m.event(now)
+                m.shrink(whole)
+            now = grid[t, : len(low)]
+            cum = m.predict()
+            said = np.where(now == m.id2, 0, np.where(now == m.id1, 1, np.where(now == m.leader, 2, klass[t, : len(low)] + 3)))
+            at = m.row * (EVENTS + 1) + said
+            flat = cum.reshape(-1)
             r = span // cum[:, -1]
-            low += cum[row, said] * r
-            span = (cum[row, said + 1] - cum[row, said]) * r
+            below = flat.take(at)
+            low += below * r
+            np.multiply(flat.take(at + 1) - below, r, out=span)
             carry()
             emit(np.flatnonzero(span < TOP))
             raw = np.flatnonzero(said >= 3)
             if len(raw):
-                bits = CLASS_BITS[said[raw] - 3]
-                first = np.minimum(bits, 12)
-                for width, v in ((first, value[raw] >> (bits - first)), (bits - first, value[raw] & ((1 << (bits - first)) - 1))):
-                    go = width > 0
-                    k = raw[go]
-                    r = span[k] >> width[go]
-                    low[k] += v[go] * r
-                    span[k] = r
-                    carry()
-                    emit(k[span[k] < TOP])
+                c = said[raw] - 3
+                r = span[raw] >> CLASS_BITS[c]
+                low[raw] += (now[raw] - CLASS_BASE[c]) * r
+                span[raw] = r
+                carry()
+                emit(raw[r < TOP])
             m.learn(now, said)
         for i in range(len(low)):
             ended[i] = (low[i], pos[i])
         for i, (rest, p) in enumerate(ended):
-            w = words[i, : p + 3].astype(np.int64)
+            w = words[i * room : i * room + p + 3].astype(np.int64)
             w[p], w[p + 1], w[p + 2] = rest >> 32, rest >> 16 & 0xFFFF, rest & 0xFFFF
             for j in np.flatnonzero(w > 0xFFFF)[::-1]:
                 while w[j] > 0xFFFF:
@@ -166,62 +178,65 @@ def encode_blocks(ids: np.ndarray, block: int = BLOCK) -> list[bytes]:
 
 
 def decode_blocks(payloads: list[bytes], sizes: list[int]) -> list[np.ndarray]:
-    """Ids of each block; sizes must not rise along the list beyond the first's."""
+    """Ids of each block."""
     out: list[np.ndarray] = []
-    for start in range(0, len(payloads), LANES):
-        some, size = payloads[start : start + LANES], np.array(sizes[start : start + LANES], np.int64)
+    groups = max(1, -(-len(payloads) // LANES))
+    lanes = max(1, -(-len(payloads) // groups))
+    for start in range(0, len(payloads), lanes):
+        some, size = payloads[start : start + lanes], np.array(sizes[start : start + lanes], np.int64)
         order = np.argsort(-size, kind="stable")
         n, longest = len(some), int(size.max(initial=0))
         room = max(len(p) // 2 for p in some) + 4
-        words = np.zeros((n, room), np.int64)
+        words = np.zeros(n * room, np.uint16)
         for i, j in enumerate(order):
             w = np.frombuffer(some[j], "<u2")
-            words[i, : len(w)] = w
+            words[i * room : i * room + len(w)] = w
         size = size[order]
-        m, pos = _Lanes(n), np.full(n, 3, np.int64)
-        code, span = words[:, 0] << 32 | words[:, 1] << 16 | words[:, 2], np.full(n, KEEP + 1, np.int64)
-        grid = np.zeros((n, longest), np.int64)
+        m, pos, first = _Lanes(n), np.full(n, 3, np.int64), np.arange(n) * room
+        head = [words[first + i].astype(np.int64) for i in range(3)]
+        code, span = head[0] << 32 | head[1] << 16 | head[2], np.full(n, KEEP + 1, np.int64)
+        grid = np.zeros((longest, n), np.int32)
 
         def refill(k: np.ndarray) -> None:
-            code[k] = code[k] << 16 | words[k, np.minimum(pos[k], room - 1)]
-            pos[k] += 1
-            span[k] <<= 16
+            while len(k):
+                code[k] = code[k] << 16 | words[first[k] + np.minimum(pos[k], room - 1)]
+                pos[k] += 1
+                span[k] <<= 16
+                k = k[span[k] < TOP]
 
         live = n
         for t in range(longest):
-            still = int((size > t).sum())
-            if still < live:
-                live = still
+            if size[live - 1] <= t:
+                live = int((size > t).sum())
                 code, span, pos = code[:live], span[:live], pos[:live]
-                _shrink(m, live)
-            cum, row = m.predict()
+                m.shrink(live)
+            cum = m.predict()
+            flat = cum.reshape(-1)
             r = span // cum[:, -1]
-            at = np.minimum(code // r, cum[:, -1] - 1)
-            said = (cum[:, 1:] <= at[:, None]).sum(1)
-            code = code - cum[row, said] * r
-            span = (cum[row, said + 1] - cum[row, said]) * r
+            mark = np.minimum(code // r, cum[:, -1] - 1).astype(np.int32)
+            said = (cum[:, 1:] <= mark[:, None]).sum(1)
+            at = m.row * (EVENTS + 1) + said
+            below = flat.take(at)
+            code -= below * r
+            np.multiply(flat.take(at + 1) - below, r, out=span)
             refill(np.flatnonzero(span < TOP))
-            ids = np.where(said == 0, m.id2, np.where(said == 1, m.id1, m.leader)).astype(np.int64)
+            ids = np.where(said == 0, m.id2, np.where(said == 1, m.id1, m.leader))
             raw = np.flatnonzero(said >= 3)
             if len(raw):
-                bits = CLASS_BITS[said[raw] - 3]
-                first = np.minimum(bits, 12)
-                value = np.zeros(len(raw), np.int64)
-                for width in (first, bits - first):
-                    go = width > 0
-                    k = raw[go]
-                    r = span[k] >> width[go]
-                    v = np.minimum(code[k] // r, (1 << width[go]) - 1)
-                    code[k] -= v * r
-                    span[k] = r
-                    value[go] = value[go] << width[go] | v
-                    refill(k[span[k] < TOP])
-                ids[raw] = value + CLASS_BASE[said[raw] - 3]
-            grid[:live, t] = ids
+                c = said[raw] - 3
+                bits = CLASS_BITS[c]
+                r = span[raw] >> bits
+                v = np.minimum(code[raw] // r, (1 << bits) - 1)
+                code[raw] -= v * r
+                span[raw] = r
+                refill(raw[r < TOP])
+                ids[raw] = v + CLASS_BASE[c]
+            grid[t, :live] = ids
             m.learn(ids, said)
         back = np.empty(n, np.int64)
         back[order] = np.arange(n)
-        out += [grid[back[i], : size[back[i]]] for i in range(n)]
+        whole = np.ascontiguousarray(grid.T)
+        out += [whole[back[i], : size[back[i]]] for i in range(n)]
     return out
 
 
