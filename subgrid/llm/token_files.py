@@ -11,9 +11,11 @@ numbers only, so that every machine decodes the same.
 from __future__ import annotations
 
 import os
+import re
 import struct
 import zlib
 from collections.abc import Iterator
+from itertools import chain, islice
 
 import numpy as np
 import pyarrow as pa
@@ -214,7 +216,8 @@ def decode_blocks(payloads: list[bytes], sizes: list[int]) -> list[np.ndarray]:
             flat = cum.reshape(-1)
             r = span // cum[:, -1]
             mark = np.minimum(code // r, cum[:, -1] - 1).astype(np.int32)
-            said = (cum[:, 1:] <= mark[:, None]).sum(1)
+            past = (cum[:, 1:] <= mark[:, None]).view(np.uint64).reshape(-1)  # eight flags of one byte
+            said = (past * np.uint64(0x0101010101010101) >> np.uint64(56)).astype(np.int64)
             at = m.row * (EVENTS + 1) + said
             below = flat.take(at)
             code -= below * r
@@ -284,6 +287,10 @@ def unpack(blob: bytes) -> tuple[list[int | None], list[int], np.ndarray]:
     return [None if z else int(d) for d, z in zip(known, null, strict=True)], np.frombuffer(table, "<u8", docs, 9 * docs).astype(int).tolist(), ids
 
 
+#: Latin letters, then ASCII marks other than apostrophes and what could begin a special token.
+PLAIN = re.compile(r"([A-Za-z\u00C0-\u00D6\u00D8-\u00F6\u00F8-\u00FF]+)([!-&(-/:;=-@\[-`{-~]*)")
+
+
 class WordTokenizer:
     """Ids of whole texts. Texts are cut at ASCII white space, which the vocabulary's words never hold, and each distinct word is encoded once."""
 
@@ -293,6 +300,25 @@ class WordTokenizer:
 
         self.library, self.known, self.keep = Tokenizer.from_file(path), {}, keep
 
+    def _words(self, names: list[str]) -> list[tuple[int, ...]]:
+        """Ids of distinct words. Letters with marks after them are two words to the vocabulary, so these are looked up apart, in lower case."""
+        known, parts, fresh = self.known, [], {}
+        for w in names:
+            split = PLAIN.fullmatch(w)
+            pair = (split[1].lower(), split[2]) if split else (w, "")
+            parts.append(pair)
+            for x in pair:
+                if x and x not in known:
+                    fresh[x] = None
+        run = getattr(self.library, "encode_batch_fast", self.library.encode_batch)
+        for x, e in zip(fresh, run(list(fresh), add_special_tokens=False), strict=True):
+            fresh[x] = tuple(e.ids)
+        room = self.keep - len(known)
+        get = fresh.get
+        out = [(known.get(a) or get(a, ())) + ((known.get(b) or get(b, ())) if b else ()) for a, b in parts]
+        known.update(islice(fresh.items(), max(0, room)))
+        return out
+
     def encode(self, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in a row, each with ``end`` after it, and their counts."""
         texts = pc.fill_null(texts, "")
@@ -301,15 +327,9 @@ class WordTokenizer:
             cut = cut.combine_chunks()
         word = cut.flatten().dictionary_encode()
         names = word.dictionary.to_pylist()
-        got = [self.known.get(w) for w in names]
-        new = [i for i, g in enumerate(got) if g is None]
-        run = getattr(self.library, "encode_batch_fast", self.library.encode_batch)
-        for i, e in zip(new, run([names[i] for i in new], add_special_tokens=False), strict=True):
-            got[i] = np.array(e.ids, np.int32)
-            if len(self.known) < self.keep:
-                self.known[names[i]] = got[i]
+        got = self._words(names)
         size = np.fromiter(map(len, got), np.int64, len(got))
-        flat = np.concatenate([*got, np.array([end], np.int32)])
+        flat = np.fromiter(chain(chain.from_iterable(got), (end,)), np.int32, int(size.sum()) + 1)
         first = np.cumsum(size) - size
         index = word.indices.to_numpy(zero_copy_only=False).astype(np.int64)
         bounds = np.asarray(cut.offsets)[: len(cut) + 1].astype(np.int64) - cut.offsets[0].as_py()
