@@ -9,10 +9,12 @@ from subgrid.llm.language import op2_language_codes
 from subgrid.llm.licenses import op5_license_scan
 from subgrid.llm.matroska import op4_matroska
 from subgrid.llm.pfair_mix import op6_pfair_mix
+from subgrid.llm.suffix_dedup import op1_suffix_dedup
 from subgrid.llm.token_files import op3_token_files
 from subgrid.llm.toxicity import op7_toxicity_grammar
 
 QUERIES = {
+    "op1_suffix_dedup": op1_suffix_dedup,
     "op2_language_codes": op2_language_codes,
     "op3_token_files": op3_token_files,
     "op4_matroska": op4_matroska,
