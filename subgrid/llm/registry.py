@@ -5,6 +5,7 @@ from __future__ import annotations
 from subgrid.llm.decontaminate import ORACLE as OP10_SQL
 from subgrid.llm.decontaminate import op10_decontaminate
 from subgrid.llm.hash_tree import op9_hash_tree_shards
+from subgrid.llm.jaccard_join import op8_jaccard_join
 from subgrid.llm.language import op2_language_codes
 from subgrid.llm.licenses import op5_license_scan
 from subgrid.llm.matroska import op4_matroska
@@ -21,6 +22,7 @@ QUERIES = {
     "op5_license_scan": op5_license_scan,
     "op6_pfair_mix": op6_pfair_mix,
     "op7_toxicity_grammar": op7_toxicity_grammar,
+    "op8_jaccard_join": op8_jaccard_join,
     "op9_hash_tree_shards": op9_hash_tree_shards,
     "op10_decontaminate": op10_decontaminate,
 }
