@@ -75,16 +75,10 @@ def schedule(blocks: dict[str, int], weights: dict[str, float], cycle: int) -> l
     return rows
 
 
-def mix_sources(docs: DataFrame, weights: dict[str | None, float] | None = None, block_rows: int = 64, cycle: int = 400, max_sources: int = 4000) -> DataFrame:
-    """One row per row of ``docs``: doc_id, source, block, release, deadline, phase, slot, slot_row.
-
-    Order by (slot, slot_row) to read the mixture. ``weights`` maps source to target weight
-    (default: equal; sources that it doesn't name raise ValueError). Null source: a source of
-    its own. Null doc_id and repeated rows: placed like others. Empty table: no rows.
-    The driver holds one row per source and phase; more than ``max_sources`` raise ValueError.
-    """
+def _placed(docs: DataFrame, weights: dict[str | None, float] | None = None, block_rows: int = 64, cycle: int = 400, max_sources: int = 4000) -> DataFrame:
+    """The rows of ``docs`` with block, release, deadline, phase, slot and slot_row."""
     spark = docs.sparkSession
-    base = docs.select("doc_id", "source", F.coalesce(F.concat(F.lit("="), F.col("source")), F.lit("-")).alias("mix_key"))
+    base = docs.withColumn("mix_key", F.coalesce(F.concat(F.lit("="), F.col("source").cast("string")), F.lit("-")))
     counts = base.groupBy("mix_key").agg(F.count(F.lit(1)).alias("n")).limit(max_sources + 1).collect()
     if len(counts) > max_sources:
         raise ValueError(f"more than {max_sources} sources; group them first")
@@ -92,24 +86,35 @@ def mix_sources(docs: DataFrame, weights: dict[str | None, float] | None = None,
     if unknown := [r["mix_key"] for r in counts if named.get(r["mix_key"], 0) <= 0]:
         raise ValueError(f"no target weight for source {unknown[0][1:] or None}")
     plan = schedule({r["mix_key"]: -(-r["n"] // block_rows) for r in counts}, named, cycle)
-    schema = "mix_key string, phase int, first_block long, end_block long, share int, q int, slot_base long, full_cycles long, offsets array<int>, releases array<int>, deadlines array<int>, tail array<int>"
-    table = F.broadcast(spark.createDataFrame(plan, schema).withColumnRenamed("mix_key", "plan_key"))
-    rows = ranked(base, ["mix_key"], ["doc_id"], "rank")
-    rows = rows.withColumn("block", F.floor(F.col("rank") / block_rows)).withColumn("slot_row", (F.col("rank") % block_rows).cast("int"))
-    met = rows.join(table, (F.col("mix_key") == F.col("plan_key")) & (F.col("block") >= F.col("first_block")) & (F.col("block") < F.col("end_block")))
-    met = met.withColumn("turn", F.floor((F.col("block") - F.col("first_block")) / F.col("share"))).withColumn("k", ((F.col("block") - F.col("first_block")) % F.col("share")).cast("int"))
-    start = F.col("slot_base") + F.col("turn") * F.col("q")
-    slot = F.when(F.col("turn") < F.col("full_cycles"), start + F.get("offsets", F.col("k"))).otherwise(start + F.get("tail", F.col("k")))
-    return met.select("doc_id", "source", "block", (start + F.get("releases", F.col("k"))).alias("release"), (start + F.get("deadlines", F.col("k"))).alias("deadline"), "phase", slot.alias("slot"), "slot_row")
+    schema = "plan_key string, plan_phase int, first_block long, end_block long, share int, q int, slot_base long, full_cycles long, offsets array<int>, releases array<int>, deadlines array<int>, tail array<int>"
+    table = F.broadcast(spark.createDataFrame(plan, schema))
+    rows = ranked(base, ["mix_key"], ["doc_id"], "mix_rank")
+    block = F.floor(F.col("mix_rank") / block_rows)
+    rows = rows.withColumn("mix_block", block).withColumn("mix_row", (F.col("mix_rank") % block_rows).cast("int"))
+    met = rows.join(table, (F.col("mix_key") == F.col("plan_key")) & (F.col("mix_block") >= F.col("first_block")) & (F.col("mix_block") < F.col("end_block")))
+    since = F.col("mix_block") - F.col("first_block")
+    turn, k = F.floor(since / F.col("share")), (since % F.col("share")).cast("int")
+    start = F.col("slot_base") + turn * F.col("q")
+    slot = F.when(turn < F.col("full_cycles"), start + F.get("offsets", k)).otherwise(F.col("slot_base") + F.col("full_cycles") * F.col("q") + F.get("tail", k))
+    new = [F.col("mix_block").alias("block"), (start + F.get("releases", k)).alias("release"), (start + F.get("deadlines", k)).alias("deadline"), F.col("plan_phase").alias("phase"), slot.alias("slot"), F.col("mix_row").alias("slot_row")]
+    return met.select(*[met[c] for c in docs.columns], *new)
+
+
+def mix_sources(docs: DataFrame, weights: dict[str | None, float] | None = None, **options) -> DataFrame:
+    """One row per row of ``docs``: doc_id, source, block, release, deadline, phase, slot, slot_row.
+
+    Order by (slot, slot_row) to read the mixture. ``weights`` maps source to target weight
+    (default: equal; a source that it doesn't name raises ValueError). Null source: a source of
+    its own. Null doc_id and repeated rows: placed like others. Empty table: no rows.
+    The driver holds one row per source and phase; more than ``max_sources`` raise ValueError.
+    """
+    return _placed(docs.select("doc_id", "source"), weights, **options)
 
 
 def in_mixed_order(docs: DataFrame, weights: dict[str | None, float] | None = None, **options) -> DataFrame:
     """The rows and columns of ``docs``, laid out in the order of the mixture (range-partitioned and sorted by slot)."""
-    key = F.struct(F.col("doc_id"), F.xxhash64("text"))
-    numbered = docs.withColumn("__mix_row", key)
-    placed = mix_sources(docs, weights, **options).groupBy("doc_id").agg(F.min(F.struct("slot", "slot_row")).alias("__mix_at"))
-    held = numbered.join(placed.withColumnRenamed("doc_id", "__mix_id"), F.col("doc_id").eqNullSafe(F.col("__mix_id")), "left")
-    return held.repartitionByRange(F.col("__mix_at")).sortWithinPartitions("__mix_at").select(*docs.columns)
+    placed = _placed(docs.withColumnsRenamed({c: f"own_{c}" for c in docs.columns}).withColumns({"doc_id": F.col("own_doc_id"), "source": F.col("own_source")}), weights, **options)
+    return placed.repartitionByRange("slot", "slot_row").sortWithinPartitions("slot", "slot_row").select(*[F.col(f"own_{c}").alias(c) for c in docs.columns])
 
 
 def op6_pfair_mix(spark, sf_dir: str) -> DataFrame:
