@@ -31,7 +31,7 @@ MAGIC, BLOCK, LANES, GROUP_IDS = b"CMT1", 2048, 2048, 4 << 20
 #: Bits that follow each size class; class c holds the ids from CLASS_BASE[c] on.
 CLASS_BITS = np.array([8, 10, 12, 16, 24], np.int64)
 CLASS_BASE = np.concatenate([[0], np.cumsum(1 << CLASS_BITS)[:-1]])
-EVENTS, TABLE_BITS, SURE = 8, 10, 8
+EVENTS, TABLE_BITS, SURE = 8, 9, 8
 TOP, KEEP = np.int64(1) << 32, (np.int64(1) << 48) - 1
 #: Sums of the first 0 to 8 of eight counts; the counts stay below 2**24, so that single floats hold them exactly.
 _SUMS = np.triu(np.ones((EVENTS, EVENTS + 1), np.float32), 1)
@@ -294,28 +294,37 @@ PLAIN = re.compile(r"([A-Za-z\u00C0-\u00D6\u00D8-\u00F6\u00F8-\u00FF]+)([!-&(-/:
 class WordTokenizer:
     """Ids of whole texts. Texts are cut at ASCII white space, which the vocabulary's words never hold, and each distinct word is encoded once."""
 
-    def __init__(self, path: str, keep: int = 300_000) -> None:
+    def __init__(self, path: str, keep: int = 150_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.library, self.known, self.keep = Tokenizer.from_file(path), {}, keep
+        # the vocabulary's letters for bytes: printable ones stand for themselves, others follow from 256 on
+        shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
+        hidden = [b for b in range(256) if b not in shown]
+        self.letters = {b: chr(256 + i) for i, b in enumerate(hidden)}
 
     def _words(self, names: list[str]) -> list[tuple[int, ...]]:
         """Ids of distinct words. Letters with marks after them are two words to the vocabulary, so these are looked up apart, in lower case."""
-        known, parts, fresh = self.known, [], {}
+        known, parts, fresh, model, letters = self.known, [], {}, self.library.model.tokenize, self.letters
+        done: dict[str, tuple[int, ...]] = {}
         for w in names:
             split = PLAIN.fullmatch(w)
-            pair = (split[1].lower(), split[2]) if split else (w, "")
+            pair = (split[1].lower(), split[2]) if split else ("", w)
             parts.append(pair)
-            for x in pair:
-                if x and x not in known:
-                    fresh[x] = None
+            a, b = pair
+            if a and a not in known and a not in done:
+                spelt = a if a.isascii() else a.encode().decode("latin-1").translate(letters)
+                done[a] = tuple([x.id for x in model(spelt)])
+            if b and b not in known:
+                fresh[b] = None
         run = getattr(self.library, "encode_batch_fast", self.library.encode_batch)
         for x, e in zip(fresh, run(list(fresh), add_special_tokens=False), strict=True):
             fresh[x] = tuple(e.ids)
+        fresh.update(done)
         room = self.keep - len(known)
         get = fresh.get
-        out = [(known.get(a) or get(a, ())) + ((known.get(b) or get(b, ())) if b else ()) for a, b in parts]
+        out = [((known.get(a) or get(a, ())) if a else ()) + ((known.get(b) or get(b, ())) if b else ()) for a, b in parts]
         known.update(islice(fresh.items(), max(0, room)))
         return out
 
@@ -371,8 +380,8 @@ def write_ids(docs: DataFrame, tokenizer_path: str, to: str, end: int = 2, group
             return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([chunk], pa.int32()), pa.array([len(names)], pa.int64()), pa.array([n], pa.int64()), pa.array([blob], pa.binary())], names=["part", "chunk", "n_docs", "n_ids", "file"])
 
         for batch in batches:
-            for first in range(0, batch.num_rows, 2000):
-                some = batch.slice(first, 2000)
+            for first in range(0, batch.num_rows, 1000):
+                some = batch.slice(first, 1000)
                 ids, size = _tokenizer(tokenizer_path).encode(some.column("text"), end)
                 names += some.column("doc_id").to_pylist()
                 counts.append(size)
@@ -381,6 +390,7 @@ def write_ids(docs: DataFrame, tokenizer_path: str, to: str, end: int = 2, group
                 if n >= group_ids:
                     yield flush()
                     names, counts, held, n, chunk = [], [], [], 0, chunk + 1
+                    pa.default_memory_pool().release_unused()
         if names:
             yield flush()
 
