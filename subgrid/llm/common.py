@@ -52,6 +52,13 @@ def bounded_join(big: DataFrame, small: DataFrame, on: list[str], how: str, row_
     return big.join(small, on, how)
 
 
+def slices(batches, rows: int = 1000):
+    """Arrow batches in slices, so that Python holds few whole texts at a time."""
+    for batch in batches:
+        for a in range(0, batch.num_rows, rows):
+            yield batch.slice(a, rows)
+
+
 def text_bytes(text: Column) -> Column:
     """UTF-8 bytes of a text; null counts as empty."""
     return F.coalesce(text, F.lit("")).cast("binary")

@@ -23,9 +23,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from subgrid.llm.common import bounded_join, cut
+from subgrid.llm.common import bounded_join, cut, slices
 
-GRAM, PIECE, CHUNK, HOT = 32, 1 << 20, 3 << 20, 4000
+GRAM, PIECE, CHUNK, HOT = 32, 1 << 20, 1 << 20, 2000
 _RNG = np.random.default_rng(20240229)
 _BYTE = _RNG.integers(0, 1 << 63, 256, np.int64).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -171,7 +171,7 @@ def find_repeats(texts: DataFrame, size: int = 400, hot: int = HOT) -> DataFrame
     """Starts of repeated windows: rows (key, first, last) of ``texts`` (key binary, raw binary, keys distinct)."""
 
     def anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             rows, hs, firsts, lasts, ats = [], [], [], [], []
             for i, raw in enumerate(batch.column("raw").to_pylist()):
                 h, at, a, b = text_anchors(np.frombuffer(raw, np.uint8), size)
@@ -194,7 +194,7 @@ def find_repeats(texts: DataFrame, size: int = 400, hot: int = HOT) -> DataFrame
     def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ["hot", "anchor", "mark", "key", "first", "last", "segment"]
         kinds = [pa.bool_(), pa.int64(), pa.binary(), pa.binary(), pa.int32(), pa.int32(), pa.binary()]
-        for batch in batches:
+        for batch in slices(batches):
             out: list[list] = [[] for _ in names]
             held = 0
             for key, raw, runs in zip(batch.column("key").to_pylist(), batch.column("raw").to_pylist(), batch.column("runs").to_pylist(), strict=True):
@@ -284,7 +284,7 @@ def remove_repeats(docs: DataFrame, size: int = 400, hot: int = HOT, with_text:
     spans = cut(found.groupBy("key").agg(F.collect_list(F.struct("first", "last")).alias("runs")), "spans")
 
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             out: list[list] = [[] for _ in range(4)]
             for raw_, copied, runs in zip(batch.column("raw").to_pylist(), batch.column("copied").to_pylist(), batch.column("runs").to_pylist(), strict=True):
                 gone = [(0, len(raw_))] if copied else spans_of([(r["first"], r["last"]) for r in runs or []], size)
