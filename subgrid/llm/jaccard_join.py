@@ -22,12 +22,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from subgrid.llm.common import bounded_join, cut
+from subgrid.llm.common import bounded_join, cut, slices
 from subgrid.llm.components import components
 
 COMMON, SLICE = 3, 4 << 20
-#: A token under more documents than this goes to the end of the order, while all such tokens fit HOT_TOKENS.
-FREQUENT, HOT_TOKENS = 32, 500_000
+#: So many tokens at most are told apart by how many documents they are in: those in most documents, whatever the corpus' size.
+KNOWN_TOKENS = 3_000_000
+#: Tokens are ordered by scale, the binary logarithm of their documents, then by hash; those not counted come before this scale.
+UNCOUNTED = 5
 _RNG = np.random.default_rng(7)
 _BYTE = _RNG.integers(1, 1 << 62, 256, np.int64).astype(np.uint64)
 _BYTE[65:91] = _BYTE[97:123]
@@ -112,55 +114,75 @@ def _sketch(tokens: np.ndarray, salt: int) -> int:
     return int(_mix(np.array([(_mix(tokens ^ order)).sum(dtype=np.uint64) + np.uint64(len(tokens) * 31 + salt)]))[0].astype(np.int64))
 
 
-def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for a in range(0, batch.num_rows, 2000):
-            yield batch.slice(a, 2000)
+class TokenOrder:
+    """Order of tokens: how many documents hold them, as far as that is known, then hash.
+
+    ``known`` tokens (sorted) have a ``scale``; only tokens below ``edge`` were counted. If ``complete``, tokens
+    below the edge that aren't known are in one document only, and no index needs them.
+    """
+
+    def __init__(self, known: np.ndarray, scale: np.ndarray, edge: int, complete: bool) -> None:
+        self.known, self.scale, self.edge, self.complete = known, scale, np.uint64(edge), complete
+
+    def prefix(self, s: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+        """First ``size`` tokens of a sorted set in this order, and those of them that other documents may have."""
+        rank = np.full(len(s), UNCOUNTED, np.int8)
+        below = int(np.searchsorted(s, self.edge))
+        rank[:below] = 0
+        if len(self.known):
+            at = np.minimum(np.searchsorted(self.known, s[:below]), len(self.known) - 1)
+            hit = np.flatnonzero(self.known[at] == s[:below])
+            rank[hit] = self.scale[at[hit]]
+        order = np.argsort(rank, kind="stable")[:size]
+        return s[order], s[order[rank[order] > 0]] if self.complete else s[order]
 
 
-def frequent_tokens(raw: DataFrame, k: int, below: float) -> np.ndarray:
-    """Tokens in more than FREQUENT documents, among the ``below`` share of the hash range that prefixes come from.
+def token_order(raw: DataFrame, k: int, below: float) -> TokenOrder:
+    """Count the documents of all tokens in the ``below`` share of the hash range that prefixes mostly come from.
 
-    Where they exceed HOT_TOKENS, the limit is doubled until they fit: any order is right, this one is quick.
+    Of tokens in two or more documents, those in most are kept, as many as KNOWN_TOKENS allows: any order gives the
+    same result, this one is quick. The driver holds these tokens only.
     """
-    edge = np.uint64(min(int(below * 2**64), 2**64 - 1))
+    edge = min(int(below * 2**64), 2**64 - 1)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in _rows(batches):
-            sets = [s[: np.searchsorted(s, edge)] for s in shingle_sets(batch.column("raw"), k)]
-            if sets:
-                token, n = np.unique(np.concatenate(sets), return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(token.view(np.int64)), pa.array(n.astype(np.int32))], names=["token", "n"])
+        for batch in slices(batches, 2000):
+            sets = [s[: np.searchsorted(s, np.uint64(edge))] for s in shingle_sets(batch.column("raw"), k)]
+            token, n = np.unique(np.concatenate(sets), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(token.view(np.int64)), pa.array(n.astype(np.int32))], names=["token", "n"])
 
-    counts = cut(raw.select("raw").mapInArrow(count, "token long, n int").groupBy("token").agg(F.sum("n").alias("n")).where(F.col("n") > FREQUENT), "frequent")
-    sizes = {r["scale"]: r["c"] for r in counts.groupBy(F.floor(F.log2(F.col("n") / F.lit(FREQUENT))).alias("scale")).agg(F.count(F.lit(1)).alias("c")).collect()}
-    scale = next(s for s in range(65) if sum(c for x, c in sizes.items() if x >= s) <= HOT_TOKENS)
-    found = counts.where(F.col("n") > F.lit(FREQUENT) * F.pow(F.lit(2.0), F.lit(float(scale))) if scale else F.lit(True)).select("token").toPandas()["token"].to_numpy(np.int64)
-    return np.sort(found.view(np.uint64))
+    counts = raw.select("raw").mapInArrow(count, "token long, n int").groupBy("token").agg(F.sum("n").alias("n")).where("n > 1")
+    counts = cut(counts.select("token", F.floor(F.log2("n")).cast("int").alias("scale")), "frequent")
+    sizes = {r["scale"]: r["c"] for r in counts.groupBy("scale").agg(F.count(F.lit(1)).alias("c")).collect()}
+    least = next(s for s in range(1, 65) if sum(c for x, c in sizes.items() if x >= s) <= KNOWN_TOKENS)
+    found = counts.where(F.col("scale") >= least).toPandas()
+    token, scale = found["token"].to_numpy(np.int64).view(np.uint64), found["scale"].to_numpy(np.int8)
+    order = np.argsort(token)
+    return TokenOrder(token[order], (scale + (scale >= UNCOUNTED))[order].astype(np.int8), edge, least == 1)
 
 
-def profiles(raw: DataFrame, k: int, t: Fraction, hot: np.ndarray) -> DataFrame:
-    """One row per document: doc_id, did, n, node (hash of its set), prefix (tokens; null where only equal sets can be similar)."""
-    held = raw.sparkSession.sparkContext.broadcast(hot)
+def profiles(raw: DataFrame, k: int, t: Fraction, order: TokenOrder) -> DataFrame:
+    """One row per document: doc_id, did, n, node (hash of its set), group (of its size and prefix), prefix (tokens to index; null where only equal sets can be similar)."""
+    held = raw.sparkSession.sparkContext.broadcast((order.known, order.scale, int(order.edge), order.complete))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hot_ = held.value
-        for batch in _rows(batches):
-            n, node, prefix = [], [], []
+        own = TokenOrder(*held.value)
+        for batch in slices(batches, 2000):
+            n, node, group, prefix = [], [], [], []
             for s in shingle_sets(batch.column("raw"), k):
                 n.append(len(s))
                 node.append(_sketch(s, 1) if len(s) else None)
                 least = -(-len(s) * t.numerator // t.denominator)
                 if len(s) == least:
+                    group.append(None)
                     prefix.append(None)
                     continue
-                if len(hot_):
-                    common = hot_[np.minimum(np.searchsorted(hot_, s), len(hot_) - 1)] == s
-                    s = np.concatenate([s[~common], s[common]])
-                prefix.append(s[: len(s) - least + min(COMMON, least)].view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("did"), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "did", "n", "node", "prefix"])
+                first, indexed = own.prefix(s, len(s) - least + min(COMMON, least))
+                group.append(_sketch(first, len(s)))
+                prefix.append(indexed.view(np.int64))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("did"), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(group, pa.int64()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "did", "n", "node", "group", "prefix"])
 
-    return raw.select("doc_id", "did", "raw").mapInArrow(run, f"doc_id {dict(raw.dtypes)['doc_id']}, did long, n long, node long, prefix array<long>")
+    return raw.select("doc_id", "did", "raw").mapInArrow(run, f"doc_id {dict(raw.dtypes)['doc_id']}, did long, n long, node long, group long, prefix array<long>")
 
 
 def met_under_tokens(postings: DataFrame) -> DataFrame:
@@ -257,20 +279,21 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: Fraction | str = "0.
         raise ValueError(f"threshold {threshold}")
     raw_ = F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary")
     raw = docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text")).alias("did"), raw_.alias("raw"))
-    hot = frequent_tokens(raw, k, min(1.0, 1.5 * float(1 - t) + 0.01))
-    known = cut(profiles(raw, k, t, hot), "profiles")
-    nodes = known.where(F.col("prefix").isNotNull())
+    order = token_order(raw, k, min(1.0, 1.5 * float(1 - t) + 0.01))
+    known = cut(profiles(raw, k, t, order), "profiles")
     # equal sets are one node; nodes with one size and prefix are one group, named by its smallest node
-    by_node = cut(nodes.groupBy("node").agg(F.first("n").alias("n"), F.min("did").alias("did"), F.first("prefix").alias("prefix")), "nodes")
-    groups = by_node.groupBy("n", "prefix").agg(F.min("node").alias("node"), F.count(F.lit(1)).alias("members"))
+    by_node = cut(known.where(F.size("prefix") > 0).groupBy("node").agg(F.first("n").alias("n"), F.first("group").alias("group"), F.min("did").alias("did"), F.first("prefix").alias("prefix")), "nodes")
+    groups = by_node.groupBy("group").agg(F.min("node").alias("node"), F.first("n").alias("n"), F.first("prefix").alias("prefix"))
     postings = groups.select(F.explode("prefix").alias("token"), "n", "node").repartition("token").sortWithinPartitions("token", "n", "node")
     runs = cut(met_under_tokens(postings), "runs")
-    in_group = Window.partitionBy("n", "prefix").orderBy("node")
-    grouped = cut(by_node.withColumn("group", F.min("node").over(in_group.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))).withColumn("before", F.lag("node").over(in_group)).withColumn("after", F.lead("node").over(in_group)).where(F.col("before").isNotNull() | F.col("after").isNotNull()).select("node", "group", "n", "did", "before"), "groups")
+    in_group = Window.partitionBy("group").orderBy("node")
+    ends = by_node.select("node", "group", "n", "did")
+    crowded = ends.groupBy("group").agg(F.min("node").alias("head"), F.count(F.lit(1)).alias("members")).where("members > 1")
+    grouped = cut(ends.join(crowded, "group").withColumn("before", F.lag("node").over(in_group)).select("node", F.col("head").alias("group"), "n", "did", "before"), "groups")
     wanted = cut(runs.select("node").unionByName(grouped.select("node")).distinct().join(by_node.select("node", "did"), "node").groupBy("did").agg(F.collect_set("node").alias("nodes")), "wanted")
 
     def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in _rows(batches):
+        for batch in slices(batches):
             node, tokens = [], []
             for s, listed in zip(shingle_sets(batch.column("raw"), k), batch.column("nodes").to_pylist(), strict=True):
                 own = _sketch(s, 1) if len(s) else None
@@ -279,7 +302,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: Fraction | str = "0.
                     tokens.append(s.view(np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(tokens, pa.list_(pa.int64()))], names=["node", "tokens"])
 
-    sets = cut(bounded_join(raw.select("did", "raw"), wanted, ["did"], "inner", 48).select("raw", "nodes").mapInArrow(whole, "node long, tokens array<long>").dropDuplicates(["node"]), "sets")
+    sets = cut(bounded_join(raw.select("did", "raw"), wanted, ["did"], "inner", 48).select("raw", "nodes").mapInArrow(whole, "node long, tokens array<long>"), "sets")
     # first round: neighbours under a token and within a group
     near = runs.where(F.col("before").isNotNull()).groupBy(F.least("before", "node").alias("a"), F.greatest("before", "node").alias("b")).agg(F.count(F.lit(1)).alias("shared")).where(F.col("shared") >= COMMON).select("a", "b")
     near = near.unionByName(grouped.where(F.col("before").isNotNull()).select(F.col("before").alias("a"), F.col("node").alias("b")))
