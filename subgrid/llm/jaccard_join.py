@@ -155,8 +155,8 @@ def token_order(raw: DataFrame, k: int, below: float) -> TokenOrder:
     counts = cut(counts.select("token", F.floor(F.log2("n")).cast("int").alias("scale")), "frequent")
     sizes = {r["scale"]: r["c"] for r in counts.groupBy("scale").agg(F.count(F.lit(1)).alias("c")).collect()}
     least = next(s for s in range(1, 65) if sum(c for x, c in sizes.items() if x >= s) <= KNOWN_TOKENS)
-    found = counts.where(F.col("scale") >= least).toPandas()
-    token, scale = found["token"].to_numpy(np.int64).view(np.uint64), found["scale"].to_numpy(np.int8)
+    found = counts.where(F.col("scale") >= least).select("token", F.col("scale").cast("tinyint").alias("scale")).toArrow()
+    token, scale = found.column("token").to_numpy().view(np.uint64), found.column("scale").to_numpy()
     order = np.argsort(token)
     return TokenOrder(token[order], (scale + (scale >= UNCOUNTED))[order].astype(np.int8), edge, least == 1)
 
