@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from subgrid.llm.common import shared_dir, worker_cache
+from subgrid.llm.common import bounded_join, shared_dir, worker_cache
 
 MAGIC, BLOCK, LANES, GROUP_IDS = b"CMT1", 2048, 2048, 4 << 20
 #: Bits that follow each size class; class c holds the ids from CLASS_BASE[c] on.
@@ -399,8 +399,8 @@ def write_ids(docs: DataFrame, tokenizer_path: str, to: str, end: int = 2, group
     rows.mapInArrow(run, "part int, chunk int, n_docs long, n_ids long, file binary").write.option("compression", "none").parquet(to)
 
 
-def read_ids(spark, folder: str) -> DataFrame:
-    """One row per document of the files in ``folder``: doc_id, start (ids before it), n_tokens, ids."""
+def read_ids(spark, folder: str, with_ids: bool = True) -> DataFrame:
+    """One row per document of the files in ``folder``: doc_id, start (ids before it), n_tokens, ids_crc32 (of little-endian unsigned 32-bit ids), ids (null without ``with_ids``)."""
     files = spark.read.schema("part int, chunk int, n_docs long, n_ids long, file binary").parquet(folder)
     parts = sorted(((r["part"], r["n"]) for r in files.groupBy("part").agg(F.sum("n_ids").alias("n")).collect()))
     before, total = [], 0
@@ -410,7 +410,7 @@ def read_ids(spark, folder: str) -> DataFrame:
     starts = F.broadcast(spark.createDataFrame(before, "part int, part_start long"))
     inside = Window.partitionBy("part").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
     place = files.select("part", "chunk", "n_ids").withColumn("before", F.coalesce(F.sum("n_ids").over(inside), F.lit(0))).join(starts, "part")
-    place = F.broadcast(place.select("part", "chunk", (F.col("part_start") + F.col("before")).alias("file_start")))
+    place = place.select("part", "chunk", (F.col("part_start") + F.col("before")).alias("file_start"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -418,24 +418,16 @@ def read_ids(spark, folder: str) -> DataFrame:
                 names, counts, ids = unpack(blob.as_py())
                 stop = np.cumsum(counts)
                 start = at + stop - counts
-                ids = ids.astype(np.int32)
-                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], stop]), pa.int32()), pa.array(ids))
-                yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(start, pa.int64()), pa.array(counts, pa.int64()), lists], names=["doc_id", "start", "n_tokens", "ids"])
+                raw = ids.astype("<u4")
+                crc = [zlib.crc32(raw[b - n : b].tobytes()) for b, n in zip(stop.tolist(), counts, strict=True)]
+                if with_ids:
+                    lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], stop]), pa.int32()), pa.array(ids.astype(np.int32)))
+                else:
+                    lists = pa.nulls(len(names), pa.list_(pa.int32()))
+                yield pa.RecordBatch.from_arrays([pa.array(names, pa.int64()), pa.array(start, pa.int64()), pa.array(counts, pa.int64()), pa.array(crc, pa.int64()), lists], names=["doc_id", "start", "n_tokens", "ids_crc32", "ids"])
 
-    return files.join(place, ["part", "chunk"]).select("file", "file_start").mapInArrow(run, "doc_id long, start long, n_tokens long, ids array<int>")
-
-
-def digests(ids: DataFrame) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 (of little-endian unsigned 32-bit ids) of rows of ``read_ids``."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            lists = batch.column("ids")
-            bounds, flat = np.asarray(lists.offsets), np.asarray(lists.values).astype("<u4")
-            crc = [zlib.crc32(flat[a:b].tobytes()) for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("start"), batch.column("n_tokens"), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
-
-    return ids.mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    placed = bounded_join(files, place, ["part", "chunk"], "inner", 24)
+    return placed.select("file", "file_start").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long, ids array<int>")
 
 
 def op3_token_files(spark, sf_dir: str) -> DataFrame:
@@ -445,4 +437,4 @@ def op3_token_files(spark, sf_dir: str) -> DataFrame:
 
     folder = f"{shared_dir(spark).rstrip('/')}/subgrid-tokens-{uuid.uuid4().hex}"
     write_ids(spark.read.parquet(f"{sf_dir}/documents.parquet"), _tokenizer_assets.path("word_bpe_49k.json"), folder)
-    return digests(read_ids(spark, folder))
+    return read_ids(spark, folder, with_ids=False).drop("ids")
