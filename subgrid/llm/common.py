@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import shutil
 import sys
 import tempfile
@@ -59,6 +60,14 @@ def slices(batches, rows: int = 1000):
             yield batch.slice(a, rows)
 
 
+def trim() -> None:
+    """Give freed memory of this process back to the system, where its C library can."""
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass
+
+
 def text_bytes(text: Column) -> Column:
     """UTF-8 bytes of a text; null counts as empty."""
     return F.coalesce(text, F.lit("")).cast("binary")

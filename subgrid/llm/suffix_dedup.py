@@ -2,7 +2,7 @@
 
 A byte is removed if a string of ``size`` bytes that covers it also starts somewhere else in the corpus.
 
-1. Every window of ``size`` bytes has an anchor: the smallest rolling hash of its 32-byte substrings. Equal windows
+1. Every window of ``size`` bytes has an anchor: the smallest rolling hash of its 128-byte substrings. Equal windows
    have equal anchors, so an anchor that occurs once rules out all of its windows.
 2. For anchors that occur again, the text around them goes to the task of the anchor.
 3. There the texts are parsed by rolling-hash triggers into phrases that overlap by the trigger's width. The
@@ -23,9 +23,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from subgrid.llm.common import bounded_join, cut, slices
+from subgrid.llm.common import bounded_join, cut, slices, trim
 
-GRAM, PIECE, CHUNK, HOT = 32, 1 << 20, 1 << 20, 2000
+GRAM, PIECE, CHUNK, HOT = 128, 1 << 20, 1 << 20, 2000
 _RNG = np.random.default_rng(20240229)
 _BYTE = _RNG.integers(0, 1 << 63, 256, np.int64).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -36,7 +36,7 @@ def rolling(raw: np.ndarray, width: int) -> np.ndarray:
     h, w, power = _BYTE[raw], 1, _BASE
     while w < width:
         h = h[:-w] * power + h[w:]
-        power = power * power
+        power = np.uint64(int(power) ** 2 & (1 << 64) - 1)
         w *= 2
     h = h ^ h >> np.uint64(29)
     h = h * np.uint64(0xBF58476D1CE4E5B9)
@@ -80,18 +80,26 @@ def _dense(keys: np.ndarray) -> np.ndarray:
     return np.unique(keys, return_inverse=True)[1].astype(np.int64)
 
 
-def _doubled(rank: np.ndarray, room: np.ndarray, most: int) -> np.ndarray:
-    """Ranks of all suffixes by prefix doubling. ``room[i]`` is how many symbols suffix i has; what lies beyond counts as less than any."""
-    step, seen = 1, 0
-    index = np.arange(len(rank))
+def _doubled(symbol: np.ndarray, room: np.ndarray, width: int) -> np.ndarray:
+    """Ranks of all suffixes by prefix doubling. ``room[i]`` is how many symbols suffix i has; what lies beyond counts as less than any.
+
+    The first ranks are of as many symbols of ``width`` bits as a 63-bit number holds.
+    """
+    step = 63 // width
+    key = np.zeros(len(symbol), np.int64)
+    padded = np.concatenate([symbol + 1, np.zeros(step, np.int64)])
+    for j in range(step):
+        key <<= width
+        key += np.where(room > j, padded[j : j + len(symbol)], 0)
+    rank, most, seen = _dense(key), int(room.max(initial=0)), 0
     while step < most:
         classes = int(rank.max(initial=0)) + 1
         if classes == seen:
             break
         seen = classes
-        ahead = np.zeros(len(rank), np.int64)
         k = np.flatnonzero(room > step)
-        ahead[k] = rank[index[k] + step] + 1
+        ahead = np.zeros(len(rank), np.int64)
+        ahead[k] = rank[k + step] + 1
         rank = _dense(rank * (classes + 1) + ahead)
         step *= 2
     return rank
@@ -130,11 +138,11 @@ def repeated_starts(texts: list[bytes], first: np.ndarray, last: np.ndarray, siz
     place = np.cumsum(own) - own
     inside = np.arange(int(own.sum())) - np.repeat(place, own)
     letters = raw[np.repeat(at[sample], own) + inside].astype(np.int64)
-    in_dictionary = _doubled(_dense(letters), np.repeat(own, own) - inside, int(own.max()))
+    in_dictionary = _doubled(letters, np.repeat(own, own) - inside, 9)
     # 4. suffix array of the parse, phrases in dictionary order
     parse = _dense(in_dictionary[place][phrase])
     left = np.searchsorted(text_of, text_of, side="right") - np.arange(len(at))
-    in_parse = _doubled(parse, left, int(left.max()))
+    in_parse = _doubled(parse, left, int(parse.max() + 1).bit_length())
     next_rank = np.zeros(len(at), np.int64)
     inner = np.flatnonzero(~ends_text)
     next_rank[inner] = in_parse[inner + 1] + 1
@@ -231,6 +239,7 @@ def find_repeats(texts: DataFrame, size: int = 400, hot: int = HOT) -> DataFrame
             got = repeated_starts(texts_, np.zeros(len(a), np.int64), np.array(lasts, np.int64) - a, size)
             rows = [(k, int(f) + x, int(f) + y) for k, f, s in zip(keys, a, got, strict=True) for x, y in _runs(s)]
             columns = list(zip(*rows, strict=True)) or [[], [], []]
+            trim()
             yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.binary()), pa.array(columns[1], pa.int32()), pa.array(columns[2], pa.int32())], names=["key", "first", "last"])
 
         for batch in batches:
