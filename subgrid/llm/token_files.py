@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from subgrid.llm.common import bounded_join, shared_dir, worker_cache
+from subgrid.llm.common import bounded_join, shared_dir, trim, worker_cache
 
 MAGIC, BLOCK, LANES, GROUP_IDS = b"CMT1", 2048, 2048, 4 << 20
 #: Bits that follow each size class; class c holds the ids from CLASS_BASE[c] on.
@@ -391,6 +391,7 @@ def write_ids(docs: DataFrame, tokenizer_path: str, to: str, end: int = 2, group
                     yield flush()
                     names, counts, held, n, chunk = [], [], [], 0, chunk + 1
                     pa.default_memory_pool().release_unused()
+                    trim()
         if names:
             yield flush()
 
