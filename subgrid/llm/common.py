@@ -54,10 +54,11 @@ def bounded_join(big: DataFrame, small: DataFrame, on: list[str], how: str, row_
 
 
 def slices(batches, rows: int = 1000):
-    """Arrow batches in slices, so that Python holds few whole texts at a time."""
+    """Arrow batches in slices, so that Python holds few whole texts at a time; freed memory goes back at the end."""
     for batch in batches:
         for a in range(0, batch.num_rows, rows):
             yield batch.slice(a, rows)
+    trim()
 
 
 def trim() -> None:

@@ -25,7 +25,7 @@ from pyspark.sql.window import Window
 from subgrid.llm.common import bounded_join, cut, slices
 from subgrid.llm.components import components
 
-COMMON, SLICE = 3, 4 << 20
+COMMON, SLICE = 3, 1 << 20
 #: So many tokens at most are told apart by how many documents they are in: those in most documents, whatever the corpus' size.
 KNOWN_TOKENS = 3_000_000
 #: Tokens are ordered by scale, the binary logarithm of their documents, then by hash; those not counted come before this scale.
@@ -146,7 +146,7 @@ def token_order(raw: DataFrame, k: int, below: float) -> TokenOrder:
     edge = min(int(below * 2**64), 2**64 - 1)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, 2000):
+        for batch in slices(batches):
             sets = [s[: np.searchsorted(s, np.uint64(edge))] for s in shingle_sets(batch.column("raw"), k)]
             token, n = np.unique(np.concatenate(sets), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(token.view(np.int64)), pa.array(n.astype(np.int32))], names=["token", "n"])
@@ -167,7 +167,7 @@ def profiles(raw: DataFrame, k: int, t: Fraction, order: TokenOrder) -> DataFram
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = TokenOrder(*held.value)
-        for batch in slices(batches, 2000):
+        for batch in slices(batches):
             n, node, group, prefix = [], [], [], []
             for s in shingle_sets(batch.column("raw"), k):
                 n.append(len(s))
