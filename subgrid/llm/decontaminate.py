@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subgrid.llm.automaton import SuffixAutomaton
+from subgrid.llm.common import slices
 from subgrid.llm.words import TO_WORDS, words
 
 #: Words of items in one automaton; more items are matched in several blocks.
@@ -154,7 +155,7 @@ def match_items(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_w
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         matchers = [ItemMatcher(b.value, window) for b in held]
-        for batch in batches:
+        for batch in slices(batches):
             out: dict[str, list] = {k: [] for k in ("n_words", "spans", "items", "longest")}
             for text in batch.column("text").to_pylist():
                 found = words(text)
@@ -198,7 +199,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_c
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         matcher = ItemMatcher(held.value, window)
-        for batch in batches:
+        for batch in slices(batches):
             at = batch.schema.get_field_index("text")
             texts, keep = batch.column(at).to_pylist(), []
             for i, text in enumerate(texts):

@@ -17,6 +17,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from subgrid.llm.common import slices
+
 BUCKETS = 1 << 15
 
 
@@ -107,7 +109,7 @@ def fit(docs: DataFrame, max_documents: int = 40_000, max_languages: int = 64) -
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[str, np.ndarray] = {}
-        for batch in batches:
+        for batch in slices(batches):
             for text, lang in zip(batch.column("text").to_pylist(), batch.column("lang").to_pylist(), strict=True):
                 found = ngrams(text)
                 if found is not None:
@@ -140,7 +142,7 @@ def identify(docs: DataFrame, model: CodeModel, min_gap: float = 0.02) -> DataFr
         raise ValueError(f"documents already have {sorted(clash)[0]}")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             got = [model.predict(t) for t in batch.column("text").to_pylist()]
             columns = [[g[0] for g in got], [g[1] for g in got], [g[0] != "und" and g[2] < min_gap for g in got]]
             arrays = [*batch.columns, *(pa.array(c, k) for c, k in zip(columns, new.values(), strict=True))]

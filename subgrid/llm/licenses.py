@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from subgrid.llm.automaton import SuffixAutomaton
+from subgrid.llm.common import slices
 from subgrid.llm.words import words
 
 #: Phrases whose every place counts, with their labels.
@@ -111,7 +112,7 @@ def scan_licenses(docs: DataFrame, phrases: dict[str, str] | None = None, templa
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scanner = LicenseScanner(phrases, templates, min_match, max_gap, min_cover)
         span = pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64()), ("label", pa.string()), ("cover", pa.float64())]))
-        for batch in batches:
+        for batch in slices(batches):
             out: list[list] = [[] for _ in range(8)]
             for text in batch.column("text").to_pylist():
                 found = words(text)

@@ -20,6 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from subgrid.llm.common import slices
 from subgrid.llm.language import is_held_out
 
 INSULT, THREAT, TARGET, NEGATION, REPORT, OTHER = "insult", "threat", "target", "negation", "report", "other"
@@ -160,7 +161,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_documents: int = 20_000) -> Toxi
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = (Counter(), Counter()), Counter()
-        for batch in batches:
+        for batch in slices(batches):
             for text, toxic in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist(), strict=True):
                 held[toxic].update(_features(text))
                 size[toxic] += 1
@@ -184,7 +185,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_documents: int = 20_000) -> Toxi
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first = ToxicityScorer(lexicon)
-        for batch in batches:
+        for batch in slices(batches):
             yield pa.RecordBatch.from_arrays([pa.array([math.log1p(first.raw(t)[0]) for t in batch.column("text").to_pylist()], pa.float64()), batch.column("toxic")], names=["x", "toxic"])
 
     points = rows.mapInArrow(measure, "x double, toxic int").groupBy(F.round("x", 2).alias("x"), "toxic").agg(F.count(F.lit(1)).alias("n")).collect()
@@ -212,7 +213,7 @@ def score_toxicity(docs: DataFrame, scorer: ToxicityScorer, threshold: float = 0
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = ToxicityScorer(lexicon, curve)
-        for batch in batches:
+        for batch in slices(batches):
             got = [own.score(t) for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([g[0] for g in got], pa.float64()), pa.array([int(g[0] >= threshold) for g in got], pa.int32()), pa.array([g[1] for g in got], pa.int32())], names=["doc_id", "score", "predicted", "n_clauses"])
 
