@@ -40,7 +40,7 @@ _LINEORDER_SQL = "SELECT l_quantity AS quantity, l_extendedprice AS price, l_dis
 
 
 def _events(t) -> DataFrame:
-    return t("events").select(_micros("ts").alias("at"), F.hour(F.col("ts").cast("timestamp")).cast("double").alias("hour"), "value", F.col("user_id").cast("double").alias("user"), F.get_json_object("props", "$.k").cast("double").alias("k"))
+    return t("events").select(_micros("ts").alias("moment"), F.hour(F.col("ts").cast("timestamp")).cast("double").alias("hour"), "value", F.col("user_id").cast("double").alias("user"), F.get_json_object("props", "$.k").cast("double").alias("k"))
 
 
 def _customer(t) -> DataFrame:
@@ -85,7 +85,7 @@ PROFILES: dict[str, Profile] = {
     "lineitem": Profile(("quantity", "price", "discount", "tax", "ship"), _lineitem, "SELECT l_quantity AS quantity, l_extendedprice AS price, l_discount AS discount, l_tax AS tax, epoch_us(l_shipdate)::DOUBLE AS ship FROM lineitem"),
     "lineorder": Profile(_SUB["lineorder"], _lineorder, f"SELECT {', '.join(_SUB['lineorder'])} FROM ({_LINEORDER_SQL})"),
     "lineorder9": Profile(("quantity", "price", "discount", "tax", "line", "ship", "ordered", "total", "lag"), _lineorder, _LINEORDER_SQL),
-    "events": Profile(("at", "hour", "value", "user", "k"), _events, "SELECT epoch_us(ts)::DOUBLE AS at, hour(ts)::DOUBLE AS hour, value, user_id::DOUBLE AS user, CAST(json_extract_string(props, '$.k') AS DOUBLE) AS k FROM events"),
+    "events": Profile(("moment", "hour", "value", "user", "k"), _events, "SELECT epoch_us(ts)::DOUBLE AS moment, hour(ts)::DOUBLE AS hour, value, user_id::DOUBLE AS user, CAST(json_extract_string(props, '$.k') AS DOUBLE) AS k FROM events"),
     "customer": Profile(("balance", "orders", "mean_cents", "last"), _customer, "SELECT c_acctbal AS balance, coalesce(n, 0)::DOUBLE AS orders, cents::DOUBLE / n::DOUBLE AS mean_cents, last::DOUBLE AS last FROM customer LEFT JOIN (SELECT o_custkey, count(*) AS n, sum(CAST(round(o_totalprice * 100) AS BIGINT)) AS cents, max(epoch_us(o_orderdate)) AS last FROM orders GROUP BY o_custkey) ON c_custkey = o_custkey"),
     "orders": Profile(("total", "ordered"), lambda t: t("orders").select(F.col("o_totalprice").alias("total"), _micros("o_orderdate").alias("ordered")), "SELECT o_totalprice AS total, epoch_us(o_orderdate)::DOUBLE AS ordered FROM orders"),
     "part": Profile(("size", "retail"), lambda t: t("part").select(F.col("p_size").cast("double").alias("size"), F.col("p_retailprice").cast("double").alias("retail")), "SELECT p_size::DOUBLE AS size, p_retailprice::DOUBLE AS retail FROM part"),
