@@ -50,7 +50,7 @@ def best_cut(values: list[int], reading: str = "zero") -> int:
 
 def mdl_cut(covered: DataFrame, reading: str = "zero") -> DataFrame:
     """(k, i, mu_selected, mu_pruned, code_length, chosen) as a DataFrame: cumulative sums, then a triangular join."""
-    by_k = Window.partitionBy("k").orderBy("rank")
+    by_k = Window.partitionBy("k").orderBy("i")
     whole = Window.partitionBy("k")
     base = covered.select("k", F.col("rank").alias("i"), F.col("coverage").alias("x"))
     sums = base.withColumn("head", F.sum("x").over(by_k.rowsBetween(Window.unboundedPreceding, 0))).withColumn("total", F.sum("x").over(whole)).withColumn("n", F.count(F.lit(1)).over(whole))
