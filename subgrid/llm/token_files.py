@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from subgrid.llm.common import bounded_join, shared_dir, trim, worker_cache
+from subgrid.llm.common import bounded_join, shared_dir, small_batches, trim, worker_cache
 
 MAGIC, BLOCK, LANES, GROUP_IDS = b"CMT1", 2048, 2048, 4 << 20
 #: Bits that follow each size class; class c holds the ids from CLASS_BASE[c] on.
@@ -397,7 +397,8 @@ def write_ids(docs: DataFrame, tokenizer_path: str, to: str, end: int = 2, group
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     rows = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
-    rows.mapInArrow(run, "part int, chunk int, n_docs long, n_ids long, file binary").write.option("compression", "none").parquet(to)
+    with small_batches(docs.sparkSession):
+        rows.mapInArrow(run, "part int, chunk int, n_docs long, n_ids long, file binary").write.option("compression", "none").parquet(to)
 
 
 def read_ids(spark, folder: str, with_ids: bool = True) -> DataFrame:
