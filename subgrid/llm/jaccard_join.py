@@ -5,9 +5,10 @@ similar share at least ``COMMON`` tokens among the first n - ceil(t n) + COMMON.
 collapsed into one group; groups that meet under a token are filtered by size and by how many tokens they
 share; then groups are expanded and their members verified on whole sets.
 
-Verified pairs need only connect what is connected. A first round tries neighbours under each token; a second one tries
-all remaining pairs whose components still differ, so no link between different texts is lost
-and a group of copies costs its size, not its square.
+Verified pairs need only connect what is connected. A first round tries neighbours under each token. A second one tries
+all remaining pairs whose components still differ: under tokens of few nodes pair by pair, and among the nodes that crowded
+tokens join in blocks, from which only links that join components come out. So no link between different texts is lost, and a
+group of copies makes rows in proportion to its size.
 """
 
 from __future__ import annotations
@@ -26,6 +27,8 @@ from subgrid.llm.common import bounded_join, cut, slices
 from subgrid.llm.components import components
 
 COMMON, SLICE = 3, 1 << 20
+#: A token that more nodes of several components share makes a cluster of them, which is compared in blocks of so many tokens.
+CROWD, BLOCK_TOKENS = 64, 400_000
 #: So many tokens at most are told apart by how many documents they are in: those in most documents, whatever the corpus' size.
 KNOWN_TOKENS = 3_000_000
 #: Tokens are ordered by scale, the binary logarithm of their documents, then by hash; those not counted come before this scale.
@@ -256,6 +259,78 @@ def cross_pairs(rows: DataFrame, t: Fraction) -> DataFrame:
     return dealt.mapInArrow(run, "a long, b long, shared long").groupBy("a", "b").agg(F.sum("shared").alias("shared"))
 
 
+def block_links(group: pa.Table, t: Fraction) -> list[tuple[int, int]]:
+    """Links that join different components among the rows (side, node, component, tokens) of two blocks (or one, where all are side 0).
+
+    Intersections of all pairs come from products of 0/1 matrices, some thousand tokens at a time; links that close a circle are left out.
+    """
+    side, node, comp = (group.column(c).to_numpy() for c in ("side", "node", "component"))
+    lists = group.column("tokens").combine_chunks()
+    lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
+    bounds = np.asarray(lists.offsets)
+    flat = np.asarray(lists.values)[bounds[0] : bounds[-1]]
+    size = np.diff(bounds).astype(np.int64)
+    token, column, count = np.unique(flat, return_inverse=True, return_counts=True)
+    row = np.repeat(np.arange(len(size)), size)
+    shared = count[column] > 1
+    row, column = row[shared], (np.cumsum(count > 1) - 1)[column[shared]]
+    width = int((count > 1).sum())
+    a, b = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+    b = b if len(b) else a
+    inter = np.zeros((len(a), len(b)), np.float32)
+    order = np.argsort(column, kind="stable")
+    row, column = row[order], column[order]
+    for start in range(0, width, 4096):
+        i, j = np.searchsorted(column, [start, start + 4096])
+        m = np.zeros((len(size), min(4096, width - start)), np.float32)
+        m[row[i:j], column[i:j] - start] = 1
+        inter += m[a] @ m[b].T
+    inter = np.rint(inter).astype(np.int64)
+    union = size[a][:, None] + size[b][None] - inter
+    like = (inter * t.denominator >= union * t.numerator) & (comp[a][:, None] != comp[b][None])
+    parent: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        while parent.setdefault(x, x) != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    out = []
+    for i, j in np.argwhere(like).tolist():
+        x, y = root(int(comp[a[i]])), root(int(comp[b[j]]))
+        if x != y:
+            parent[x] = y
+            out.append((int(node[a[i]]), int(node[b[j]])))
+    return out
+
+
+def crowded_links(rows: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
+    """(a, b): links between components among the nodes that crowded tokens join. ``rows``: token, n, node, component of those tokens.
+
+    A cluster is ordered by size and cut into blocks of a bounded number of tokens; pairs of blocks whose sizes allow similarity are
+    compared, each in a task of its own. Only links that join components come out, fewer than nodes.
+    """
+    head = rows.groupBy("token").agg(F.min("node").alias("head"))
+    star = rows.join(head, "token").select(F.col("node").alias("a"), F.col("head").alias("b")).where("a != b").distinct()
+    clusters = components(star).withColumnRenamed("component", "cluster")
+    inside = Window.partitionBy("cluster").orderBy("n", "node").rowsBetween(Window.unboundedPreceding, -1)
+    nodes = rows.select("node", "n", "component").distinct().join(clusters, "node")
+    nodes = cut(nodes.withColumn("block", F.floor(F.coalesce(F.sum("n").over(inside), F.lit(0)) / BLOCK_TOKENS)), "blocks")
+    ends = nodes.groupBy("cluster", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("component").alias("c0"), F.max("component").alias("c1"))
+    right = ends.select("cluster", F.col("block").alias("j"), F.col("low").alias("low_j"), F.col("c0").alias("d0"), F.col("c1").alias("d1"))
+    apart = (F.col("c0") != F.col("c1")) | (F.col("d0") != F.col("d1")) | (F.col("c0") != F.col("d0"))
+    pairs = ends.join(right, "cluster").where((F.col("block") <= F.col("j")) & (F.col("high") * t.denominator >= F.col("low_j") * t.numerator) & apart).select("cluster", F.col("block").alias("i"), "j")
+    sent = pairs.select("cluster", "i", "j", F.explode(F.array_distinct(F.array("i", "j"))).alias("block"))
+    dealt = nodes.join(sent, ["cluster", "block"]).select("cluster", "i", "j", F.when(F.col("block") == F.col("i"), 0).otherwise(1).alias("side"), "node", "component").join(sets.dropDuplicates(["node"]), "node")
+
+    def compare(group: pa.Table) -> pa.Table:
+        found = block_links(group, t)
+        return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
+
+    return dealt.groupBy("cluster", "i", "j").applyInArrow(compare, "a long, b long")
+
+
 def verified(pairs: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     """Pairs (a, b) whose whole sets reach the similarity ``t``."""
     left = sets.select(F.col("node").alias("a"), F.col("tokens").alias("a_tokens"))
@@ -316,8 +391,15 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: Fraction | str = "0.
     spread = bounded_join(single.withColumnRenamed("node", "__g"), others, ["__g"], "inner", 24).select("token", "n", F.col("__m").alias("node"))
     labelled = bounded_join(single.unionByName(spread), met, ["node"], "left", 24, n_met).select("token", "n", "node", own.alias("component"))
     inside = bounded_join(grouped.select(F.col("group").alias("token"), "n", "node"), met, ["node"], "left", 24, n_met).select("token", "n", "node", own.alias("component"))
-    left = cross_pairs(labelled, t).where(F.col("shared") >= COMMON).select("a", "b").unionByName(cross_pairs(inside, t).select("a", "b")).distinct()
+    labelled = cut(labelled, "labelled")
+    per_token = labelled.groupBy("token").agg(F.count(F.lit(1)).alias("c"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 != c1")
+    per_token = cut(per_token.select("token", (F.col("c") > CROWD).alias("crowd")), "open")
+    open_ = bounded_join(labelled, per_token, ["token"], "inner", 16)
+    left = cross_pairs(open_.where(~F.col("crowd")), t).where(F.col("shared") >= COMMON).select("a", "b").unionByName(cross_pairs(inside, t).select("a", "b")).distinct()
+    crowd = cut(open_.where("crowd").select("token", "n", "node", "component"), "crowd")
     more = cut(verified(left, sets, t), "more")
+    if not crowd.isEmpty():
+        more = more.unionByName(cut(crowded_links(crowd, sets, t), "crowded"))
     joined = cut(components(links.unionByName(more)), "components")
     # the smallest doc_id of every set of documents that has more than one
     sizes = known.where(F.col("node").isNotNull()).groupBy("node").agg(F.min("doc_id").alias("low"), F.count(F.lit(1)).alias("c"))
