@@ -10,7 +10,8 @@ A byte is removed if a string of ``size`` bytes that covers it also starts somew
    all window starts as the corpus' suffix array would. Equal windows are then neighbours, and
    neighbours are compared byte by byte.
 
-Windows of an anchor that occurs very often are told apart by 128-bit hashes and counted instead, so no task gathers them.
+What a text repeats within itself is settled there. Of an anchor that occurs very often, equal stretches are settled by 128-bit hashes first and
+one of each is parsed; where even these are too many for a task, their windows are counted by such hashes.
 """
 
 from __future__ import annotations
@@ -25,6 +26,7 @@ from pyspark.sql import functions as F
 
 from subgrid.llm.common import bounded_join, cut, slices, trim
 
+COOL_TEXT, HOT_TEXT, SETTLED = 0, 1, 2
 GRAM, PIECE, CHUNK, HOT = 128, 1 << 20, 1 << 20, 2000
 _RNG = np.random.default_rng(20240229)
 _BYTE = _RNG.integers(0, 1 << 63, 256, np.int64).astype(np.uint64) * np.uint64(2) + np.uint64(1)
@@ -200,21 +202,24 @@ def find_repeats(texts: DataFrame, size: int = 400, hot: int = HOT) -> DataFrame
     listed = cut(bounded_join(found, again, ["anchor"], "inner", 24).groupBy("key").agg(F.collect_list(F.struct("anchor", "hot", "first", "last")).alias("runs")), "listed")
 
     def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["hot", "anchor", "mark", "key", "first", "last", "segment"]
-        kinds = [pa.bool_(), pa.int64(), pa.binary(), pa.binary(), pa.int32(), pa.int32(), pa.binary()]
+        names = ["kind", "anchor", "mark", "key", "first", "last", "segment"]
+        kinds = [pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.int32(), pa.int32(), pa.binary()]
         for batch in slices(batches):
             out: list[list] = [[] for _ in names]
             held = 0
             for key, raw, runs in zip(batch.column("key").to_pylist(), batch.column("raw").to_pylist(), batch.column("runs").to_pylist(), strict=True):
+                same: dict[bytes, list[dict]] = {}
                 for r in runs:
-                    a, b = r["first"], r["last"]
-                    rows = [(False, r["anchor"], None, key, a, b, raw[a : b + size])]
-                    if r["hot"]:
-                        rows = [(True, r["anchor"], hashlib.blake2b(raw[s : s + size], digest_size=16).digest(), key, s, s, None) for s in range(a, b + 1)]
+                    same.setdefault(raw[r["first"] : r["last"] + size], []).append(r)
+                for segment, own in same.items():
+                    r = own[0]
+                    rows = [(HOT_TEXT if r["hot"] else COOL_TEXT, r["anchor"], hashlib.blake2b(segment, digest_size=16).digest() if r["hot"] else None, key, r["first"], r["last"], segment)]
+                    if len(own) > 1:  # repeated in its own text: settled here, and shown once to the others
+                        rows += [(SETTLED, None, None, key, x["first"], x["last"], None) for x in own]
                     for row in rows:
                         for column, value in zip(out, row, strict=True):
                             column.append(value)
-                    held += len(rows) * 64 + (b - a + size)
+                    held += len(segment) + 64 * len(rows)
                 if held > 8 << 20:
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
                     out, held = [[] for _ in names], 0
@@ -222,7 +227,7 @@ def find_repeats(texts: DataFrame, size: int = 400, hot: int = HOT) -> DataFrame
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
 
     around = bounded_join(texts.select("key", "raw"), listed, ["key"], "inner", 600)
-    around = around.mapInArrow(segments, "hot boolean, anchor long, mark binary, key binary, first int, last int, segment binary")
+    around = around.mapInArrow(segments, "kind int, anchor long, mark binary, key binary, first int, last int, segment binary")
     around = cut(around, "segments")
 
     def parsed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -255,11 +260,31 @@ def find_repeats(texts: DataFrame, size: int = 400, hot: int = HOT) -> DataFrame
                 held += len(seg)
         yield from flush()
 
-    cool = around.where(~F.col("hot")).select("anchor", "key", "first", "last", "segment").repartition("anchor").sortWithinPartitions("anchor")
-    cool = cool.mapInArrow(parsed, "key binary, first int, last int")
-    heated = around.where("hot").select("mark", "key", "first", "last")
-    twice = heated.groupBy("mark").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("mark")
-    return cool.unionByName(heated.join(twice, "mark", "left_semi").select("key", "first", "last"))
+    def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, 100):
+            for key, first, segment in zip(*(batch.column(c).to_pylist() for c in ("key", "first", "segment")), strict=True):
+                n = len(segment) - size + 1
+                marks = [hashlib.blake2b(segment[i : i + size], digest_size=16).digest() for i in range(n)]
+                yield pa.RecordBatch.from_arrays([pa.array(marks, pa.binary()), pa.array([key] * n, pa.binary()), pa.array(range(first, first + n), pa.int32())], names=["mark", "key", "first"])
+
+    runs = "key binary, first int, last int"
+    found = around.where(F.col("kind") == SETTLED).select("key", "first", "last")
+    cool = around.where(F.col("kind") == COOL_TEXT).select("anchor", "key", "first", "last", "segment")
+    heated = around.where(F.col("kind") == HOT_TEXT)
+    place = F.struct("key", "first")
+    marks = cut(heated.groupBy("anchor", "mark").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("shown")), "marks")
+    if not marks.isEmpty():
+        # equal stretches of a hot anchor settle each other; one of each goes on, if there are few, else its windows are counted
+        twice = marks.where("n > 1").select("anchor", "mark")
+        found = found.unionByName(heated.join(twice, ["anchor", "mark"], "left_semi").select("key", "first", "last"))
+        many = marks.groupBy("anchor").agg((F.count(F.lit(1)) > hot).alias("many"))
+        one = heated.join(marks.select("anchor", "mark", "shown"), ["anchor", "mark"]).where(place == F.col("shown")).join(many, "anchor")
+        cool = cool.unionByName(one.where(~F.col("many")).select(*cool.columns))
+        single = one.where("many").select("key", "first", "segment").mapInArrow(windows, "mark binary, key binary, first int")
+        again = single.groupBy("mark").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("mark")
+        found = found.unionByName(single.join(again, "mark", "left_semi").select("key", "first", F.col("first").alias("last")))
+    cool = cool.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(parsed, runs)
+    return found.unionByName(cool)
 
 
 def spans_of(runs: list[tuple[int, int]], size: int) -> list[tuple[int, int]]:
