@@ -23,11 +23,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from subgrid.llm.common import bounded_join, cut, slices
+from subgrid.llm.common import bounded_join, cut, slices, trim
 from subgrid.llm.components import components
 
 COMMON, SLICE = 3, 1 << 20
-#: A token that more nodes of several components share makes a cluster of them, which is compared in blocks of so many tokens.
+#: A token that more nodes of several components share makes a cluster of them, which is compared in blocks of so many tokens, and of a thousand nodes at most.
 CROWD, BLOCK_TOKENS = 64, 400_000
 #: So many tokens at most are told apart by how many documents they are in: those in most documents, whatever the corpus' size.
 KNOWN_TOKENS = 3_000_000
@@ -316,7 +316,7 @@ def crowded_links(rows: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     clusters = components(star).withColumnRenamed("component", "cluster")
     inside = Window.partitionBy("cluster").orderBy("n", "node").rowsBetween(Window.unboundedPreceding, -1)
     nodes = rows.select("node", "n", "component").distinct().join(clusters, "node")
-    nodes = cut(nodes.withColumn("block", F.floor(F.coalesce(F.sum("n").over(inside), F.lit(0)) / BLOCK_TOKENS)), "blocks")
+    nodes = cut(nodes.withColumn("block", F.floor(F.coalesce(F.sum(F.col("n") + BLOCK_TOKENS // 1000).over(inside), F.lit(0)) / BLOCK_TOKENS)), "blocks")
     ends = nodes.groupBy("cluster", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("component").alias("c0"), F.max("component").alias("c1"))
     right = ends.select("cluster", F.col("block").alias("j"), F.col("low").alias("low_j"), F.col("c0").alias("d0"), F.col("c1").alias("d1"))
     apart = (F.col("c0") != F.col("c1")) | (F.col("d0") != F.col("d1")) | (F.col("c0") != F.col("d0"))
@@ -326,6 +326,7 @@ def crowded_links(rows: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
 
     def compare(group: pa.Table) -> pa.Table:
         found = block_links(group, t)
+        trim()
         return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
 
     return dealt.groupBy("cluster", "i", "j").applyInArrow(compare, "a long, b long")
