@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from subgrid.llm.common import bounded_join, cut, slices, trim
 
 COOL_TEXT, HOT_TEXT, SETTLED = 0, 1, 2
-GRAM, PIECE, CHUNK, HOT = 128, 1 << 20, 1 << 20, 2000
+GRAM, PIECE, CHUNK, HOT = 128, 1 << 20, 1 << 19, 1000
 _RNG = np.random.default_rng(20240229)
 _BYTE = _RNG.integers(0, 1 << 63, 256, np.int64).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -226,7 +226,8 @@ def find_repeats(texts: DataFrame, size: int = 400, hot: int = HOT) -> DataFrame
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
 
-    around = bounded_join(texts.select("key", "raw"), listed, ["key"], "inner", 600)
+    n_runs = listed.agg(F.sum(F.size("runs"))).first()[0] or 0
+    around = bounded_join(texts.select("key", "raw"), listed, ["key"], "inner", 48, n_runs)
     around = around.mapInArrow(segments, "kind int, anchor long, mark binary, key binary, first int, last int, segment binary")
     around = cut(around, "segments")
 
@@ -332,7 +333,8 @@ def remove_repeats(docs: DataFrame, size: int = 400, hot: int = HOT, with_text:
             arrays = [pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_bytes"), *arrays], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
-    full = bounded_join(marked, spans, ["key"], "left", 200).select("doc_id", "n_bytes", "raw", "copied", "runs")
+    n_spans = spans.agg(F.sum(F.size("runs"))).first()[0] or 0
+    full = bounded_join(marked, spans, ["key"], "left", 48, n_spans).select("doc_id", "n_bytes", "raw", "copied", "runs")
     done = full.mapInArrow(keep, f"doc_id {dict(docs.dtypes)['doc_id']}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
     return done if with_text else done.drop("kept")
 
