@@ -101,6 +101,18 @@ def clause_grammar(reach: int = 4) -> Transducer:
             for weak, part in (("", 1.0), ("weak ", 0.25)):
                 target.arc(left, f"{told}{weak}{INSULT}", INSULT, (1.5 if left else 1.0) * half * part, after)
                 target.arc(left, f"{told}{weak}{THREAT}", THREAT, (3.0 if left else 0.0) * half * part, after)
+    # a threat may also wait for the target that follows it: it counts once that is read
+    promise = reach
+    for told, half in (("", 1.0), ("told ", 0.5)):
+        for weak, part in (("", 1.0), ("weak ", 0.25)):
+            first = promise + 1
+            for left in range(reach + 1):
+                target.arc(left, f"{told}{weak}{THREAT}", THREAT, 0.0, first)
+            for step in range(1, reach + 1):
+                promise += 1
+                for tag in (OTHER, *(f"{a}{b}{INSULT}" for a in ("", "told ") for b in ("", "weak "))):
+                    target.arc(promise, tag, OTHER, 0.0, promise + 1 if step < reach else 0)
+                target.arc(promise, TARGET, TARGET, 3.0 * half * part, reach)
     return negation.compose(report).compose(target)
 
 
