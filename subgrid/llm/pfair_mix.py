@@ -16,7 +16,7 @@ from fractions import Fraction
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from subgrid.llm.common import ranked
+from subgrid.llm.common import bounded_join, cut, ranked
 
 
 def shares(weights: dict[str, float], cycle: int) -> dict[str, int]:
@@ -112,9 +112,14 @@ def mix_sources(docs: DataFrame, weights: dict[str | None, float] | None = None,
 
 
 def in_mixed_order(docs: DataFrame, weights: dict[str | None, float] | None = None, **options) -> DataFrame:
-    """The rows and columns of ``docs``, laid out in the order of the mixture (range-partitioned and sorted by slot)."""
-    placed = _placed(docs.withColumnsRenamed({c: f"own_{c}" for c in docs.columns}).withColumns({"doc_id": F.col("own_doc_id"), "source": F.col("own_source")}), weights, **options)
-    return placed.repartitionByRange("slot", "slot_row").sortWithinPartitions("slot", "slot_row").select(*[F.col(f"own_{c}").alias(c) for c in docs.columns])
+    """The rows and columns of ``docs``, laid out in the order of the mixture (range-partitioned and sorted by slot).
+
+    Places are worked out on doc_id and source alone, so that whole rows are shuffled once. Rows that repeat a doc_id stand together.
+    """
+    placed = mix_sources(docs, weights, **options).groupBy(F.xxhash64("doc_id").alias("__mix_key")).agg(F.min(F.struct("slot", "slot_row")).alias("__mix_at"))
+    held = docs.withColumn("__mix_key", F.xxhash64("doc_id"))
+    held = bounded_join(held, cut(placed, "mixed"), ["__mix_key"], "left", 24)
+    return held.repartitionByRange("__mix_at").sortWithinPartitions("__mix_at").select(*docs.columns)
 
 
 def op6_pfair_mix(spark, sf_dir: str) -> DataFrame:
