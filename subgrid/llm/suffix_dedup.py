@@ -226,8 +226,7 @@ def find_repeats(texts: DataFrame, size: int = 400, hot: int = HOT) -> DataFrame
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
 
-    n_runs = listed.agg(F.sum(F.size("runs"))).first()[0] or 0
-    around = bounded_join(texts.select("key", "raw"), listed, ["key"], "inner", 48, n_runs)
+    around = texts.select("key", "raw").join(listed, "key")
     around = around.mapInArrow(segments, "kind int, anchor long, mark binary, key binary, first int, last int, segment binary")
     around = cut(around, "segments")
 
