@@ -615,6 +615,41 @@ for _name in ("p5", "p10", "p20"):
     _recovery(_name, "0.02")
 
 
+def _hidden(k: int) -> None:
+    @query(f"hidden_cluster_k{k}", f"SELECT {k}::BIGINT AS highest, 1::BIGINT AS n_found")
+    def run(spark, folder):
+        from subgrid.sources.planted import plant, truth
+
+        planted = workloads.hidden(k, 15)
+        grid = planted.grid()
+        rows = plant(load(spark, folder, "events").select(F.col("event_id").alias("id")), planted, how="xx")
+        found = dense.find_dense_units(assign_bins(rows, grid), grid, "0.03").frame(spark)
+        r = measures.recovery(components.connected(found.where(F.col("k") == k)), truth(spark, planted)).agg(F.count_if("found").alias("n_found"))
+        return found.agg(F.max("k").cast("long").alias("highest")).crossJoin(r)
+
+
+for _k in (3, 4, 5, 6, 7, 8):
+    _hidden(_k)
+
+
+@query("planted_pruning_p20")
+def planted_pruning_p20(spark, folder):
+    """Pruned share by level and planted clusters left, for all readings of the description-length cut."""
+    from subgrid.sources.planted import truth
+
+    planted = PLANTED["p20"]
+    grid = planted.grid()
+    binned = assign_bins(workloads.planted_rows(spark, folder, "p20", how="xx"), grid)
+    out = None
+    for unit in ("count", "percent"):
+        for bits in ("zero", "plus1"):
+            got = dense.find_dense_units(binned, grid, "0.02", prune_how="mdl", prune_units=unit, bits=bits)
+            left = measures.recovery(components.connected(got.frame(spark)), truth(spark, planted)).where("found").count()
+            part = measures.pruned_share(got.level_frame(spark)).select(F.lit(unit).alias("units"), F.lit(bits).alias("bits"), "k", F.round("share", 6).alias("share"), F.lit(left).alias("n_found"))
+            out = part if out is None else out.unionByName(part)
+    return out
+
+
 @query("planted_thin_boxes", f"WITH {S.units_ctes(workloads.planted_sql('thin'), ['a0', 'a1', 'a2'], '0.1', bounds=(0, 100))} {UNITS_SQL}")
 def planted_thin_boxes(spark, folder):
     return shown(planted_search(spark, folder, "thin", "0.1")[1].frame(spark), "n")
@@ -781,7 +816,7 @@ def _summary(name: str, tau: str, max_k: int | None = None) -> None:
 
 _summary("lineorder9", "0.01")
 _summary("docs", "0.01")
-_summary("emb52", "0.02", 3)
+_summary("emb52", "0.05")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
