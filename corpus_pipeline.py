@@ -16,8 +16,16 @@ from subgrid.llm.common import bounded_join, cut
 ORACLE_SQL = None
 
 
+def _in_small_batches(spark: SparkSession, rows: int = 500) -> None:
+    """Whole texts go to Python in small Arrow batches from here on, also when a stage's result is written: a session setting that may change at any time."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= rows:
+        spark.conf.set(name, str(rows))
+
+
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows whose language can be told: texts without letters (or null) and texts between two codewords go."""
+    _in_small_batches(spark)
     model = language.fit(docs.where(~language.is_held_out(F.col("doc_id"))))
     found = language.identify(docs, model)
     return found.where((F.col("lang_pred") != "und") & ~F.col("lang_ambiguous")).select(*docs.columns)
@@ -28,6 +36,7 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
     Rows without doc_id stay unless they are near a row that has one.
     """
+    _in_small_batches(spark)
     groups = jaccard_join.near_duplicates(docs, 5, "0.8")
     gone = cut(groups.where(F.col("component_id").isNotNull() & ~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("gone")).distinct(), "gone")
     held = docs.withColumn("__text_key", F.xxhash64(F.coalesce("text", F.lit(""))))
@@ -41,6 +50,7 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in which no window of ten words of a benchmark item occurs; clean ones are left as they are."""
+    _in_small_batches(spark)
     return decontaminate.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
