@@ -7,7 +7,6 @@ counts as one window. Spans of hit words can be reported, cut out, or drop their
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,6 +20,7 @@ from subgrid.llm.words import TO_WORDS, words
 
 #: Words of items in one automaton; more items are matched in several blocks.
 BLOCK_WORDS = 2_000_000
+MAX_BYTES = 64 << 20
 
 
 class ItemMatcher:
@@ -50,8 +50,6 @@ class ItemMatcher:
         known = np.flatnonzero(tokens >= 0)
         if not len(known):
             return []
-        if self.shortest == 1:
-            joined = np.zeros(len(tokens) - 1, bool)
         key = tokens[:-1] * len(self.vocabulary) + tokens[1:]
         if len(self.pairs) and len(key):
             at = np.minimum(np.searchsorted(self.pairs, key), len(self.pairs) - 1)
@@ -130,6 +128,22 @@ def without_spans(text: str, spans: list[tuple[int, int]]) -> str:
     return b"".join([*out, raw[last:]]).decode()
 
 
+def item_blocks(benchmark: DataFrame, block_words: int) -> list[list[tuple[str | None, str | None]]]:
+    """Items as (id, text) in blocks of about ``block_words`` words. More than MAX_BYTES of text raises ValueError: every task holds all items."""
+    rows = benchmark.select(F.col("item_id").cast("string"), F.col("text").cast("string"))
+    if (rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0) > MAX_BYTES:
+        raise ValueError(f"the benchmark has more than {MAX_BYTES} bytes of text; match it in parts")
+    blocks: list[list] = [[]]
+    size = 0
+    for row in rows.toLocalIterator():
+        size += len(row["text"] or "") // 2
+        if size > 2 * block_words and blocks[-1]:
+            blocks.append([])
+            size = 0
+        blocks[-1].append(tuple(row))
+    return blocks
+
+
 MATCH_SCHEMA = "doc_id long, text string, n_words long, spans array<struct<start:long,stop:long>>, items array<string>, longest int"
 
 
@@ -141,15 +155,7 @@ def match_items(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_w
     empty ``benchmark``: nothing is hit. Other columns are ignored. Items beyond ``block_words``
     words go into further automata, each streamed in the same pass over the documents.
     """
-    rows = [(None if r["item_id"] is None else str(r["item_id"]), r["text"]) for r in benchmark.select("item_id", "text").toLocalIterator()]
-    blocks: list[list] = [[]]
-    size = 0
-    for row in rows:
-        size += len(row[1] or "") // 2
-        if size > 2 * block_words and blocks[-1]:
-            blocks.append([])
-            size = 0
-        blocks[-1].append(row)
+    blocks = item_blocks(benchmark, block_words)
     spark = docs.sparkSession
     held = [spark.sparkContext.broadcast(b) for b in blocks]
 
@@ -194,17 +200,16 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_c
         raise ValueError(f"mode {mode}")
     matched_type = docs.schema
     names = docs.columns
-    rows = [(None if r["item_id"] is None else str(r["item_id"]), r["text"]) for r in benchmark.select("item_id", "text").toLocalIterator()]
-    held = docs.sparkSession.sparkContext.broadcast(rows)
+    held = [docs.sparkSession.sparkContext.broadcast(b) for b in item_blocks(benchmark, BLOCK_WORDS)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        matcher = ItemMatcher(held.value, window)
+        matchers = [ItemMatcher(b.value, window) for b in held]
         for batch in slices(batches):
             at = batch.schema.get_field_index("text")
             texts, keep = batch.column(at).to_pylist(), []
             for i, text in enumerate(texts):
                 found = words(text)
-                spans, _, _ = matcher.hits(found)
+                spans = _merged([s for m in matchers for s in m.hits(found)[0]])
                 n = sum(b - a for a, b in spans)
                 keep.append(not n or n <= max_coverage * len(found))
                 if n and mode == "cut":
