@@ -332,8 +332,10 @@ def remove_repeats(docs: DataFrame, size: int = 400, hot: int = HOT, with_text:
             arrays = [pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_bytes"), *arrays], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
 
-    n_spans = spans.agg(F.sum(F.size("runs"))).first()[0] or 0
-    full = bounded_join(marked, spans, ["key"], "left", 48, n_spans).select("doc_id", "n_bytes", "raw", "copied", "runs")
+    # texts with copies go whole, so only others meet their spans
+    wanted = ["doc_id", "n_bytes", "raw", "copied", "runs"]
+    full = marked.where(F.col("copied").isNull()).join(spans, "key", "left").select(*wanted)
+    full = full.unionByName(marked.where("copied").withColumn("runs", F.lit(None).cast(spans.schema["runs"].dataType)).select(*wanted))
     done = full.mapInArrow(keep, f"doc_id {dict(docs.dtypes)['doc_id']}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
     return done if with_text else done.drop("kept")
 
