@@ -817,6 +817,7 @@ def _summary(name: str, tau: str, max_k: int | None = None) -> None:
 _summary("lineorder9", "0.01")
 _summary("docs", "0.01")
 _summary("emb52", "0.05")
+_summary("part24", "0.2", 3)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
