@@ -30,7 +30,7 @@ COMMON, SLICE = 3, 1 << 20
 #: A token that more nodes of several components share makes a cluster of them, which is compared in blocks of so many tokens, and of a thousand nodes at most.
 CROWD, BLOCK_TOKENS = 64, 400_000
 #: So many tokens at most are told apart by how many documents they are in: those in most documents, whatever the corpus' size.
-KNOWN_TOKENS = 3_000_000
+KNOWN_TOKENS = 6_000_000
 #: Tokens are ordered by scale, the binary logarithm of their documents, then by hash; those not counted come before this scale.
 UNCOUNTED = 5
 _RNG = np.random.default_rng(7)
@@ -322,7 +322,8 @@ def crowded_links(rows: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     apart = (F.col("c0") != F.col("c1")) | (F.col("d0") != F.col("d1")) | (F.col("c0") != F.col("d0"))
     pairs = ends.join(right, "cluster").where((F.col("block") <= F.col("j")) & (F.col("high") * t.denominator >= F.col("low_j") * t.numerator) & apart).select("cluster", F.col("block").alias("i"), "j")
     sent = pairs.select("cluster", "i", "j", F.explode(F.array_distinct(F.array("i", "j"))).alias("block"))
-    dealt = nodes.join(sent, ["cluster", "block"]).select("cluster", "i", "j", F.when(F.col("block") == F.col("i"), 0).otherwise(1).alias("side"), "node", "component").join(sets.dropDuplicates(["node"]), "node")
+    dealt = nodes.join(sent, ["cluster", "block"]).select("cluster", "i", "j", F.when(F.col("block") == F.col("i"), 0).otherwise(1).alias("side"), "node", "component")
+    dealt = bounded_join(sets, cut(dealt, "dealt"), ["node"], "inner", 72)
 
     def compare(group: pa.Table) -> pa.Table:
         found = block_links(group, t)
@@ -336,7 +337,7 @@ def verified(pairs: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
     """Pairs (a, b) whose whole sets reach the similarity ``t``."""
     left = sets.select(F.col("node").alias("a"), F.col("tokens").alias("a_tokens"))
     right = sets.select(F.col("node").alias("b"), F.col("tokens").alias("b_tokens"))
-    both = pairs.select("a", "b").join(left, "a").join(right, "b")
+    both = bounded_join(left, cut(pairs.select("a", "b"), "pairs"), ["a"], "inner", 24).join(right, "b")
     inter = F.size(F.array_intersect("a_tokens", "b_tokens")).cast("long")
     union = F.size("a_tokens") + F.size("b_tokens") - inter
     return both.where(inter * t.denominator >= union * t.numerator).select("a", "b")
