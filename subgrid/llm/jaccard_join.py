@@ -1,7 +1,7 @@
 """Near duplicates by a grouped prefix join on word shingles.
 
 Tokens (64-bit hashes of shingles) are put in one order for all documents, frequent ones last. Sets that are
-similar share at least ``COMMON`` tokens among the first n - ceil(t n) + COMMON. Documents with the same size and prefix are
+similar share at least ``COMMON`` tokens (fewer only where sets of fewer can be similar) among the first n - ceil(t n) + COMMON. Documents with the same size and prefix are
 collapsed into one group; groups that meet under a token are filtered by size and by how many tokens they
 share; then groups are expanded and their members verified on whole sets.
 
@@ -164,8 +164,14 @@ def token_order(raw: DataFrame, k: int, below: float) -> TokenOrder:
     return TokenOrder(token[order], (scale + (scale >= UNCOUNTED))[order].astype(np.int8), edge, least == 1)
 
 
+def least_common(t: Fraction) -> int:
+    """Tokens that prefixes of similar sets share at least: ``COMMON``, or all that the smallest two different sets share that reach ``t``."""
+    return COMMON if t == 1 else min(COMMON, -(-t.numerator // (t.denominator - t.numerator)))
+
+
 def profiles(raw: DataFrame, k: int, t: Fraction, order: TokenOrder) -> DataFrame:
     """One row per document: doc_id, did, n, node (hash of its set), group (of its size and prefix), prefix (tokens to index; null where only equal sets can be similar)."""
+    common = least_common(t)
     held = raw.sparkSession.sparkContext.broadcast((order.known, order.scale, int(order.edge), order.complete))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -176,11 +182,11 @@ def profiles(raw: DataFrame, k: int, t: Fraction, order: TokenOrder) -> DataFram
                 n.append(len(s))
                 node.append(_sketch(s, 1) if len(s) else None)
                 least = -(-len(s) * t.numerator // t.denominator)
-                if len(s) == least:
+                if len(s) == least and len(s) * t.denominator // t.numerator == len(s):  # no smaller and no larger set is similar
                     group.append(None)
                     prefix.append(None)
                     continue
-                first, indexed = own.prefix(s, len(s) - least + min(COMMON, least))
+                first, indexed = own.prefix(s, len(s) - least + min(common, least))
                 group.append(_sketch(first, len(s)))
                 prefix.append(indexed.view(np.int64))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("did"), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(group, pa.int64()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "did", "n", "node", "group", "prefix"])
@@ -381,7 +387,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: Fraction | str = "0.
 
     sets = cut(bounded_join(raw.select("did", "raw"), wanted, ["did"], "inner", 48).select("raw", "nodes").mapInArrow(whole, "node long, tokens array<long>"), "sets")
     # first round: neighbours under a token and within a group
-    near = runs.where(F.col("before").isNotNull()).groupBy(F.least("before", "node").alias("a"), F.greatest("before", "node").alias("b")).agg(F.count(F.lit(1)).alias("shared")).where(F.col("shared") >= COMMON).select("a", "b")
+    near = runs.where(F.col("before").isNotNull()).groupBy(F.least("before", "node").alias("a"), F.greatest("before", "node").alias("b")).agg(F.count(F.lit(1)).alias("shared")).where(F.col("shared") >= least_common(t)).select("a", "b")
     near = near.unionByName(grouped.where(F.col("before").isNotNull()).select(F.col("before").alias("a"), F.col("node").alias("b")))
     links = cut(verified(near.distinct(), sets, t), "links")
     met = cut(components(links), "met")
@@ -397,7 +403,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: Fraction | str = "0.
     per_token = labelled.groupBy("token").agg(F.count(F.lit(1)).alias("c"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 != c1")
     per_token = cut(per_token.select("token", (F.col("c") > CROWD).alias("crowd")), "open")
     open_ = bounded_join(labelled, per_token, ["token"], "inner", 16)
-    left = cross_pairs(open_.where(~F.col("crowd")), t).where(F.col("shared") >= COMMON).select("a", "b").unionByName(cross_pairs(inside, t).select("a", "b")).distinct()
+    left = cross_pairs(open_.where(~F.col("crowd")), t).where(F.col("shared") >= least_common(t)).select("a", "b").unionByName(cross_pairs(inside, t).select("a", "b")).distinct()
     crowd = cut(open_.where("crowd").select("token", "n", "node", "component"), "crowd")
     more = cut(verified(left, sets, t), "more")
     if not crowd.isEmpty():

@@ -316,6 +316,18 @@ def test_components_equal_brute_force(spark, monkeypatch, k, t, crowd, known):
     assert got == brute_components(texts, k, Fraction(t))
 
 
+@pytest.mark.parametrize(("k", "t", "n"), [(3, "0.9", 9), (5, "0.8", 4), (2, "0.6", 2)])
+def test_one_word_more_or_less_at_the_smallest_size(spark, k, t, n):
+    texts = []
+    for i in range(12):
+        base = [f"d{i}w{j}" for j in range(n + k - 1)]  # n shingles
+        more = [base + ["more"], ["more"] + base, base][i % 3]
+        texts += [" ".join(base), " ".join(more), " ".join(base[:-1]), " ".join(base[1:])]
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.near_duplicates(table(spark, texts), k, t).collect()}
+    assert got == brute_components(texts, k, Fraction(t))
+    assert got[1] == (n + 1, 0) and got[5] == (n + 1, 4)
+
+
 def test_near_duplicates_of_odd_rows(odd, none):
     got = jaccard_join.near_duplicates(odd, 3, "0.9").collect()
     assert len(got) == 10
