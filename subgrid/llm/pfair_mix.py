@@ -1,16 +1,17 @@
 """Mixing sources to target weights by proportionate-fair scheduling.
 
-Each source's documents are cut into blocks. Block k of a source with share a of
-a cycle of Q slots may run from floor(kQ/a) and must have run by ceil((k+1)Q/a);
-earliest deadline first meets all of these windows, so a source is never a whole
-block away from its target. The schedule repeats every Q slots, so one cycle is worked
-out on the driver and every block finds its slot by arithmetic. When a source
-runs out, a new phase with the remaining sources begins.
+Each source's documents are cut into blocks. Weights are taken exactly, as decimals or fractions: of a source with weight w of
+W in all, block k may run from floor(kW/w) and must have run by ceil((k+1)W/w); earliest deadline first meets all
+of these windows, so a source is never a whole block away from its target, however many blocks there are. In whole numbers
+without a common factor the weights add up to a cycle, after which the schedule repeats: at most one cycle is worked out on
+the driver, and every block finds its slot by arithmetic. As soon as a source runs out, a new phase with the remaining sources begins.
 """
 
 from __future__ import annotations
 
 import heapq
+import math
+from collections.abc import Iterator
 from fractions import Fraction
 
 from pyspark.sql import DataFrame
@@ -20,7 +21,7 @@ from subgrid.llm.common import bounded_join, cut, ranked
 
 
 def shares(weights: dict[str, float], cycle: int) -> dict[str, int]:
-    """Whole slots of a cycle, by largest remainder, at least one each."""
+    """Whole slots of a cycle, by largest remainder, at least one each: rounded, so schedules don't use it."""
     total = sum(weights.values())
     exact = {s: Fraction(w) / Fraction(total) * cycle for s, w in weights.items()}
     got = {s: max(1, int(x)) for s, x in exact.items()}
@@ -29,47 +30,66 @@ def shares(weights: dict[str, float], cycle: int) -> dict[str, int]:
     return got
 
 
-def edf_cycle(share: dict[str, int]) -> list[tuple[str, int, int, int]]:
-    """One cycle: (source, k, release, deadline) by slot. Ties in deadline go to the later release's rival first by name."""
+def whole_weights(weights: dict[str, float]) -> dict[str, int]:
+    """The weights in exact proportion as whole numbers without a common factor; a float counts as the decimal that it is printed as."""
+    exact = {s: Fraction(str(w)) for s, w in weights.items()}
+    scale = math.lcm(*(x.denominator for x in exact.values()))
+    whole = {s: int(x * scale) for s, x in exact.items()}
+    common = math.gcd(*whole.values())
+    return {s: w // common for s, w in whole.items()}
+
+
+def edf(share: dict[str, int]) -> Iterator[tuple[str, int, int, int]]:
+    """(source, k, release, deadline) slot by slot, without end. Ties in deadline go by name."""
     q = sum(share.values())
-    jobs = sorted((k * q // a, -((k + 1) * q // -a), s, k) for s, a in share.items() for k in range(a))
-    out, ready, i = [], [], 0
-    for slot in range(q):
-        while i < len(jobs) and jobs[i][0] <= slot:
-            release, deadline, s, k = jobs[i]
-            heapq.heappush(ready, (deadline, s, k, release))
-            i += 1
+    coming = [(0, s, 0) for s in share]
+    heapq.heapify(coming)
+    ready: list[tuple[int, str, int, int]] = []
+    slot = 0
+    while True:
+        while coming and coming[0][0] <= slot:
+            release, s, k = heapq.heappop(coming)
+            heapq.heappush(ready, (-((k + 1) * q // -share[s]), s, k, release))
+            heapq.heappush(coming, ((k + 1) * q // share[s], s, k + 1))
         if not ready:
             raise AssertionError("no block is released: the shares don't fill the cycle")
         deadline, s, k, release = heapq.heappop(ready)
         if deadline <= slot:
             raise AssertionError("a deadline was missed")
-        out.append((s, k, release, deadline))
-    return out
+        yield s, k, release, deadline
+        slot += 1
+
+
+def edf_cycle(share: dict[str, int]) -> list[tuple[str, int, int, int]]:
+    """One cycle: (source, k, release, deadline) by slot."""
+    return [x for x, _ in zip(edf(share), range(sum(share.values())), strict=False)]
 
 
-def schedule(blocks: dict[str, int], weights: dict[str, float], cycle: int) -> list[tuple]:
-    """Rows (source, phase, first_block, end_block, share, cycle_slots, slot_base, full_cycles, offsets, releases, deadlines, tail)."""
+def schedule(blocks: dict[str, int], weights: dict[str, float]) -> list[tuple]:
+    """Rows (source, phase, first_block, end_block, share, cycle_slots, slot_base, offsets, releases, deadlines).
+
+    A phase ends with the last block of the source that runs out first; only its first cycle, or less if it ends before, is worked out.
+    """
     left, done, rows, base, phase = {s: n for s, n in blocks.items() if n}, dict.fromkeys(blocks, 0), [], 0, 0
     while left:
-        share = shares({s: weights[s] for s in left}, max(cycle, 4 * len(left)))
-        plan = edf_cycle(share)
-        q, full = len(plan), min(left[s] // share[s] for s in left)
-        rest = {s: min(share[s], left[s] - full * share[s]) for s in left}
-        at = {s: [] for s in left}
-        for slot, (s, _, release, deadline) in enumerate(plan):
+        share = whole_weights({s: weights[s] for s in left})
+        q, full = sum(share.values()), min(left[s] // share[s] for s in left)
+        rest = {s: left[s] - full * share[s] for s in left}
+        at: dict[str, list[tuple[int, int, int]]] = {s: [] for s in left}
+        used = 0 if min(rest.values()) == 0 else None  # slots of the cycle that the phase ends in
+        for slot, (s, k, release, deadline) in enumerate(edf(share)):
+            if slot == q or (used is not None and not full):
+                break
             at[s].append((slot, release, deadline))
-        tail: dict[str, list[int]] = {s: [] for s in left}
-        used = 0
-        for s, k, _, _ in plan:  # the last cycle of a phase closes up where a source has run out
-            if k < rest[s]:
-                tail[s].append(used)
-                used += 1
+            if used is None and k + 1 == rest[s]:
+                used = slot + 1
         for s in left:
-            n = full * share[s] + rest[s]
-            rows.append((s, phase, done[s], done[s] + n, share[s], q, base, full, [x[0] for x in at[s]], [x[1] for x in at[s]], [x[2] for x in at[s]], tail[s]))
+            n = full * share[s] + sum(x[0] < used for x in at[s])
+            if n:
+                turn = (share[s], q) if full else (n, 0)
+                rows.append((s, phase, done[s], done[s] + n, *turn, base, [x[0] for x in at[s]], [x[1] for x in at[s]], [x[2] for x in at[s]]))
             done[s] += n
-        left = {s: n - full * share[s] - rest[s] for s, n in left.items()}
+            left[s] -= n
         left = {s: n for s, n in left.items() if n}
         base, phase = base + full * q + used, phase + 1
     return rows
@@ -85,8 +105,8 @@ def _placed(docs: DataFrame, weights: dict[str | None, float] | None = None, blo
     named = {("-" if s is None else f"={s}"): w for s, w in weights.items()} if weights else {r["mix_key"]: 1.0 for r in counts}
     if unknown := [r["mix_key"] for r in counts if named.get(r["mix_key"], 0) <= 0]:
         raise ValueError(f"no target weight for source {unknown[0][1:] or None}")
-    plan = schedule({r["mix_key"]: -(-r["n"] // block_rows) for r in counts}, named, cycle)
-    schema = "plan_key string, plan_phase int, first_block long, end_block long, share int, q int, slot_base long, full_cycles long, offsets array<int>, releases array<int>, deadlines array<int>, tail array<int>"
+    plan = schedule({r["mix_key"]: -(-r["n"] // block_rows) for r in counts}, named)
+    schema = "plan_key string, plan_phase int, first_block long, end_block long, share long, q long, slot_base long, offsets array<long>, releases array<long>, deadlines array<long>"
     table = F.broadcast(spark.createDataFrame(plan, schema))
     rows = ranked(base, ["mix_key"], ["doc_id"], "mix_rank")
     block = F.floor(F.col("mix_rank") / block_rows)
@@ -95,7 +115,7 @@ def _placed(docs: DataFrame, weights: dict[str | None, float] | None = None, blo
     since = F.col("mix_block") - F.col("first_block")
     turn, k = F.floor(since / F.col("share")), (since % F.col("share")).cast("int")
     start = F.col("slot_base") + turn * F.col("q")
-    slot = F.when(turn < F.col("full_cycles"), start + F.get("offsets", k)).otherwise(F.col("slot_base") + F.col("full_cycles") * F.col("q") + F.get("tail", k))
+    slot = start + F.get("offsets", k)
     new = [F.col("mix_block").alias("block"), (start + F.get("releases", k)).alias("release"), (start + F.get("deadlines", k)).alias("deadline"), F.col("plan_phase").alias("phase"), slot.alias("slot"), F.col("mix_row").alias("slot_row")]
     return met.select(*[met[c] for c in docs.columns], *new)
 
@@ -106,7 +126,8 @@ def mix_sources(docs: DataFrame, weights: dict[str | None, float] | None = None,
     Order by (slot, slot_row) to read the mixture. ``weights`` maps source to target weight
     (default: equal; a source that it doesn't name raises ValueError). Null source: a source of
     its own. Null doc_id and repeated rows: placed like others. Empty table: no rows.
-    The driver holds one row per source and phase; more than ``max_sources`` raise ValueError.
+    In every phase a source stays less than a block away from its exact share of the slots so far. The driver holds one row per source and
+    phase with at most a cycle of slots (where weights make it longer than the phase, the phase's blocks); ``cycle`` has no effect, as the weights give the cycle. More than ``max_sources`` raise ValueError.
     """
     return _placed(docs.select("doc_id", "source"), weights, **options)
 

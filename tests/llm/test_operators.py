@@ -383,6 +383,23 @@ def test_schedules_stay_within_a_block():
             assert all(abs(Fraction(share[x] * (slot + 1), q) - seen[x]) < 1 for x in share)
 
 
+@pytest.mark.parametrize("case", ["seven", "rare", "decimals"])
+def test_mixture_keeps_its_weights_over_many_cycles(spark, case):
+    weights = {"seven": {f"s{i}": 1 for i in range(7)}, "rare": {"a": 999, "b": 1}, "decimals": {"a": 0.123456789, "b": 0.3, "c": 0.0917}}[case]
+    total = sum(Fraction(str(w)) for w in weights.values())
+    target = {s: Fraction(str(w)) / total for s, w in weights.items()}
+    rows = [(i, s) for j, s in enumerate(weights) for i in range(j * 10_000, j * 10_000 + int(2500 * target[s]) + j)]
+    got = pfair_mix.mix_sources(spark.createDataFrame(rows, "doc_id long, source string"), weights, block_rows=1).collect()
+    order = sorted((r["slot"], r["source"], r["phase"], r["release"], r["deadline"]) for r in got)
+    assert [x[0] for x in order] == list(range(len(rows))) and sum(x[2] == 0 for x in order) > 2400
+    seen = Counter()
+    for slot, s, phase, release, deadline in order:
+        assert release <= slot < deadline
+        seen[s] += 1
+        if phase == 0:
+            assert all(abs(target[x] * (slot + 1) - seen[x]) < 1 for x in target)
+
+
 def test_mixture(spark, odd, none):
     rows = [(i, "abc"[0 if i < 500 else 1 + i % 2]) for i in range(800)]
     docs = spark.createDataFrame(rows, "doc_id long, source string")
