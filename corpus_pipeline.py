@@ -6,6 +6,7 @@ and read again. All but the last return the columns of ``documents``.
 
 from __future__ import annotations
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,6 +15,8 @@ from subgrid.llm.common import bounded_join, cut
 
 #: Rows of the operators can't be expressed in SQL: tests hold each stage against a brute-force version.
 ORACLE_SQL = None
+#: Target weights of the sources in the mixture; None: equal.
+TARGETS: dict[str | None, float] | None = None
 
 
 def _in_small_batches(spark: SparkSession, rows: int = 500) -> None:
@@ -55,13 +58,20 @@ def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All rows, laid out in the order of the mixture with equal target weights."""
-    return pfair_mix.in_mixed_order(docs)
+    """All rows, laid out in the order of the mixture with the target weights ``TARGETS``."""
+    return pfair_mix.in_mixed_order(docs, TARGETS)
 
 
 def shard(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Shard and slot of every row: the columns of ``hash_tree.shard_documents``."""
-    return hash_tree.shard_documents(docs, hash_tree.HashTree.even(40), hash_tree.HashTree.even(41))
+    """Shard and slot of every row: the columns of ``hash_tree.shard_documents``. Slots of a shard follow the mixture, which is the order of rows in the files of the stage before."""
+    try:
+        docs.select("_metadata.row_index")
+    except AnalysisException:  # not from files: in the order of partitions
+        docs = cut(docs.select("doc_id", "text"), "mixture")
+    name, row = F.col("_metadata.file_name"), F.col("_metadata.row_index")
+    part, piece = (F.coalesce(F.regexp_extract(name, p, 1).try_cast("long"), F.lit(0)) for p in (r"^part-(\d+)", r"-c(\d+)\."))
+    bucket = F.shiftleft(part * 1000 + piece, 20) + F.shiftright(row, 16)
+    return hash_tree.shard_documents(docs, hash_tree.HashTree.even(40), hash_tree.HashTree.even(41), along=(bucket, row))
 
 
 STAGES = [

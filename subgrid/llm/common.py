@@ -88,15 +88,15 @@ def text_bytes(text: Column) -> Column:
     return F.coalesce(text, F.lit("")).cast("binary")
 
 
-def ranked(df: DataFrame, group: list[str], order: list[str], out: str, buckets: int = 512) -> DataFrame:
+def ranked(df: DataFrame, group: list[str], order: list[str], out: str, buckets: int = 512, bucket: Column | None = None) -> DataFrame:
     """Gapless positions from 0 inside each group without ever putting a whole group into one task.
 
-    Rows are dealt to ``buckets`` hash ranges of ``order``; positions run bucket by bucket. The
+    Rows are dealt to ``buckets`` hash ranges of ``order``, or by ``bucket``; positions run bucket by bucket. The
     table of bucket sizes has at most groups x buckets rows. Rows that tie in ``order`` take
     neighbouring positions in any order.
     """
     b, n, before, at = f"__{out}_b", f"__{out}_n", f"__{out}_before", f"__{out}_at"
-    dealt = df.withColumn(b, F.pmod(F.xxhash64(*order), F.lit(buckets)).cast("int"))
+    dealt = df.withColumn(b, F.pmod(F.xxhash64(*order), F.lit(buckets)).cast("int") if bucket is None else bucket)
     sizes = dealt.groupBy(*group, b).agg(F.count(F.lit(1)).alias(n))
     starts = Window.partitionBy(*group).orderBy(b).rowsBetween(Window.unboundedPreceding, -1)
     sizes = sizes.withColumn(before, F.coalesce(F.sum(n).over(starts), F.lit(0))).drop(n)

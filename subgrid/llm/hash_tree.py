@@ -81,18 +81,20 @@ def tree_shard(key: Column, tree: HashTree) -> tuple[Column, Column, Column]:
     return region.cast("int"), rack.cast("int"), F.get(shards, _draw(key, "shard", region * 4096 + rack, weights)).cast("int")
 
 
-def shard_documents(docs: DataFrame, tree: HashTree, grown: HashTree | None = None, buckets: int = 512) -> DataFrame:
+def shard_documents(docs: DataFrame, tree: HashTree, grown: HashTree | None = None, buckets: int = 512, along: tuple[Column, Column] | None = None) -> DataFrame:
     """One row per row of ``docs``: doc_id, size, text_crc32, law, region, rack, shard, slot, grown_shard.
 
-    ``size`` is UTF-8 bytes plus 16. ``slot`` numbers each shard's rows from 0 without gaps.
+    ``size`` is UTF-8 bytes plus 16. ``slot`` numbers each shard's rows from 0 without gaps, in
+    the order of ``along`` if given: (bucket, place inside the bucket) of columns of ``docs``, with few rows a bucket.
     Null text: no bytes; null doc_id: placed as one key; repeated rows: each gets a slot of
     its own; empty table: no rows. Other columns are ignored.
     """
     raw = text_bytes(F.col("text"))
     region, rack, shard = tree_shard(F.col("doc_id"), tree)
-    base = docs.select("doc_id", (F.length(raw) + 16).cast("long").alias("size"), F.crc32(raw).alias("text_crc32"), F.lit("key").alias("law"), region.alias("region"), rack.alias("rack"), shard.alias("shard"))
+    order = {} if along is None else {"__along_b": along[0], "__along": along[1]}
+    base = docs.select(*[c.alias(name) for name, c in order.items()], "doc_id", (F.length(raw) + 16).cast("long").alias("size"), F.crc32(raw).alias("text_crc32"), F.lit("key").alias("law"), region.alias("region"), rack.alias("rack"), shard.alias("shard"))
     grown_shard = tree_shard(F.col("doc_id"), grown)[2] if grown else F.lit(None).cast("int")
-    placed = ranked(base, ["shard"], ["doc_id"], "slot", buckets)
+    placed = ranked(base, ["shard"], ["__along"], "slot", bucket=F.col("__along_b")) if along else ranked(base, ["shard"], ["doc_id"], "slot", buckets)
     return placed.select("doc_id", "size", "text_crc32", "law", "region", "rack", "shard", "slot", grown_shard.alias("grown_shard"))
 
 

@@ -2,7 +2,7 @@ import duckdb
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from subgrid.llm import decontaminate, registry
+from subgrid.llm import decontaminate, pfair_mix, registry
 
 
 def test_stages_on_real_rows(spark, sf):
@@ -27,6 +27,21 @@ def test_stages_on_odd_rows(spark, sf, odd, none):
         assert stage(spark, none, sf).count() == 0, name
 
 
+def test_slots_follow_the_mixture(spark, sf, monkeypatch):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    sources = sorted(r[0] for r in docs.select("source").distinct().collect())
+    monkeypatch.setattr(corpus_pipeline, "STAGES", corpus_pipeline.STAGES[3:])
+    found = []
+    for weights in (None, {s: 1 + 9 * i for i, s in enumerate(sources)}):
+        monkeypatch.setattr(corpus_pipeline, "TARGETS", weights, raising=False)
+        place = {r["doc_id"]: (r["slot"], r["slot_row"]) for r in pfair_mix.mix_sources(docs, weights).collect()}
+        rows = sorted((r["shard"], r["slot"], r["doc_id"]) for r in corpus_pipeline.run(spark, sf).collect())
+        assert rows == [(s, sum(x[0] == s for x in rows[:i]), d) for i, (s, _, d) in enumerate(rows)]
+        assert [d for _, _, d in rows] == [d for _, _, d in sorted(rows, key=lambda x: (x[0], place[x[2]]))]
+        found.append(rows)
+    assert found[0] != found[1]
+
+
 def test_decontamination_equals_its_sql(spark, sf):
     con = duckdb.connect()
     for t in ("documents", "benchmark"):
