@@ -223,8 +223,8 @@ def _recount(binned: DataFrame, grid: Grid, tau, wanted: list[Unit], strict: boo
 
 
 def maximal_only(binned: DataFrame, grid: Grid, tau, **options) -> DataFrame:
-    """Dense units that are no projection of another dense unit: long candidates, whose pairs are all dense, are counted first; what they settle isn't expanded level by level."""
-    spark = binned.sparkSession
+    """Dense units that are no projection of another dense unit: long candidates, whose pairs are all dense, are counted first; what they settle isn't expanded level by level. More than ``max_cliques`` of them: all units are found level by level instead."""
+    spark, max_cliques = binned.sparkSession, options.pop("max_cliques", 20_000)
     strict, scaling = options.get("strict", True), options.get("scaling", "reference_max")
     two = find_dense_units(binned, grid, tau, max_k=2, **options)
     pairs = set(two.levels.get(2, {}))
@@ -236,7 +236,7 @@ def maximal_only(binned: DataFrame, grid: Grid, tau, **options) -> DataFrame:
     cliques: set[Unit] = set()
 
     def grow(held: tuple, open_: set, done: set) -> None:
-        if len(cliques) > options.get("max_cliques", 20_000):
+        if len(cliques) > max_cliques:
             return
         if not open_ and not done:
             if len(held) > 2:
@@ -248,6 +248,9 @@ def maximal_only(binned: DataFrame, grid: Grid, tau, **options) -> DataFrame:
             open_, done = open_ - {x}, done | {x}
 
     grow((), set(near), set())
+    if len(cliques) > max_cliques:
+        known = {u: n for level in find_dense_units(binned, grid, tau, **options).levels.values() for u, n in level.items()}
+        cliques.clear()
     dense: dict[Unit, int] = dict(known)
     todo = sorted(cliques, key=lambda u: (-len(u), u))
     seen: set[Unit] = set(known)

@@ -56,6 +56,14 @@ def test_two_pass_and_maximal(small):
     assert got == {u for u in want if not any(set(u) < set(v) for v in want)}
 
 
+def test_maximal_units_beyond_the_bound_of_cliques(small):
+    rows, df, grid = small
+    want = brute(rows, 4, 15)
+    got = {tuple(zip(r["subspace"], r["bins"], strict=True)): r["n"] for r in dense.maximal_only(df, grid, "0.05", max_cliques=1).collect()}
+    assert got == {u: n for u, n in want.items() if not any(set(u) < set(v) for v in want)}
+    assert max(map(len, got)) > 2
+
+
 def test_candidate_guard(small):
     _, df, grid = small
     with pytest.raises(ValueError, match="max_candidates"):
