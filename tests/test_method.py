@@ -1,4 +1,5 @@
 import itertools
+import math
 import random
 from decimal import Decimal
 
@@ -6,7 +7,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from subgrid import catalogue, measures, workloads
+from subgrid import baselines, catalogue, measures, workloads
 from subgrid.functions.grid import Dimension, Grid, assign_bins
 from subgrid.operators import components, counting, cover, dense, prune, regions
 from subgrid.plans.api import SubspaceClusterer
@@ -169,3 +170,12 @@ def test_weighted_bitmap_counts(spark, small):
     a = {r["candidate"]: r["n"] for r in counting.count_candidates(df, wanted, "subspace").collect()}
     b = {r["candidate"]: r["n"] for r in counting.count_candidates(cells, wanted, "bitmap").collect()}
     assert a == b
+
+
+@pytest.mark.parametrize("how", ["kmedoid", "medoid_search"])
+def test_medoids_cost_all_rows(spark, how):
+    rng = random.Random(5)
+    rows = [(rng.gauss(20.0 * (i % 3), 1.0), rng.gauss(0.0, 1.0)) for i in range(400)] + [(40.0, 3.0)] * 300
+    centre, cost = getattr(baselines, how)(spark.createDataFrame(rows, "x double, y double"), ["x", "y"], 3, most=40)
+    assert cost == pytest.approx(sum(min(math.dist(r, c) for c in centre) for r in rows) / len(rows))
+    assert len(centre) == 3 and cost < 3
