@@ -50,12 +50,15 @@ def small_batches(spark: SparkSession, rows: int = 1000):
         spark.conf.set(name, before)
 
 
-def cut(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` as Parquet into the shared folder and read it back: lineage ends here and lost executors cost nothing."""
+def cut(df: DataFrame, tag: str, rows: int = 1000) -> DataFrame:
+    """Write ``df`` as Parquet into the shared folder and read it back: lineage ends here and lost executors cost nothing.
+
+    ``rows``: the most that an Arrow batch has, small where whole texts go to Python.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/subgrid-{tag}-{uuid.uuid4().hex}"
-    with small_batches(spark):
-        df.write.option("compression", "zstd").parquet(path)
+    with small_batches(spark, rows):
+        df.write.option("compression", "zstd").option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -8,13 +8,16 @@ from pyspark.sql import functions as F
 from subgrid.llm.common import cut
 
 
-def components(links: DataFrame, most: int = 60) -> DataFrame:
+def components(links: DataFrame, most: int = 60, tidy: bool = False) -> DataFrame:
     """(node, component) for every node of ``links`` (a, b): component is the smallest node reachable.
 
     Rounds grow with the logarithm of the longest chain; each is written to the shared folder, and only a
-    count and a checksum come to the driver. Nulls and loops are ignored.
+    count and a checksum come to the driver. Nulls and loops are ignored. ``tidy``: ``links`` is a written table
+    without them and without repeated rows.
     """
-    edges = cut(links.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
+    edges = links if tidy else cut(links.where("a != b").select("a", "b").distinct(), "links")
+    if edges.isEmpty():
+        return edges.select(F.col("a").alias("node"), F.col("b").alias("component"))
     seen = None
     for _ in range(most):
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))

@@ -5,10 +5,11 @@ similar share at least ``COMMON`` tokens (fewer only where sets of fewer can be
 collapsed into one group; groups that meet under a token are filtered by size and by how many tokens they
 share; then groups are expanded and their members verified on whole sets.
 
-Verified pairs need only connect what is connected. A first round tries neighbours under each token. A second one tries
-all remaining pairs whose components still differ: under tokens of few nodes pair by pair, and among the nodes that crowded
-tokens join in blocks, from which only links that join components come out. So no link between different texts is lost, and a
-group of copies makes rows in proportion to its size.
+Groups that pass the filter are joined into clusters, and no link leads out of a cluster. Under a token of many groups pairs are not listed:
+such groups go into one cluster as they are. Each distinct set goes once to the task of its cluster, where all pairs are compared by
+products of 0/1 matrices; a cluster too large for one task is cut into blocks by size, and pairs of blocks whose sizes allow similarity are compared. What comes
+out has a row per set and block, never one per pair: how many documents it links with, and the smallest set connected with it.
+What is kept of token counts has a fixed size: a Bloom filter of tokens in several documents and the most frequent tokens.
 """
 
 from __future__ import annotations
@@ -19,18 +20,18 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from subgrid.llm.common import bounded_join, cut, slices, trim
+from subgrid.llm.common import BROADCAST_BYTES, bounded_join, cut, slices, trim
 from subgrid.llm.components import components
 
 COMMON, SLICE = 3, 1 << 20
-#: A token that more nodes of several components share makes a cluster of them, which is compared in blocks of so many tokens, and of a thousand nodes at most.
-CROWD, BLOCK_TOKENS = 64, 400_000
-#: So many tokens at most are told apart by how many documents they are in: those in most documents, whatever the corpus' size.
-KNOWN_TOKENS = 6_000_000
+#: Pairs are listed under a token of at most so many groups; clusters are compared in blocks of about so many tokens and sets.
+CROWD, BLOCK_TOKENS, BLOCK_SETS = 64, 400_000, 1000
+#: Fixed sizes of what is known of all tokens: bits of the Bloom filter of those in several documents, and how many of the most frequent ones have their scale known.
+SHARED_BITS, KNOWN_TOKENS = 1 << 27, 1 << 19
 #: Tokens are ordered by scale, the binary logarithm of their documents, then by hash; those not counted come before this scale.
 UNCOUNTED = 5
 _RNG = np.random.default_rng(7)
@@ -120,31 +121,32 @@ def _sketch(tokens: np.ndarray, salt: int) -> int:
 class TokenOrder:
     """Order of tokens: how many documents hold them, as far as that is known, then hash.
 
-    ``known`` tokens (sorted) have a ``scale``; only tokens below ``edge`` were counted. If ``complete``, tokens
-    below the edge that aren't known are in one document only, and no index needs them.
+    ``known`` tokens (sorted) have a ``scale``; ``shared`` is a bitmap in which every token of several documents has its bit set. Only
+    tokens below ``edge`` were counted: of these, tokens without a bit are in one document, and no index needs them.
     """
 
-    def __init__(self, known: np.ndarray, scale: np.ndarray, edge: int, complete: bool) -> None:
-        self.known, self.scale, self.edge, self.complete = known, scale, np.uint64(edge), complete
+    def __init__(self, known: np.ndarray, scale: np.ndarray, edge: int, shared: np.ndarray) -> None:
+        self.known, self.scale, self.edge, self.shared = known, scale, np.uint64(edge), shared
 
     def prefix(self, s: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
         """First ``size`` tokens of a sorted set in this order, and those of them that other documents may have."""
         rank = np.full(len(s), UNCOUNTED, np.int8)
         below = int(np.searchsorted(s, self.edge))
-        rank[:below] = 0
+        place = s[:below] & np.uint64(len(self.shared) * 64 - 1)
+        rank[:below] = self.shared[place >> np.uint64(6)] >> (place & np.uint64(63)) & np.uint64(1)
         if len(self.known):
             at = np.minimum(np.searchsorted(self.known, s[:below]), len(self.known) - 1)
             hit = np.flatnonzero(self.known[at] == s[:below])
             rank[hit] = self.scale[at[hit]]
         order = np.argsort(rank, kind="stable")[:size]
-        return s[order], s[order[rank[order] > 0]] if self.complete else s[order]
+        return s[order], s[order[rank[order] > 0]]
 
 
 def token_order(raw: DataFrame, k: int, below: float) -> TokenOrder:
     """Count the documents of all tokens in the ``below`` share of the hash range that prefixes mostly come from.
 
-    Of tokens in two or more documents, those in most are kept, as many as KNOWN_TOKENS allows: any order gives the
-    same result, this one is quick. The driver holds these tokens only.
+    Any order gives the same result, this one is quick. The driver holds a bitmap of SHARED_BITS and KNOWN_TOKENS tokens at most, whatever
+    the corpus' size; the fuller the bitmap, the more tokens of single documents are indexed.
     """
     edge = min(int(below * 2**64), 2**64 - 1)
 
@@ -160,8 +162,12 @@ def token_order(raw: DataFrame, k: int, below: float) -> TokenOrder:
     least = next(s for s in range(1, 65) if sum(c for x, c in sizes.items() if x >= s) <= KNOWN_TOKENS)
     found = counts.where(F.col("scale") >= least).select("token", F.col("scale").cast("tinyint").alias("scale")).toArrow()
     token, scale = found.column("token").to_numpy().view(np.uint64), found.column("scale").to_numpy()
+    place = F.col("token").bitwiseAND(F.lit(SHARED_BITS - 1))
+    words = counts.groupBy(F.shiftright(place, 6).cast("int").alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, CAST(token & 63 AS INT))")).alias("bits")).toArrow()
+    shared = np.zeros(SHARED_BITS // 64, np.uint64)
+    shared[words.column("word").to_numpy()] = words.column("bits").to_numpy().view(np.uint64)
     order = np.argsort(token)
-    return TokenOrder(token[order], (scale + (scale >= UNCOUNTED))[order].astype(np.int8), edge, least == 1)
+    return TokenOrder(token[order], (1 + scale + (scale >= UNCOUNTED - 1))[order].astype(np.int8), edge, shared)
 
 
 def least_common(t: Fraction) -> int:
@@ -170,12 +176,12 @@ def least_common(t: Fraction) -> int:
 
 
 def profiles(raw: DataFrame, k: int, t: Fraction, order: TokenOrder) -> DataFrame:
-    """One row per document: doc_id, did, n, node (hash of its set), group (of its size and prefix), prefix (tokens to index; null where only equal sets can be similar)."""
+    """One row per document: doc_id, rid, n, node (hash of its set), group (of its size and prefix; null where only equal sets can be similar), prefix (tokens to index; null where this task has given that group's already)."""
     common = least_common(t)
-    held = raw.sparkSession.sparkContext.broadcast((order.known, order.scale, int(order.edge), order.complete))
+    held = raw.sparkSession.sparkContext.broadcast((order.known, order.scale, int(order.edge), order.shared))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = TokenOrder(*held.value)
+        own, given = TokenOrder(*held.value), set()
         for batch in slices(batches):
             n, node, group, prefix = [], [], [], []
             for s in shingle_sets(batch.column("raw"), k):
@@ -188,234 +194,317 @@ def profiles(raw: DataFrame, k: int, t: Fraction, order: TokenOrder) -> DataFram
                     continue
                 first, indexed = own.prefix(s, len(s) - least + min(common, least))
                 group.append(_sketch(first, len(s)))
-                prefix.append(indexed.view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("did"), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(group, pa.int64()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "did", "n", "node", "group", "prefix"])
+                prefix.append(None if group[-1] in given else indexed.view(np.int64))
+                given.add(group[-1])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("rid"), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(group, pa.int64()), pa.array(prefix, pa.list_(pa.int64()))], names=["doc_id", "rid", "n", "node", "group", "prefix"])
 
-    return raw.select("doc_id", "did", "raw").mapInArrow(run, f"doc_id {dict(raw.dtypes)['doc_id']}, did long, n long, node long, group long, prefix array<long>")
+    found = raw.mapInArrow(run, f"doc_id {dict(raw.dtypes)['doc_id']}, rid long, n long, node long, `group` long, prefix array<long>")
+    found = cut(found, "profiles")
+    held.destroy()
+    return found
 
 
-def met_under_tokens(postings: DataFrame) -> DataFrame:
-    """Rows of ``postings`` (token, n, node) whose token has another node, with the one before under the token (null for the first)."""
+def candidates(postings: DataFrame, t: Fraction) -> DataFrame:
+    """(a, b): groups that share at least ``least_common`` indexed tokens and whose sizes allow similarity; of a token of over CROWD groups, a tree of few levels through all of them.
 
-    def rows_of(token, n, node, before, has_before) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(token), pa.array(n), pa.array(node), pa.array(before, mask=~has_before)], names=["token", "n", "node", "before"])
+    ``postings``: token, n, group; repeated rows count once.
+    """
+
+    def listed(token: np.ndarray, n: np.ndarray, group: np.ndarray) -> Iterator[pa.RecordBatch]:
+        start = np.flatnonzero(np.concatenate([[True], token[1:] != token[:-1]]))
+        size = np.diff(np.concatenate([start, [len(token)]]))
+        inside = np.arange(len(token)) - np.repeat(start, size)
+        many = np.repeat(size > CROWD, size)
+        i = np.flatnonzero(many & (inside > 0))
+        parent = np.where(inside[i] % CROWD > 0, inside[i] % CROWD, np.where(inside[i] % CROWD**2 > 0, inside[i] % CROWD**2, inside[i]))
+        yield rows(group[i - parent], group[i], np.full(len(i), COMMON, np.int64))
+        at, found, count = np.flatnonzero(~many), [], 0
+        for step in range(1, CROWD):
+            at = at[at + step < len(token)]
+            at = at[(token[at + step] == token[at]) & (n[at] * t.denominator >= n[at + step] * t.numerator)]
+            found.append((np.minimum(group[at], group[at + step]), np.maximum(group[at], group[at + step])))
+            count += len(at)
+            if count > 1_000_000 or not len(at) or step == CROWD - 1:
+                pair, shared = np.unique(np.stack([np.concatenate(x) for x in zip(*found, strict=True)], 1).view([("a", np.int64), ("b", np.int64)]).reshape(-1), return_counts=True)
+                yield rows(pair["a"].copy(), pair["b"].copy(), shared.astype(np.int64))
+                found, count = [], 0
+            if not len(at):
+                break
+
+    def rows(a: np.ndarray, b: np.ndarray, shared: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(shared)], names=["a", "b", "shared"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: tuple[np.ndarray, ...] | None = None  # the last row so far: what follows decides whether it has another node
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            token, n, node = (batch.column(c).to_numpy() for c in ("token", "n", "node"))
-            before, has_before = np.concatenate([[0], node[:-1]]), np.concatenate([[False], token[1:] == token[:-1]])
-            if held is not None:
-                before[0], has_before[0] = held[2][0], held[0][0] == token[0]
-                token, n, node, before, has_before = (np.concatenate([x, y]) for x, y in zip(held, (token, n, node, before, has_before), strict=True))
-            keep = np.flatnonzero(has_before[:-1] | has_before[1:])
-            yield rows_of(*(x[keep] for x in (token, n, node, before, has_before)))
-            held = tuple(x[-1:] for x in (token, n, node, before, has_before))
-        if held is not None and held[4][0]:
-            yield rows_of(*held)
+        root: tuple[int, int] | None = None  # token and a group of a list that was too long to be held
+        parts: list[list[np.ndarray]] = []
+        size, limit = 0, 400_000
 
-    return postings.mapInArrow(run, "token long, n long, node long, before long")
+        def gathered() -> list[np.ndarray]:
+            held = [np.concatenate(x) for x in zip(*parts, strict=True)]
+            fresh = np.concatenate([[True], (held[0][1:] != held[0][:-1]) | (held[2][1:] != held[2][:-1])])
+            return [x[fresh] for x in held]
 
+        def hung_on(now: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+            if root is not None and now[0][0] == root[0]:
+                yield rows(np.array([root[1]]), now[2][:1], np.array([COMMON]))
 
-def cross_pairs(rows: DataFrame, t: Fraction) -> DataFrame:
-    """(a, b, shared): pairs of nodes of different components under one token whose sizes allow similarity. ``rows``: token, n, node, component."""
+        for batch in batches:
+            parts.append([batch.column(c).to_numpy() for c in ("token", "n", "group")])
+            size += batch.num_rows
+            if size < limit:
+                continue
+            held = gathered()
+            stop = int(np.searchsorted(held[0], held[0][-1]))
+            if not stop and len(held[0]) > limit // 2:  # one token's list, longer than what is held: what is here becomes a tree, the rest hangs on to it
+                yield from hung_on(held)
+                yield from listed(*held)
+                root, stop = (int(held[0][-1]), int(held[2][-1])), len(held[0]) - 1
+            elif stop:
+                now = [x[:stop] for x in held]
+                yield from hung_on(now)
+                yield from listed(*now)
+            parts = [[x[stop:] for x in held]]
+            size = len(parts[0][0])
+        if size:
+            held = gathered()
+            yield from hung_on(held)
+            yield from listed(*held)
+
+    dealt = postings.repartition("token").sortWithinPartitions("token", "n", "group")
+    met = dealt.mapInArrow(run, "a long, b long, shared long").where("a != b")
+    return met.groupBy("a", "b").agg(F.sum("shared").alias("shared")).where(F.col("shared") >= least_common(t)).select("a", "b")
+
+
+def similar(size: np.ndarray, flat: np.ndarray, first: int, t: Fraction) -> np.ndarray:
+    """Which of the first ``first`` sets reach the similarity ``t`` with which of the others, or with each other if there are no others.
+
+    ``flat`` has the sets end to end. Pairs under tokens of few sets are counted one by one, the others by products of 0/1 matrices, some thousand tokens at a time.
+    """
+    token, column, count = np.unique(flat, return_inverse=True, return_counts=True)
+    row = np.repeat(np.arange(len(size)), size)
+    alone = first == len(size)
+    width = first if alone else len(size) - first
+    keep = count[column] > 1
+    order = np.argsort(column[keep], kind="stable")
+    row, column = row[keep][order], (np.cumsum(count > 1) - 1)[column[keep]][order]
+    count = count[count > 1]
+    inter = np.zeros(first * width, np.int64)
+    few = np.flatnonzero((count <= 24)[column]) if len(count) else np.zeros(0, np.int64)
+    x, y = row[few], column[few]
+    parts, held = [], 0
+    for step in range(1, 24):
+        i = np.flatnonzero(y[step:] == y[:-step])
+        if not len(i):
+            break
+        a, b = x[i], x[i + step]
+        if not alone:
+            a, b = a[(a < first) & (b >= first)], b[(a < first) & (b >= first)] - first
+        parts.append(a * width + b)
+        held += len(a)
+        if held > 4_000_000:
+            inter += np.bincount(np.concatenate(parts), minlength=len(inter))
+            parts, held = [], 0
+    if held:
+        inter += np.bincount(np.concatenate(parts), minlength=len(inter))
+    inter = inter.reshape(first, width)
+    dense = np.flatnonzero(count > 24)
+    if len(dense):
+        many = np.flatnonzero((count > 24)[column])
+        x, y = row[many], np.searchsorted(dense, column[many])
+        product = np.zeros((first, width), np.float32)
+        for start in range(0, len(dense), 4096):
+            i, j = np.searchsorted(y, [start, start + 4096])
+            m = np.zeros((len(size), min(4096, len(dense) - start)), np.float32)
+            m[x[i:j], y[i:j] - start] = 1
+            product += m[:first] @ (m if alone else m[first:]).T
+        inter += np.rint(product).astype(np.int64)
+    union = size[:first, None] + (size if alone else size[first:])[None] - inter
+    like = inter * t.denominator >= union * t.numerator
+    return np.triu(like, 1) if alone else like
+
+
+def block_rows(node: np.ndarray, copies: np.ndarray, like: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(node, smallest node connected, documents linked) of the sets of ``similar`` that link with another."""
+    first, n = len(like), len(node)
+    alone = first == n
+    near = like | like.T if alone else np.block([[np.zeros((first, first), bool), like], [like.T, np.zeros((n - first, n - first), bool)]])
+    linked = near @ copies
+    root = np.full(n, -1)
+    order = np.argsort(node, kind="stable")
+    for start in order[near.any(1)[order]].tolist():
+        if root[start] >= 0:
+            continue
+        root[start], front = start, np.array([start])
+        while len(front):
+            front = np.flatnonzero(near[front].any(0) & (root < 0))
+            root[front] = start
+    some = np.flatnonzero(root >= 0)
+    return node[some], node[root[some]], linked[some]
+
+
+def compared(sets: DataFrame, t: Fraction) -> DataFrame:
+    """(node, root, links, whole): for every set and block, the documents it links with there. ``sets``: cluster, i, j, side, node, copies, tokens, whole (the cluster is in one block)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        size = 0
-
-        def pairs(token: np.ndarray, n: np.ndarray, node: np.ndarray, comp: np.ndarray) -> Iterator[pa.RecordBatch]:
-            at, step, found, count = np.arange(len(token)), 0, [], 0
-            while len(at):
-                step += 1
-                at = at[at + step < len(token)]
-                at = at[(token[at + step] == token[at]) & (n[at] * t.denominator >= n[at + step] * t.numerator)]
-                i = at[comp[at] != comp[at + step]]
-                if len(i):
-                    a, b = node[i], node[i + step]
-                    found.append(np.stack([np.minimum(a, b), np.maximum(a, b)], 1))
-                    count += len(i)
-                if found and (count > 1_000_000 or not len(at)):
-                    pair, shared = np.unique(np.concatenate(found).view([("a", np.int64), ("b", np.int64)]).reshape(-1), return_counts=True)
-                    yield pa.RecordBatch.from_arrays([pa.array(pair["a"].copy()), pa.array(pair["b"].copy()), pa.array(shared.astype(np.int64))], names=["a", "b", "shared"])
-                    found, count = [], 0
-
-        def block(last: bool) -> Iterator[pa.RecordBatch]:
-            nonlocal held, size
-            table = pa.Table.from_batches(held)
-            columns = [table.column(c).to_numpy() for c in ("token", "n", "node", "component")]
-            stop = len(columns[0]) if last else int(np.searchsorted(columns[0], columns[0][-1]))
-            yield from pairs(*(c[:stop] for c in columns))
-            rest = table.slice(stop).combine_chunks()
-            held, size = rest.to_batches(), rest.num_rows
-
-        limit = 400_000
+        held: list[tuple] = []  # blocks of whole clusters may be compared together: no link leads from one to another
+        tokens = 0
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            nonlocal held, tokens
+            if held:
+                held.sort(key=lambda r: r[1])
+                node, copies = (np.array([r[c] for r in held], np.int64) for c in (2, 3))
+                size = np.array([len(r[4]) for r in held], np.int64)
+                first = sum(r[1] == 0 for r in held)
+                if first and (first < len(held) or held[0][0][1] == held[0][0][2]):
+                    a, b, links = block_rows(node, copies, similar(size, np.concatenate([r[4] for r in held]), first, t))
+                    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(links), pa.array([held[0][5]] * len(a), pa.bool_())], names=["node", "root", "links", "whole"])
+            held, tokens = [], 0
+
+        last = None
         for batch in batches:
-            held.append(batch)
-            size += batch.num_rows
-            if size > limit:
-                yield from block(False)
-                limit = max(400_000, 2 * size)
-        if held:
-            yield from block(True)
+            lists = batch.column("tokens")
+            bounds, flat = np.asarray(lists.offsets), np.asarray(lists.values)
+            own = zip(*(batch.column(c).to_pylist() for c in ("cluster", "i", "j", "side", "node", "copies", "whole")), strict=True)
+            for at, (cluster, i, j, side, node, copies, whole) in enumerate(own):
+                key = (cluster, i, j)
+                if last is not None and key != last and (not whole or not held[0][5] or tokens > BLOCK_TOKENS // 2 or len(held) > BLOCK_SETS // 2):
+                    yield from flush()
+                if key == last and held and held[-1][1:3] == (side, node):
+                    continue  # from two tasks
+                last = key
+                held.append((key, side, node, copies, flat[bounds[at] : bounds[at + 1]].copy(), whole))
+                tokens += len(held[-1][4])
+        yield from flush()
+        trim()
 
-    dealt = rows.select("token", "n", "node", "component").repartition("token").sortWithinPartitions("token", "n", "node")
-    return dealt.mapInArrow(run, "a long, b long, shared long").groupBy("a", "b").agg(F.sum("shared").alias("shared"))
+    dealt = sets.repartition("cluster", "i", "j").sortWithinPartitions("whole", "cluster", "i", "j", "side", "node")
+    return dealt.mapInArrow(run, "node long, root long, links long, whole boolean")
 
 
-def block_links(group: pa.Table, t: Fraction) -> list[tuple[int, int]]:
-    """Links that join different components among the rows (side, node, component, tokens) of two blocks (or one, where all are side 0).
+def placed(nodes: DataFrame, t: Fraction) -> DataFrame:
+    """``nodes`` (node, n, cluster, ..) with the blocks in which each is compared: ``at``, an array of (i, j, side), and ``whole``.
 
-    Intersections of all pairs come from products of 0/1 matrices, some thousand tokens at a time; links that close a circle are left out.
+    A cluster of more tokens or sets than fit a block is cut along the size of its sets, and sets of one size by their hashes; positions come from a table of how many sets
+    of each size a cluster has. Pairs of blocks whose sizes allow similarity are compared.
     """
-    side, node, comp = (group.column(c).to_numpy() for c in ("side", "node", "component"))
-    lists = group.column("tokens").combine_chunks()
-    lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
-    bounds = np.asarray(lists.offsets)
-    flat = np.asarray(lists.values)[bounds[0] : bounds[-1]]
-    size = np.diff(bounds).astype(np.int64)
-    token, column, count = np.unique(flat, return_inverse=True, return_counts=True)
-    row = np.repeat(np.arange(len(size)), size)
-    shared = count[column] > 1
-    row, column = row[shared], (np.cumsum(count > 1) - 1)[column[shared]]
-    width = int((count > 1).sum())
-    a, b = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
-    b = b if len(b) else a
-    inter = np.zeros((len(a), len(b)), np.float32)
-    order = np.argsort(column, kind="stable")
-    row, column = row[order], column[order]
-    for start in range(0, width, 4096):
-        i, j = np.searchsorted(column, [start, start + 4096])
-        m = np.zeros((len(size), min(4096, width - start)), np.float32)
-        m[row[i:j], column[i:j] - start] = 1
-        inter += m[a] @ m[b].T
-    inter = np.rint(inter).astype(np.int64)
-    union = size[a][:, None] + size[b][None] - inter
-    like = (inter * t.denominator >= union * t.numerator) & (comp[a][:, None] != comp[b][None])
-    parent: dict[int, int] = {}
-
-    def root(x: int) -> int:
-        while parent.setdefault(x, x) != x:
-            parent[x] = parent[parent[x]]
-            x = parent[x]
-        return x
-
-    out = []
-    for i, j in np.argwhere(like).tolist():
-        x, y = root(int(comp[a[i]])), root(int(comp[b[j]]))
-        if x != y:
-            parent[x] = y
-            out.append((int(node[a[i]]), int(node[b[j]])))
-    return out
-
-
-def crowded_links(rows: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
-    """(a, b): links between components among the nodes that crowded tokens join. ``rows``: token, n, node, component of those tokens.
-
-    A cluster is ordered by size and cut into blocks of a bounded number of tokens; pairs of blocks whose sizes allow similarity are
-    compared, each in a task of its own. Only links that join components come out, fewer than nodes.
+    weight = F.col("n") + BLOCK_TOKENS // BLOCK_SETS
+    cells = cut(nodes.groupBy("cluster", "n").agg(F.sum(weight).alias("w")), "cells")
+    big = cut(cells.groupBy("cluster").agg(F.sum("w").alias("total")).where(F.col("total") > BLOCK_TOKENS).select("cluster"), "big")
+    one = F.array(F.struct(F.lit(0).cast("long").alias("i"), F.lit(0).cast("long").alias("j"), F.lit(0).alias("side")))
+    if big.isEmpty():
+        return nodes.withColumns({"at": one, "whole": F.lit(True)})
+    along = Window.partitionBy("cluster").orderBy("n").rowsBetween(Window.unboundedPreceding, -1)
+    cells = cells.join(big, "cluster", "left_semi").withColumn("before", F.coalesce(F.sum("w").over(along), F.lit(0)))
+    share = F.pmod(F.xxhash64("node"), F.lit(1 << 20)) / F.lit(float(1 << 20))
+    inside = bounded_join(nodes, cells, ["cluster", "n"], "inner", 48)
+    inside = inside.withColumn("block", F.floor((F.col("before") + share * F.col("w")) / BLOCK_TOKENS)).drop("before", "w")
+    ends = cut(inside.groupBy("cluster", "block").agg(F.min("n").alias("low"), F.max("n").alias("high")), "ends")
+    right = ends.select("cluster", F.col("block").alias("j"), F.col("low").alias("low_j"))
+    pairs = ends.join(right, "cluster").where((F.col("block") <= F.col("j")) & (F.col("high") * t.denominator >= F.col("low_j") * t.numerator)).select("cluster", F.col("block").alias("i"), "j")
+    sides = F.when(F.col("i") == F.col("j"), F.array(F.struct(F.col("i").alias("block"), F.lit(0).alias("side")))).otherwise(F.array(F.struct(F.col("i").alias("block"), F.lit(0).alias("side")), F.struct(F.col("j").alias("block"), F.lit(1).alias("side"))))
+    spread = pairs.withColumn("s", F.explode(sides)).groupBy("cluster", F.col("s.block").alias("block")).agg(F.collect_list(F.struct("i", "j", F.col("s.side").alias("side"))).alias("at"))
+    large = inside.join(spread, ["cluster", "block"]).drop("block").withColumn("whole", F.lit(False))
+    small = bounded_join(nodes, big, ["cluster"], "left_anti", 16).withColumns({"at": one, "whole": F.lit(True)})
+    return small.unionByName(large)
+
+
+def _same(doc_id: Column, rid: Column, other_id: Column, other_rid: Column) -> Column:
+    return doc_id.eqNullSafe(other_id) & (rid == other_rid)
+
+
+def linked(docs: DataFrame, k: int, t: Fraction) -> tuple[DataFrame, DataFrame]:
+    """Profiles of all documents, and (node, first, links) of the sets that link with another document.
+
+    ``first`` is the first row of the component (the smallest doc_id, then hash of the text; rows without doc_id last), ``links`` how many documents a document with that set links with.
     """
-    head = rows.groupBy("token").agg(F.min("node").alias("head"))
-    star = rows.join(head, "token").select(F.col("node").alias("a"), F.col("head").alias("b")).where("a != b").distinct()
-    clusters = components(star).withColumnRenamed("component", "cluster")
-    inside = Window.partitionBy("cluster").orderBy("n", "node").rowsBetween(Window.unboundedPreceding, -1)
-    nodes = rows.select("node", "n", "component").distinct().join(clusters, "node")
-    nodes = cut(nodes.withColumn("block", F.floor(F.coalesce(F.sum(F.col("n") + BLOCK_TOKENS // 1000).over(inside), F.lit(0)) / BLOCK_TOKENS)), "blocks")
-    ends = nodes.groupBy("cluster", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("component").alias("c0"), F.max("component").alias("c1"))
-    right = ends.select("cluster", F.col("block").alias("j"), F.col("low").alias("low_j"), F.col("c0").alias("d0"), F.col("c1").alias("d1"))
-    apart = (F.col("c0") != F.col("c1")) | (F.col("d0") != F.col("d1")) | (F.col("c0") != F.col("d0"))
-    pairs = ends.join(right, "cluster").where((F.col("block") <= F.col("j")) & (F.col("high") * t.denominator >= F.col("low_j") * t.numerator) & apart).select("cluster", F.col("block").alias("i"), "j")
-    sent = pairs.select("cluster", "i", "j", F.explode(F.array_distinct(F.array("i", "j"))).alias("block"))
-    dealt = nodes.join(sent, ["cluster", "block"]).select("cluster", "i", "j", F.when(F.col("block") == F.col("i"), 0).otherwise(1).alias("side"), "node", "component")
-    dealt = bounded_join(sets, cut(dealt, "dealt"), ["node"], "inner", 72)
-
-    def compare(group: pa.Table) -> pa.Table:
-        found = block_links(group, t)
-        trim()
-        return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
-
-    return dealt.groupBy("cluster", "i", "j").applyInArrow(compare, "a long, b long")
+    raw_ = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    raw = docs.select("doc_id", F.xxhash64(raw_).alias("rid"), raw_.cast("binary").alias("raw"))
+    known = profiles(raw, k, t, token_order(raw, k, min(1.0, 1.5 * float(1 - t) + 0.01)))
+    edges = cut(candidates(known.select(F.explode("prefix").alias("token"), "n", "group"), t), "edges", 20_000)
+    # equal sets are one node, nodes with one size and prefix are one group, and groups that may be similar one cluster
+    row = F.struct(F.col("doc_id").isNull().alias("without"), "doc_id", "rid")
+    nodes = known.where("node IS NOT NULL").groupBy("node").agg(F.first("n").alias("n"), F.first("group").alias("group"), F.count(F.lit(1)).alias("copies"), F.min(row).alias("first"))
+    nodes = cut(nodes, "nodes")
+    crowded = nodes.where("`group` IS NOT NULL").groupBy("group").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col("group").alias("node"), F.col("group").alias("component"))
+    clusters = cut(components(edges, tidy=True).unionByName(crowded).groupBy(F.col("node").alias("group")).agg(F.min("component").alias("cluster")), "clusters")
+    inside = cut(bounded_join(nodes.select("node", "n", "group", "copies", "first"), clusters, ["group"], "inner", 24).drop("group"), "inside")
+    wanted = placed(inside, t).select(F.col("first.doc_id").alias("w_id"), F.col("first.rid").alias("w_rid"), "node", "copies", "cluster", "at", "whole")
+    wanted = cut(wanted, "wanted")
 
-
-def verified(pairs: DataFrame, sets: DataFrame, t: Fraction) -> DataFrame:
-    """Pairs (a, b) whose whole sets reach the similarity ``t``."""
-    left = sets.select(F.col("node").alias("a"), F.col("tokens").alias("a_tokens"))
-    right = sets.select(F.col("node").alias("b"), F.col("tokens").alias("b_tokens"))
-    both = bounded_join(left, cut(pairs.select("a", "b"), "pairs"), ["a"], "inner", 24).join(right, "b")
-    inter = F.size(F.array_intersect("a_tokens", "b_tokens")).cast("long")
-    union = F.size("a_tokens") + F.size("b_tokens") - inter
-    return both.where(inter * t.denominator >= union * t.numerator).select("a", "b")
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        given: set[int] = set()
+        for batch in slices(batches, 200):
+            out: list[list] = [[] for _ in range(7)]
+            tokens = []
+            for s, *place in zip(shingle_sets(batch.column("raw"), k), *(batch.column(c).to_pylist() for c in ("node", "copies", "cluster", "at", "whole")), strict=True):
+                node, copies, cluster, at, one = place
+                if node in given or not len(s) or _sketch(s, 1) != node:
+                    continue
+                given.add(node)
+                for x in at:
+                    for column, value in zip(out, (cluster, x["i"], x["j"], x["side"], node, copies, one), strict=True):
+                        column.append(value)
+                    tokens.append(s.view(np.int64))
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.bool_()]
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, x) for c, x in zip(out, kinds, strict=True)), pa.array(tokens, pa.list_(pa.int64()))], names=["cluster", "i", "j", "side", "node", "copies", "whole", "tokens"])
+
+    n, n_places = wanted.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size("at")), F.lit(0))).first()
+    side = F.broadcast(wanted) if n * 64 + n_places * 24 <= BROADCAST_BYTES else wanted
+    fetched = raw.join(side, _same(raw["doc_id"], raw["rid"], wanted["w_id"], wanted["w_rid"])).select("raw", "node", "copies", "cluster", "at", "whole")
+    sets = fetched.mapInArrow(whole, "cluster long, i long, j long, side int, node long, copies long, whole boolean, tokens array<long>")
+    found = cut(compared(sets, t), "compared")
+    joined = found.where("whole").select("node", F.col("root").alias("component"))
+    parted = found.where(~F.col("whole"))
+    if not parted.isEmpty():
+        joined = joined.unionByName(components(parted.select(F.col("node").alias("a"), F.col("root").alias("b"))))
+    links = found.groupBy("node").agg(F.sum("links").alias("others"))
+    labels = cut(joined.join(links, "node"), "labels")
+    # what each set has in common with others: components of more than one document
+    stats = bounded_join(nodes.select("node", "copies", "first"), labels, ["node"], "left", 32).where("copies > 1 OR component IS NOT NULL")
+    stats = stats.withColumns({"component": F.coalesce("component", "node"), "links": F.coalesce("others", F.lit(0)) + F.col("copies") - 1}).drop("others")
+    heads = stats.groupBy("component").agg(F.min("first").alias("first"))
+    return known, cut(stats.select("node", "component", "links").join(heads, "component").select("node", "first", "links"), "answer")
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, threshold: Fraction | str = "0.8") -> DataFrame:
-    """One row per row of ``docs``: doc_id, n_shingles, component_id (smallest doc_id reachable over links).
+    """One row per row of ``docs``: doc_id, n_shingles, component_id (smallest doc_id reachable over links), n_links (documents that it links with).
 
     Two documents link when the Jaccard similarity of their sets of k-word shingles reaches ``threshold``. Whole texts; with fewer
     than k words the whole sequence is the one shingle; texts without words have no set and link with nothing. Null doc_ids take
     part and are never the smallest (a component of them alone has a null id). Repeated rows are equal
     documents. Empty table: no rows. Other columns are ignored.
     """
+    known, answer = linked(docs, k, _checked(threshold))
+    full = bounded_join(known.select("doc_id", "n", "node"), answer.select("node", F.col("first.doc_id").alias("low"), "links"), ["node"], "left", 32)
+    return full.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("low", "doc_id").alias("component_id"), F.coalesce("links", F.lit(0)).cast("long").alias("n_links"))
+
+
+def one_of_each(docs: DataFrame, k: int = 5, threshold: Fraction | str = "0.8") -> DataFrame:
+    """``docs`` with one row of each component: the smallest doc_id, of equal doc_ids the smallest hash of the text; rows without doc_id come last.
+
+    Rows are judged one by one, also where several have one doc_id. Of rows equal in doc_id and text one stays. Texts without words (or null) stay. Empty table: no rows. Columns may have any names.
+    """
+    known, answer = linked(docs, k, _checked(threshold))
+    told = bounded_join(known.where("node IS NOT NULL").select("doc_id", "rid", "node"), answer.select("node", "first"), ["node"], "inner", 48)
+    first = _same(F.col("doc_id"), F.col("rid"), F.col("first.doc_id"), F.col("first.rid"))
+    told = cut(told.groupBy(F.col("doc_id").alias("__id"), F.col("rid").alias("__rid")).agg(F.max(first).alias("stays"), F.count(F.lit(1)).alias("n")).where("NOT stays OR n > 1"), "told")
+    rid = F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit("")))
+    gone, twice = told.where("NOT stays").select("__id", "__rid"), told.where("stays").select("__id", "__rid")
+    gone = F.broadcast(gone) if gone.count() * 24 <= 32 << 20 else gone
+    kept = docs.join(gone, _same(docs["doc_id"], rid, gone["__id"], gone["__rid"]), "left_anti")
+    if twice.isEmpty():
+        return kept
+    rid = F.xxhash64(F.coalesce(kept["text"].cast("string"), F.lit("")))
+    same = _same(kept["doc_id"], rid, twice["__id"], twice["__rid"])
+    return kept.join(twice, same, "left_anti").unionByName(kept.join(twice, same, "left_semi").dropDuplicates(["doc_id", "text"]))
+
+
+def _checked(threshold: Fraction | str) -> Fraction:
     t = Fraction(threshold)
     if not 0 < t <= 1:
         raise ValueError(f"threshold {threshold}")
-    raw_ = F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary")
-    raw = docs.select("doc_id", F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text")).alias("did"), raw_.alias("raw"))
-    order = token_order(raw, k, min(1.0, 1.5 * float(1 - t) + 0.01))
-    known = cut(profiles(raw, k, t, order), "profiles")
-    # equal sets are one node; nodes with one size and prefix are one group, named by its smallest node
-    by_node = cut(known.where(F.size("prefix") > 0).groupBy("node").agg(F.first("n").alias("n"), F.first("group").alias("group"), F.min("did").alias("did"), F.first("prefix").alias("prefix")), "nodes")
-    groups = by_node.groupBy("group").agg(F.min("node").alias("node"), F.first("n").alias("n"), F.first("prefix").alias("prefix"))
-    postings = groups.select(F.explode("prefix").alias("token"), "n", "node").repartition("token").sortWithinPartitions("token", "n", "node")
-    runs = cut(met_under_tokens(postings), "runs")
-    in_group = Window.partitionBy("group").orderBy("node")
-    ends = by_node.select("node", "group", "n", "did")
-    crowded = ends.groupBy("group").agg(F.min("node").alias("head"), F.count(F.lit(1)).alias("members")).where("members > 1")
-    grouped = cut(ends.join(crowded, "group").withColumn("before", F.lag("node").over(in_group)).select("node", F.col("head").alias("group"), "n", "did", "before"), "groups")
-    wanted = cut(runs.select("node").unionByName(grouped.select("node")).distinct().join(by_node.select("node", "did"), "node").groupBy("did").agg(F.collect_set("node").alias("nodes")), "wanted")
-
-    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
-            node, tokens = [], []
-            for s, listed in zip(shingle_sets(batch.column("raw"), k), batch.column("nodes").to_pylist(), strict=True):
-                own = _sketch(s, 1) if len(s) else None
-                if own in listed:
-                    node.append(own)
-                    tokens.append(s.view(np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), pa.array(tokens, pa.list_(pa.int64()))], names=["node", "tokens"])
-
-    sets = cut(bounded_join(raw.select("did", "raw"), wanted, ["did"], "inner", 48).select("raw", "nodes").mapInArrow(whole, "node long, tokens array<long>"), "sets")
-    # first round: neighbours under a token and within a group
-    near = runs.where(F.col("before").isNotNull()).groupBy(F.least("before", "node").alias("a"), F.greatest("before", "node").alias("b")).agg(F.count(F.lit(1)).alias("shared")).where(F.col("shared") >= least_common(t)).select("a", "b")
-    near = near.unionByName(grouped.where(F.col("before").isNotNull()).select(F.col("before").alias("a"), F.col("node").alias("b")))
-    links = cut(verified(near.distinct(), sets, t), "links")
-    met = cut(components(links), "met")
-    # second round: every pair that may be similar and isn't connected yet
-    n_met = met.count()
-    own = F.coalesce("component", "node")
-    others = grouped.where(F.col("node") != F.col("group")).select(F.col("group").alias("__g"), F.col("node").alias("__m"))
-    single = runs.select("token", "n", "node")
-    spread = bounded_join(single.withColumnRenamed("node", "__g"), others, ["__g"], "inner", 24).select("token", "n", F.col("__m").alias("node"))
-    labelled = bounded_join(single.unionByName(spread), met, ["node"], "left", 24, n_met).select("token", "n", "node", own.alias("component"))
-    inside = bounded_join(grouped.select(F.col("group").alias("token"), "n", "node"), met, ["node"], "left", 24, n_met).select("token", "n", "node", own.alias("component"))
-    labelled = cut(labelled, "labelled")
-    per_token = labelled.groupBy("token").agg(F.count(F.lit(1)).alias("c"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 != c1")
-    per_token = cut(per_token.select("token", (F.col("c") > CROWD).alias("crowd")), "open")
-    open_ = bounded_join(labelled, per_token, ["token"], "inner", 16)
-    left = cross_pairs(open_.where(~F.col("crowd")), t).where(F.col("shared") >= least_common(t)).select("a", "b").unionByName(cross_pairs(inside, t).select("a", "b")).distinct()
-    crowd = cut(open_.where("crowd").select("token", "n", "node", "component"), "crowd")
-    more = cut(verified(left, sets, t), "more")
-    if not crowd.isEmpty():
-        more = more.unionByName(cut(crowded_links(crowd, sets, t), "crowded"))
-    joined = cut(components(links.unionByName(more)), "components")
-    # the smallest doc_id of every set of documents that has more than one
-    sizes = known.where(F.col("node").isNotNull()).groupBy("node").agg(F.min("doc_id").alias("low"), F.count(F.lit(1)).alias("c"))
-    merged = bounded_join(sizes, joined, ["node"], "left", 24).withColumn("component", F.coalesce("component", "node"))
-    lows = merged.groupBy("component").agg(F.min("low").alias("component_low"), F.sum("c").alias("c")).where("c > 1")
-    answer = cut(merged.select("node", "component").join(lows, "component").select("node", "component_low"), "answer")
-    full = bounded_join(known.select("doc_id", "n", "node"), answer, ["node"], "left", 24)
-    return full.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_low", "doc_id").alias("component_id"))
+    return t
 
 
 def op8_jaccard_join(spark, sf_dir: str) -> DataFrame:

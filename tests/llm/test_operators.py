@@ -7,8 +7,11 @@ from fractions import Fraction
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from subgrid.llm import automaton, decontaminate, hash_tree, jaccard_join, language, licenses, matroska, pfair_mix, suffix_dedup, token_files, toxicity
+from subgrid.llm.common import cut
+from subgrid.llm.components import components
 from subgrid.llm.words import words
 
 
@@ -276,7 +279,7 @@ def brute_components(texts, k, t):
     for i, x in enumerate(texts):
         w = re.findall(rb"[^\x20\x09-\x0D]+", re.sub(rb"[A-Z]", lambda m: m[0].lower(), (x or "").encode()))
         sets[i] = frozenset([tuple(w)] if 0 < len(w) < k else [tuple(w[j : j + k]) for j in range(len(w) - k + 1)])
-    parent = list(range(len(texts)))
+    parent, links = list(range(len(texts))), Counter()
 
     def root(x):
         while parent[x] != x:
@@ -287,9 +290,10 @@ def brute_components(texts, k, t):
         for j in range(i):
             both = len(sets[i] & sets[j])
             if both and Fraction(both, len(sets[i] | sets[j])) >= t:
+                links.update((i, j))
                 a, b = root(i), root(j)
                 parent[max(a, b)] = min(a, b)
-    return {i: (len(s), root(i)) for i, s in sets.items()}
+    return {i: (len(s), root(i), links[i]) for i, s in sets.items()}
 
 
 def variants(seed):
@@ -303,19 +307,39 @@ def variants(seed):
             for _ in range(rng.choice([0, 0, 1, 2, 3])):
                 w[rng.randrange(len(w))] = rng.choice(vocabulary)
             texts.append(" ".join(w).upper() if rng.random() < 0.2 else " ".join(w))
-    return texts + ["one", "One", "one two", "", None, " "]
+    for n in range(1, 31):  # longer and shorter by a few words, at every length
+        base = [f"{n}x{j}" for j in range(n)]
+        texts += [" ".join(base + ["more"] * (i % 4)) if i % 2 else " ".join(base[i // 2 :]) for i in range(rng.randint(2, 5))]
+    return texts + ["one", "One", "one two", "", None, " "]
 
 
-@pytest.mark.parametrize(("k", "t", "crowd", "known"), [(3, "0.9", 64, 3_000_000), (5, "0.8", 64, 3_000_000), (3, "0.8", 1, 3_000_000), (2, "0.7", 3, 10)])
-def test_components_equal_brute_force(spark, monkeypatch, k, t, crowd, known):
-    monkeypatch.setattr(jaccard_join, "CROWD", crowd)
-    monkeypatch.setattr(jaccard_join, "KNOWN_TOKENS", known)
-    monkeypatch.setattr(jaccard_join, "BLOCK_TOKENS", 2000)
+@pytest.mark.parametrize(("k", "t", "crowd", "known", "bits"), [(3, "0.9", 64, 1 << 19, 1 << 27), (5, "0.8", 64, 1 << 19, 64), (3, "0.8", 1, 1 << 19, 1 << 12), (2, "0.7", 3, 10, 128), (1, "0.95", 4, 0, 64), (2, "0.5", 64, 100, 1 << 20)])
+def test_components_and_links_equal_brute_force(spark, monkeypatch, k, t, crowd, known, bits):
+    for name, value in (("CROWD", crowd), ("KNOWN_TOKENS", known), ("SHARED_BITS", bits), ("BLOCK_TOKENS", 2000), ("BLOCK_SETS", 40)):
+        monkeypatch.setattr(jaccard_join, name, value)
     texts = variants(k)
-    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.near_duplicates(table(spark, texts), k, t).collect()}
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"], r["n_links"]) for r in jaccard_join.near_duplicates(table(spark, texts), k, t).collect()}
     assert got == brute_components(texts, k, Fraction(t))
 
 
+def test_one_large_cluster_in_blocks(spark, monkeypatch):
+    for name, value in (("CROWD", 8), ("BLOCK_TOKENS", 3000), ("BLOCK_SETS", 30)):
+        monkeypatch.setattr(jaccard_join, name, value)
+    rng = random.Random(3)
+    base = [f"w{i}" for i in range(90)]
+    texts = [" ".join(base[rng.randint(0, 4) :] + [f"e{rng.randint(0, 5)}"] * rng.randint(0, 5)) for _ in range(400)]
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"], r["n_links"]) for r in jaccard_join.near_duplicates(table(spark, texts), 3, "0.9").collect()}
+    assert got == brute_components(texts, 3, Fraction("0.9"))
+
+
+def test_lists_longer_than_what_is_held(spark):
+    t = Fraction("0.9")
+    postings = spark.range(900_000).selectExpr("7L AS token", "100L + id % 3 AS n", "id AS `group`")
+    edges = jaccard_join.candidates(postings.unionByName(postings.limit(10)), t)
+    found = components(cut(edges, "test"))
+    assert found.agg(F.count(F.lit(1)), F.max("component")).first() == (900_000, 0)
+
+
 @pytest.mark.parametrize(("k", "t", "n"), [(3, "0.9", 9), (5, "0.8", 4), (2, "0.6", 2)])
 def test_one_word_more_or_less_at_the_smallest_size(spark, k, t, n):
     texts = []
@@ -323,18 +347,29 @@ def test_one_word_more_or_less_at_the_smallest_size(spark, k, t, n):
         base = [f"d{i}w{j}" for j in range(n + k - 1)]  # n shingles
         more = [base + ["more"], ["more"] + base, base][i % 3]
         texts += [" ".join(base), " ".join(more), " ".join(base[:-1]), " ".join(base[1:])]
-    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.near_duplicates(table(spark, texts), k, t).collect()}
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"], r["n_links"]) for r in jaccard_join.near_duplicates(table(spark, texts), k, t).collect()}
     assert got == brute_components(texts, k, Fraction(t))
-    assert got[1] == (n + 1, 0) and got[5] == (n + 1, 4)
+    assert got[1][:2] == (n + 1, 0) and got[5][:2] == (n + 1, 4)
 
 
 def test_near_duplicates_of_odd_rows(odd, none):
     got = jaccard_join.near_duplicates(odd, 3, "0.9").collect()
     assert len(got) == 10
-    assert {r["component_id"] for r in got if r["doc_id"] in (4, 5)} == {4}
+    assert {(r["component_id"], r["n_links"]) for r in got if r["doc_id"] in (4, 5)} == {(4, 1)}
+    assert {(r["component_id"], r["n_links"]) for r in got if r["doc_id"] == 1} == {(1, 1)}
     assert jaccard_join.near_duplicates(none).collect() == []
 
 
+def test_one_of_each_judges_rows(spark):
+    long = " ".join(f"w{i}" for i in range(60))
+    near, other = long + " end", " ".join(f"v{i}" for i in range(60))
+    rows = [(3, long, "a"), (7, long, "b"), (7, other, "c"), (None, near, "d"), (None, other + " x", "e"), (9, "", "f"), (9, None, "g"), (None, None, "h"), (3, long, "i"), (None, "alone here", "j"), (None, "alone here", "k")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, first string")
+    got = sorted((r["doc_id"] or 0, r["text"] or "") for r in jaccard_join.one_of_each(docs).collect())
+    assert got == sorted([(3, long), (7, other), (9, ""), (9, ""), (0, ""), (0, "alone here")])
+    assert jaccard_join.one_of_each(docs).columns == docs.columns
+
+
 def test_long_texts_hash_alike():
     text = (" ".join(f"w{i % 5000}" for i in range(300_000))).encode()
     raw = np.frombuffer(text, np.uint8)
