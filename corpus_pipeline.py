@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from subgrid.llm import decontaminate, hash_tree, jaccard_join, language, pfair_mix
-from subgrid.llm.common import bounded_join, cut
+from subgrid.llm.common import cut
 
 #: Rows of the operators can't be expressed in SQL: tests hold each stage against a brute-force version.
 ORACLE_SQL = None
@@ -35,20 +35,9 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of each group of near duplicates (five-word shingles, similarity 0.8): the smallest doc_id; of rows that repeat a doc_id, the first by text.
-
-    Rows without doc_id stay unless they are near a row that has one.
-    """
+    """One row of each group of near duplicates (five-word shingles, similarity 0.8): see ``jaccard_join.one_of_each``."""
     _in_small_batches(spark)
-    groups = jaccard_join.near_duplicates(docs, 5, "0.8")
-    gone = cut(groups.where(F.col("component_id").isNotNull() & ~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("gone")).distinct(), "gone")
-    held = docs.withColumn("__text_key", F.xxhash64(F.coalesce("text", F.lit(""))))
-    kept = bounded_join(held.withColumn("gone", F.col("doc_id")), gone.where("gone IS NOT NULL"), ["gone"], "left_anti", 16)
-    twice = cut(kept.where(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("doc_id"), "twice")
-    if not twice.isEmpty():
-        first = kept.join(twice, "doc_id", "left_semi").dropDuplicates(["doc_id", "__text_key"])
-        kept = kept.join(twice, "doc_id", "left_anti").unionByName(first)
-    return kept.select(*docs.columns)
+    return jaccard_join.one_of_each(docs, 5, "0.8")
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
