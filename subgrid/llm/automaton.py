@@ -1,28 +1,35 @@
-"""Generalised suffix automaton over token sequences, with matching statistics."""
+"""Generalised suffix automaton over token sequences, with matching statistics. Its size is linear in the number of tokens, however they repeat."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 
 class SuffixAutomaton:
     """All substrings of a set of token sequences.
 
     ``step`` keeps, while a stream is read, the longest suffix of what was read that is a
-    substring of any sequence. ``marks[v]`` are whole sequences that end where state v's strings end.
+    substring of any sequence. Places where a state's strings end are a range of one list: all those of the states
+    below it in the tree of suffix links, in depth-first order.
     """
 
     def __init__(self) -> None:
         self.next: list[dict[int, int]] = [{}]
         self.link = [-1]
         self.length = [0]
-        self.ends: list[set[tuple[int, int]]] = [set()]
-        self.marks: list[frozenset[int]] = []
+        self.own: list[list[tuple[int, int]]] = [[]]
         self.sizes: list[int] = []
+        self.places: list[tuple[int, int]] = []
+        self.low: list[int] = []
+        self.high: list[int] = []
+        self.nearest: list[int] = []
+        self.whole_of: dict[int, list[int]] = {}
 
     def _state(self, length: int) -> int:
         self.next.append({})
         self.link.append(-1)
         self.length.append(length)
-        self.ends.append(set())
+        self.own.append([])
         return len(self.link) - 1
 
     def _clone(self, p: int, q: int, token: int) -> int:
@@ -55,26 +62,45 @@ class SuffixAutomaton:
         number, last = len(self.sizes), 0
         for i, token in enumerate(tokens):
             last = self._extend(last, token)
-            self.ends[last].add((number, i))
+            self.own[last].append((number, i))
+        if tokens:
+            self.whole_of.setdefault(last, []).append(number)
         self.sizes.append(len(tokens))
         return number
 
     def close(self) -> "SuffixAutomaton":
-        """Carry end places up the suffix links and find the whole sequences among them."""
-        order = sorted(range(1, len(self.link)), key=self.length.__getitem__, reverse=True)
-        for v in order:
-            if self.link[v] > 0:
-                self.ends[self.link[v]] |= self.ends[v]
-        marks: list[set[int]] = [set() for _ in self.link]
+        """Lay the places out along the tree of suffix links."""
+        below: list[list[int]] = [[] for _ in self.link]
         for v in range(1, len(self.link)):
-            low = self.length[self.link[v]]
-            marks[v] = {s for s, i in self.ends[v] if i + 1 == self.sizes[s] and low < self.sizes[s] <= self.length[v]}
-        for v in reversed(order):
-            if self.link[v] > 0:
-                marks[v] |= marks[self.link[v]]
-        self.marks = [frozenset(m) for m in marks]
+            below[self.link[v]].append(v)
+        self.low, self.high, self.nearest = [0] * len(self.link), [0] * len(self.link), [0] * len(self.link)
+        stack = [0]
+        while stack:
+            v = stack.pop()
+            if v < 0:
+                self.high[~v] = len(self.places)
+                continue
+            self.nearest[v] = v if v in self.whole_of else self.nearest[self.link[v]] if v else 0
+            self.low[v] = len(self.places)
+            self.places += self.own[v]
+            stack.append(~v)
+            stack += below[v]
+        self.own = []
         return self
 
+    def ends(self, state: int) -> list[tuple[int, int]]:
+        """(sequence, place) of every end of the state's strings."""
+        return self.places[self.low[state] : self.high[state]]
+
+    def whole(self, state: int, length: int) -> Iterator[int]:
+        """Sequences that are, whole, a suffix of the ``length`` tokens matched so far."""
+        v = self.nearest[state]
+        while v:
+            for n in self.whole_of[v]:
+                if self.sizes[n] <= length:
+                    yield n
+            v = self.nearest[self.link[v]]
+
     def step(self, state: int, length: int, token: int) -> tuple[int, int]:
         while state and token not in self.next[state]:
             state = self.link[state]

@@ -7,20 +7,21 @@ counts as one window. Spans of hit words can be reported, cut out, or drop their
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructField, StructType
 
 from subgrid.llm.automaton import SuffixAutomaton
-from subgrid.llm.common import slices
+from subgrid.llm.common import cut, slices, worker_cache
 from subgrid.llm.words import TO_WORDS, words
 
-#: Words of items in one automaton; more items are matched in several blocks.
-BLOCK_WORDS = 2_000_000
-MAX_BYTES = 64 << 20
+#: Words of items in one automaton (about 200 MB); a benchmark of more is matched in several passes over the documents, with one automaton each.
+BLOCK_WORDS = 300_000
 
 
 class ItemMatcher:
@@ -40,7 +41,7 @@ class ItemMatcher:
                 pairs.update(zip(tokens, tokens[1:], strict=False))
                 shortest = min(shortest, len(tokens))
         self.automaton.close()
-        self.short = frozenset(i for i, n in enumerate(self.automaton.sizes) if n < window)
+        self.short = any(n < window for n in self.automaton.sizes)
         self.pairs = np.array(sorted(a * len(self.vocabulary) + b for a, b in pairs), np.int64)
         self.shortest = shortest
         self.of_state: dict[int, frozenset[int]] = {}
@@ -81,13 +82,12 @@ class ItemMatcher:
                     reach = self.window
                     v = a.holder(state, self.window)
                     if v not in self.of_state:
-                        self.of_state[v] = frozenset(n for n, _ in a.ends[v])
+                        self.of_state[v] = frozenset(n for n, _ in a.ends(v))
                     items |= self.of_state[v]
                 if self.short and state:
-                    for n in a.marks[state] & self.short:
-                        if a.sizes[n] <= length:
-                            items.add(n)
-                            reach = max(reach, a.sizes[n])
+                    for n in a.whole(state, min(length, self.window - 1)):
+                        items.add(n)
+                        reach = max(reach, a.sizes[n])
                 if reach:
                     if spans and spans[-1][1] >= i + 1 - reach:
                         spans[-1] = [min(spans[-1][0], i + 1 - reach), i + 1]
@@ -128,23 +128,60 @@ def without_spans(text: str, spans: list[tuple[int, int]]) -> str:
     return b"".join([*out, raw[last:]]).decode()
 
 
-def item_blocks(benchmark: DataFrame, block_words: int) -> list[list[tuple[str | None, str | None]]]:
-    """Items as (id, text) in blocks of about ``block_words`` words. More than MAX_BYTES of text raises ValueError: every task holds all items."""
-    rows = benchmark.select(F.col("item_id").cast("string"), F.col("text").cast("string"))
-    if (rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0) > MAX_BYTES:
-        raise ValueError(f"the benchmark has more than {MAX_BYTES} bytes of text; match it in parts")
-    blocks: list[list] = [[]]
+def item_blocks(benchmark: DataFrame, block_words: int) -> Iterator[list[tuple[str | None, str | None]]]:
+    """Items as (id, text) in blocks of about ``block_words`` words, one at a time; at least one."""
+    block: list[tuple] = []
     size = 0
-    for row in rows.toLocalIterator():
-        size += len(row["text"] or "") // 2
-        if size > 2 * block_words and blocks[-1]:
-            blocks.append([])
-            size = 0
-        blocks[-1].append(tuple(row))
-    return blocks
-
-
-MATCH_SCHEMA = "doc_id long, text string, n_words long, spans array<struct<start:long,stop:long>>, items array<string>, longest int"
+    for row in benchmark.select(F.col("item_id").cast("string"), F.col("text").cast("string")).toLocalIterator():
+        n = len(row["text"] or "") // 5 + 1
+        if block and size + n > block_words:
+            yield block
+            block, size = [], 0
+        block.append(tuple(row))
+        size += n
+    yield block
+
+
+FOUND = "n_words long, spans array<struct<start:long,stop:long>>, items array<string>, longest int"
+
+
+def _matched(docs: DataFrame, benchmark: DataFrame, window: int, block_words: int, name: str) -> DataFrame:
+    """``docs`` with a struct ``name`` of FOUND. Each block of items is one pass; what a pass found goes through the shared folder to the next."""
+    schema = StructType([*docs.schema.fields, StructField(name, StructType.fromDDL(FOUND))])
+    width = len(docs.columns)
+    table, blocks = docs, item_blocks(benchmark, block_words)
+    block = next(blocks)
+    while block is not None:
+        held = docs.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, block))
+
+        def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
+            cache, (key, items) = worker_cache(), held.value
+            if cache.get("items", (None,))[0] != key:
+                cache["items"] = (key, ItemMatcher(items, window))
+            matcher = cache["items"][1]
+            kind = pa.struct([("n_words", pa.int64()), ("spans", pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))), ("items", pa.list_(pa.string())), ("longest", pa.int32())])
+            for batch in slices(batches):
+                texts = batch.column(batch.schema.get_field_index("text")).to_pylist()
+                before = batch.column(width).to_pylist() if batch.num_columns > width else [None] * len(texts)
+                rows = []
+                for text, known in zip(texts, before, strict=True):
+                    found = words(text)
+                    spans, items_, longest = matcher.hits(found)
+                    names = {matcher.ids[x] for x in items_} - {None}
+                    if known:
+                        spans = _merged([*spans, *((s["start"], s["stop"]) for s in known["spans"])])
+                        names |= set(known["items"])
+                        longest = max(longest, known["longest"])
+                    rows.append({"n_words": len(found), "spans": [{"start": a, "stop": b} for a, b in spans], "items": sorted(names), "longest": longest})
+                columns = [batch.column(i) for i in range(width)]
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(rows, kind)], names=[*batch.schema.names[:width], name])
+
+        table = table.mapInArrow(run, schema)
+        block = next(blocks, None)
+        if block is not None:
+            table = cut(table, "matched")
+            held.destroy()
+    return table
 
 
 def match_items(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_words: int = BLOCK_WORDS, keep_text: bool = False) -> DataFrame:
@@ -153,70 +190,42 @@ def match_items(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_w
     Null and empty texts have no words; an item without words matches nothing; repeated rows
     each get a row; repeated item texts all count, repeated item_ids once. Empty ``docs``: no rows;
     empty ``benchmark``: nothing is hit. Other columns are ignored. Items beyond ``block_words``
-    words go into further automata, each streamed in the same pass over the documents.
+    words go into further automata, each streamed in a pass of its own.
     """
-    blocks = item_blocks(benchmark, block_words)
-    spark = docs.sparkSession
-    held = [spark.sparkContext.broadcast(b) for b in blocks]
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        matchers = [ItemMatcher(b.value, window) for b in held]
-        for batch in slices(batches):
-            out: dict[str, list] = {k: [] for k in ("n_words", "spans", "items", "longest")}
-            for text in batch.column("text").to_pylist():
-                found = words(text)
-                spans, items, longest = [], set(), 0
-                for m in matchers:
-                    s, i, n = m.hits(found)
-                    spans += s
-                    items |= {m.ids[x] for x in i}
-                    longest = max(longest, n)
-                out["n_words"].append(len(found))
-                out["spans"].append([{"start": a, "stop": b} for a, b in _merged(spans)])
-                out["items"].append(sorted(x for x in items if x is not None))
-                out["longest"].append(longest)
-            text = batch.column("text") if keep_text else pa.nulls(batch.num_rows, pa.string())
-            span = pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), text.cast(pa.string()), pa.array(out["n_words"], pa.int64()), pa.array(out["spans"], span), pa.array(out["items"], pa.list_(pa.string())), pa.array(out["longest"], pa.int32())],
-                names=["doc_id", "text", "n_words", "spans", "items", "longest"],
-            )
-
-    schema = MATCH_SCHEMA.replace("doc_id long", f"doc_id {dict(docs.dtypes)['doc_id']}")
-    found = docs.select("doc_id", "text").mapInArrow(run, schema)
+    found = _matched(docs.select("doc_id", "text"), benchmark, window, block_words, "found").select("doc_id", "text", "found.*")
     n_hit = F.aggregate("spans", F.lit(0).cast("long"), lambda n, s: n + s["stop"] - s["start"])
     found = found.withColumn("n_hit", n_hit).withColumn("n_items", F.size("items").cast("long"))
     found = found.withColumn("coverage", F.when(F.col("n_words") > 0, F.col("n_hit") / F.col("n_words")).otherwise(F.lit(0.0)))
     return found if keep_text else found.drop("text")
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_coverage: float = 0.0, mode: str = "drop") -> DataFrame:
+def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = 10, max_coverage: float = 0.0, mode: str = "drop", block_words: int = BLOCK_WORDS) -> DataFrame:
     """``docs`` without what matches the benchmark; same columns.
 
     ``mode='drop'``: documents whose hit share exceeds ``max_coverage`` go. ``mode='cut'``: hit spans are
-    removed from the text, and only documents beyond ``max_coverage`` go (use 1.0 to keep all).
+    removed from the text, and only documents beyond ``max_coverage`` go (use 1.0 to keep all). Null and empty texts stay; repeated
+    rows are judged alike; empty table: no rows; columns may have any names.
     """
     if mode not in ("drop", "cut"):
         raise ValueError(f"mode {mode}")
-    matched_type = docs.schema
-    names = docs.columns
-    held = [docs.sparkSession.sparkContext.broadcast(b) for b in item_blocks(benchmark, BLOCK_WORDS)]
+    names, schema = docs.columns, docs.schema
+    name = next(x for x in (f"found_{i}" for i in range(len(names) + 1)) if x not in names)
+    spans = F.col(f"{name}.spans")
+    n_hit = F.aggregate(spans, F.lit(0).cast("long"), lambda n, s: n + s["stop"] - s["start"])
+    found = _matched(docs, benchmark, window, block_words, name)
+    kept = found.where((F.size(spans) == 0) | (n_hit <= F.lit(max_coverage) * F.col(f"{name}.n_words")))
+    if mode == "drop":
+        return kept.select(*names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        matchers = [ItemMatcher(b.value, window) for b in held]
         for batch in slices(batches):
             at = batch.schema.get_field_index("text")
-            texts, keep = batch.column(at).to_pylist(), []
-            for i, text in enumerate(texts):
-                found = words(text)
-                spans = _merged([s for m in matchers for s in m.hits(found)[0]])
-                n = sum(b - a for a, b in spans)
-                keep.append(not n or n <= max_coverage * len(found))
-                if n and mode == "cut":
-                    texts[i] = without_spans(text, spans)
-            yield batch.set_column(at, batch.schema.field(at), pa.array(texts, batch.schema.field(at).type)).filter(pa.array(keep, pa.bool_()))
-
-    return docs.mapInArrow(run, matched_type).select(*names)
+            gone = [[(s["start"], s["stop"]) for s in x["spans"]] for x in batch.column(len(names)).to_pylist()]
+            texts = [without_spans(t, g) if g else t for t, g in zip(batch.column(at).to_pylist(), gone, strict=True)]
+            columns = [batch.column(i) if i != at else pa.array(texts, batch.schema.field(at).type) for i in range(len(names))]
+            yield pa.RecordBatch.from_arrays(columns, names=names)
+
+    return kept.mapInArrow(run, schema)
 
 
 def op10_decontaminate(spark, sf_dir: str) -> DataFrame:

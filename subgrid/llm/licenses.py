@@ -65,8 +65,8 @@ class LicenseScanner:
             if grown[1] <= length:
                 self._keep(maximal, state, length, last)
             (state, length), last = grown, i
-            for n in a.marks[state]:
-                if n < self.n_phrases and a.sizes[n] <= length:
+            for n in a.whole(state, length):
+                if n < self.n_phrases:
                     starts.append(i + 1 - a.sizes[n])
                     base.add(self.labels[n])
         self._keep(maximal, state, length, last)
@@ -75,7 +75,7 @@ class LicenseScanner:
 
     def _keep(self, maximal: dict, state: int, length: int, last: int) -> None:
         if length >= min(self.min_match, self.shortest):
-            for n, end in self.automaton.ends[state]:
+            for n, end in self.automaton.ends(state):
                 if n >= self.n_phrases and length >= min(self.min_match, self.automaton.sizes[n]):
                     maximal[n].append((last + 1 - length, end + 1 - length, length))
 

@@ -178,8 +178,18 @@ def test_matching_statistics_equal_brute_force():
             v, n = a.step(v, n, x)
             want = max(m for m in range(i + 2) if not m or any(stream[i + 1 - m : i + 1] == s[j : j + m] for s in seqs for j in range(len(s))))
             assert n == want
-            got = {k for k in a.marks[v] if a.sizes[k] <= n}
-            assert got == {k for k, s in enumerate(seqs) if stream[: i + 1][-len(s) :] == s}
+            assert set(a.whole(v, n)) == {k for k, s in enumerate(seqs) if stream[: i + 1][-len(s) :] == s}
+
+
+def test_automaton_of_one_repeated_word_stays_small():
+    import tracemalloc
+
+    tracemalloc.start()
+    m = decontaminate.ItemMatcher([("q", "word " * 100_000), ("r", "word " * 9), ("s", "other " * 12)], 10)
+    _, most = tracemalloc.get_traced_memory()
+    tracemalloc.stop()
+    assert most < 300 << 20 and len(m.automaton.places) == 100_021
+    assert m.hits([b"word"] * 12) == ([(0, 12)], {0, 1}, 12) and m.hits([b"word"] * 9) == ([(0, 9)], {1}, 9)
 
 
 def brute_hits(doc, items, window):
@@ -215,6 +225,9 @@ def test_decontamination_modes(spark, odd, none):
     assert decontaminate.match_items(odd, bench).count() == 10 and decontaminate.match_items(none, bench).count() == 0
     assert decontaminate.match_items(docs, bench.limit(0)).where("n_hit > 0").count() == 0
     assert decontaminate.decontaminate(odd, bench).columns == odd.columns
+    two = bench.unionByName(spark.createDataFrame([("r", "stays here")], "item_id string, text string"))
+    assert decontaminate.decontaminate(docs, two, block_words=3).count() == 0
+    assert [r["text"] for r in decontaminate.decontaminate(docs, two, max_coverage=1.0, mode="cut", block_words=3).orderBy("doc_id").collect()] == ["clean text ", "Start  end."]
 
 
 def test_license_phrases_equal_brute_force(spark, odd, none):
