@@ -135,7 +135,7 @@ def test_media_round_trip(lacing):
         payload = random.Random(n).randbytes(192 * n)
         media = matroska.demux(b := matroska.mux(payload, lacing))
         assert matroska.payload_of(b, media) == payload
-        assert [p[1] for p in media.packets] == [24 * i for i in range(n)]
+        assert [p[1] for p in media.packets] == [24_000_000 * i for i in range(n)]
         assert len(media.cues) == len(media.clusters)
 
 
@@ -146,7 +146,33 @@ def test_media_unknown_sizes_and_uneven_laces():
     b = matroska._HEADER + matroska.SEGMENT.to_bytes(4, "big") + b"\x01" + b"\xff" * 7 + matroska._TRACKS + cluster + matroska.element(matroska.CLUSTER, matroska.uint(matroska.TIMESTAMP, 99) + blocks[1])
     media = matroska.demux(b)
     assert [b[p[2] : p[2] + p[3]] for p in media.packets] == [*frames, b"zz", *frames]
-    assert [(p[0], p[1]) for p in media.packets][3] == (2, 11)
+    assert [(p[0], p[1]) for p in media.packets][3] == (2, 11_000_000)
+
+
+def test_media_times_follow_the_file():
+    m = matroska
+    info = m.element(m.INFO, m.uint(m.TIME_SCALE, 2_000_000))
+    tracks = m.element(m.TRACKS, m.element(m.TRACK_ENTRY, m.uint(m.TRACK_NUMBER, 1) + m.uint(m.FRAME_TIME, 5_000_000)) + m.element(m.TRACK_ENTRY, m.uint(m.TRACK_NUMBER, 2)))
+    lace = lambda track, flags: bytes([0x80 | track]) + b"\x00\x03" + bytes([flags | m.LACINGS["xiph"]]) + m._lace([b"a", b"bb", b"c"], "xiph")
+    group = lambda *more: m.element(m.BLOCK_GROUP, m.element(m.BLOCK, lace(2, 0)) + b"".join(more))
+    cluster = m.element(m.CLUSTER, m.uint(m.TIMESTAMP, 10) + m.element(m.SIMPLE_BLOCK, lace(1, 0)) + group(m.uint(m.BLOCK_TIME, 6)) + group(m.uint(m.REFERENCE, 1)))
+    cues = m.element(m.CUES, m.element(m.CUE_POINT, m.uint(m.CUE_TIME, 10) + b"".join(m.element(m.CUE_POSITIONS, m.uint(m.CUE_TRACK, k) + m.uint(m.CUE_CLUSTER, 99)) for k in (1, 2))))
+    for body in (info + tracks + cluster + cues, cues + cluster + tracks + info):
+        media = m.demux(m._HEADER + m.element(m.SEGMENT, body))
+        assert [(p[0], p[1], p[4]) for p in media.packets] == [(1, 26_000_000 + i * 5_000_000, False) for i in range(3)] + [(2, 26_000_000 + i * 4_000_000, True) for i in range(3)] + [(2, 26_000_000, False)] * 3
+        assert media.cues == [(20_000_000, 1, 99), (20_000_000, 2, 99)]
+
+
+def test_media_digests_equal_the_texts(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    got = {r["doc_id"]: r for r in matroska.op4_matroska(spark, sf).collect()}
+    for d in docs.collect():
+        raw = (d["text"] or "").encode()
+        payload = raw + b" " * (-len(raw) % 192 if raw else 192)
+        r, media = got[d["doc_id"]], matroska.mux(payload)
+        assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(raw), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]))
+        assert (r["media_bytes"], r["media_sha256"]) == (len(media), hashlib.sha256(media).hexdigest()) and f"sum={sum(payload)};" in r["feature"]
+    assert len(got) == docs.count()
 
 
 def test_media_columns(spark, odd, none):
@@ -158,6 +184,8 @@ def test_media_columns(spark, odd, none):
     assert matroska.packet_table(media).where("error IS NOT NULL").count() == 0
     broken = spark.createDataFrame([(1, bytearray(b"\x1a\x45junk")), (2, None)], "doc_id long, media binary")
     assert [r["doc_id"] for r in matroska.packet_table(broken).where("error IS NOT NULL").collect()] == [1]
+    bad = {r["doc_id"]: r for r in matroska.describe_media(broken.selectExpr("doc_id", "1L AS n_bytes", "media")).collect()}
+    assert bad[1]["error"] and bad[1]["media_bytes"] == 6 and bad[1]["payload_bytes"] is None and bad[2]["error"] == "no media"
     assert matroska.describe_media(matroska.mux_texts(none)).collect() == []
 
 
