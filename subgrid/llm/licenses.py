@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 
 from subgrid.llm.automaton import SuffixAutomaton
 from subgrid.llm.common import slices
+from subgrid.llm.license_texts import NOTICES
 from subgrid.llm.words import words
 
 #: Phrases whose every place counts, with their labels.
@@ -24,27 +25,12 @@ BASE_PHRASES = {
     "cc by nc": "cc-by-nc",
 }
 
-#: Notices in common use, by label.
-TEMPLATES = {
-    "apache-2": "licensed under the apache license version 2 0",
-    "mit": "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files",
-    "bsd": "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met",
-    "gpl": "you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation",
-    "lgpl": "under the terms of the gnu lesser general public license as published by the free software foundation",
-    "mpl-2": "this source code form is subject to the terms of the mozilla public license v 2 0",
-    "cc-by": "this work is licensed under a creative commons attribution license",
-    "cc-by-nc": "this work is licensed under a creative commons attribution noncommercial license",
-    "isc": "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted",
-    "all-rights-reserved": "all rights reserved",
-}
-
-
 class LicenseScanner:
-    def __init__(self, phrases: dict[str, str], templates: dict[str, str], min_match: int, max_gap: int, min_cover: float) -> None:
+    def __init__(self, phrases: dict[str, str], templates: list[tuple[str, str]], min_match: int, max_gap: int, min_cover: float) -> None:
         self.min_match, self.max_gap, self.min_cover = min_match, max_gap, min_cover
         self.vocabulary: dict[bytes, int] = {}
         self.automaton, self.labels, self.n_phrases = SuffixAutomaton(), [], len(phrases)
-        for text, label in [*phrases.items(), *((t, x) for x, t in templates.items())]:
+        for text, label in [*phrases.items(), *((t, x) for x, t in templates)]:
             self.automaton.add([self.vocabulary.setdefault(w, len(self.vocabulary)) for w in words(text)])
             self.labels.append(label)
         self.automaton.close()
@@ -101,13 +87,13 @@ class LicenseScanner:
 SCAN_SCHEMA = "n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, spans array<struct<start:long,stop:long,label:string,cover:double>>"
 
 
-def scan_licenses(docs: DataFrame, phrases: dict[str, str] | None = None, templates: dict[str, str] | None = None, min_match: int = 4, max_gap: int = 8, min_cover: float = 0.6) -> DataFrame:
+def scan_licenses(docs: DataFrame, phrases: dict[str, str] | None = None, templates: list[tuple[str, str]] | None = None, min_match: int = 4, max_gap: int = 8, min_cover: float = 0.6) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score, spans.
 
-    Whole texts; null and empty texts have no words and no labels; repeated rows each get a row;
-    an empty table gives none. ``score`` is 1 with a phrase, else the best template's covered share of at least ``min_cover``, else 0.
+    ``templates``: (label, notice); a label may have several, and a span is reported for each that is covered. Whole texts; null and empty texts have no words and no labels; repeated rows each get a row;
+    an empty table gives none; other columns are ignored. ``score`` is 1 with a phrase, else the best template's covered share of at least ``min_cover``, else 0.
     """
-    phrases, templates = phrases or BASE_PHRASES, templates if templates is not None else TEMPLATES
+    phrases, templates = phrases or BASE_PHRASES, templates if templates is not None else NOTICES
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scanner = LicenseScanner(phrases, templates, min_match, max_gap, min_cover)
