@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from subgrid.llm.common import slices
+from subgrid.llm.common import cut, slices
 from subgrid.llm.language import is_held_out
 
 INSULT, THREAT, TARGET, NEGATION, REPORT, OTHER = "insult", "threat", "target", "negation", "report", "other"
@@ -162,9 +162,9 @@ def fit(docs: DataFrame, labels: DataFrame, max_documents: int = 20_000) -> Toxi
     """Learn lexicon and curve from rows of ``labels`` (doc_id, toxic) with a label; null labels and texts are left out.
 
     Beyond ``max_documents`` labelled rows a hash sample of about that many is read. Document frequencies
-    are summed on the executors; an entry needs far more toxic documents than chance gives any of all entries.
+    are summed on the executors; an entry needs far more toxic documents than chance gives any of all entries, and all that pass come to the
+    driver: they are words of the sample. Repeated rows of ``labels`` count once, repeated rows of ``docs`` each; empty tables give an empty lexicon; other columns are ignored.
     """
-    spark = docs.sparkSession
     marked = labels.select("doc_id", F.col("toxic").cast("int").alias("toxic")).where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     n = marked.count()
     if n > max_documents:
@@ -181,18 +181,16 @@ def fit(docs: DataFrame, labels: DataFrame, max_documents: int = 20_000) -> Toxi
         yield pa.RecordBatch.from_arrays([pa.array(["", *names], pa.string()), pa.array([size[1], *(held[1][x] for x in names)], pa.int64()), pa.array([size[0], *(held[0][x] for x in names)], pa.int64())], names=["entry", "t", "c"])
 
     sums = rows.mapInArrow(count, "entry string, t long, c long").groupBy("entry").agg(F.sum("t").alias("t"), F.sum("c").alias("c"), F.count(F.lit(1)).alias("parts"))
-    likely = sums.where((F.col("entry") == "") | ((F.col("t") >= 4) & (F.col("t") > 3 * F.col("c"))))
-    got = {r["entry"]: (r["t"], r["c"]) for r in likely.orderBy(F.desc("t"), "entry").limit(20_000).collect()}
-    toxic, clean = got.pop("", (0, 0)) or (0, 0)
+    sums = cut(sums, "entries")
+    toxic, clean = next(((r["t"], r["c"]) for r in sums.where("entry = ''").collect()), (0, 0))
     lexicon: dict[str, float] = {}
     if toxic and clean:
         p = toxic / (toxic + clean)
         least = max(4.0, math.log(2e6) / -math.log(p))
-        for entry, (t, c) in got.items():
-            sure = t - 1.5 * math.sqrt(t)
-            odds = math.log((sure + 0.5) / (toxic + 1)) - math.log((c + 0.5) / (clean + 1))
-            if t >= least and odds >= 3 and c <= 0.02 * t + 1:
-                lexicon[entry] = odds
+        t, c = F.col("t"), F.col("c")
+        odds = F.log((t - 1.5 * F.sqrt(t) + 0.5) / (toxic + 1)) - F.log((c + 0.5) / (clean + 1))
+        passed = sums.where((F.col("entry") != "") & (t >= least) & (c <= 0.02 * t + 1)).withColumn("odds", odds).where("odds >= 3")
+        lexicon = {r["entry"]: r["odds"] for r in passed.collect()}
         lexicon = {e: w for e, w in lexicon.items() if not any(k < len(e.rstrip("*")) and lexicon.get(e[:k] + "*", 0) >= w for k in STEMS)}
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -220,7 +218,7 @@ def _curve(points: list, steps: int = 200, ridge: float = 0.01) -> tuple[float,
 
 
 def score_toxicity(docs: DataFrame, scorer: ToxicityScorer, threshold: float = 0.7) -> DataFrame:
-    """One row per row of ``docs``: doc_id, score, predicted, n_clauses. Null and empty texts score as texts without a match; whole texts."""
+    """One row per row of ``docs``: doc_id, score, predicted, n_clauses. Null and empty texts score as texts without a match; whole texts; repeated rows each get a row; empty table: no rows; other columns are ignored."""
     lexicon, curve = scorer.lexicon, scorer.curve
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
