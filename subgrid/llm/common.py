@@ -20,10 +20,12 @@ BROADCAST_BYTES = 32 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: ``spark.checkpoint.dir``; a temporary one only where it is unset."""
+    """Folder that driver and executors share: ``spark.checkpoint.dir``; where that is unset, a temporary one in local mode, else RuntimeError."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if found:
         return found
+    if not spark.sparkContext.master.split("[")[0] == "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     held = worker_cache()
     if "shared_dir" not in held:
         held["shared_dir"] = tempfile.mkdtemp(prefix="subgrid-")

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from subgrid.llm import automaton, decontaminate, hash_tree, jaccard_join, language, licenses, matroska, pfair_mix, suffix_dedup, token_files, toxicity
 from subgrid.llm.common import cut
 from subgrid.llm.components import components
+from subgrid.llm.license_texts import NOTICES
 from subgrid.llm.words import words
 
 
@@ -271,13 +272,21 @@ def test_license_phrases_equal_brute_force(spark, odd, none):
 
 
 def test_license_chains():
-    s = licenses.LicenseScanner(licenses.BASE_PHRASES, licenses.TEMPLATES, 4, 8, 0.6)
-    text = licenses.TEMPLATES["mit"].replace("free of charge", "free, entirely free of any charge")
-    _, _, spans = s.scan(words("before " + text + " after"))
+    s = licenses.LicenseScanner(licenses.BASE_PHRASES, NOTICES, 4, 8, 0.6)
+    grant = NOTICES[0][1]
+    _, _, spans = s.scan(words("before " + grant.replace("free of charge", "free, entirely free of any charge") + " after"))
     assert [x[2] for x in spans] == ["mit"] and spans[0][3] > 0.6
     assert s.scan(words("the license of this work and other software"))[2] == []
 
 
+def test_whole_notices_are_told_apart(spark):
+    rows = [(i, f"/* Copyright 2020 Someone. {text.upper()}. */ int main() {{}}") for i, (_, text) in enumerate(NOTICES)]
+    for r in licenses.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string")).collect():
+        n = len(words(NOTICES[r["doc_id"]][1]))
+        full = [x for x in r["spans"] if x["stop"] - x["start"] == n and x["cover"] == 1.0 and x["start"] == 3]
+        assert NOTICES[r["doc_id"]][0] in {x["label"] for x in full} and r["score"] == 1.0
+
+
 # -- toxicity --------------------------------------------------------------------------------------------------------------------
 
 
