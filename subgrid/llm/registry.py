@@ -5,11 +5,13 @@ from __future__ import annotations
 from subgrid.llm.decontaminate import ORACLE as OP10_SQL
 from subgrid.llm.decontaminate import op10_decontaminate
 from subgrid.llm.hash_tree import op9_hash_tree_shards
+from subgrid.llm.jaccard_join import ORACLE as OP8_SQL
 from subgrid.llm.jaccard_join import op8_jaccard_join
 from subgrid.llm.language import op2_language_codes
 from subgrid.llm.licenses import op5_license_scan
 from subgrid.llm.matroska import op4_matroska
 from subgrid.llm.pfair_mix import op6_pfair_mix
+from subgrid.llm.suffix_dedup import ORACLE as OP1_SQL
 from subgrid.llm.suffix_dedup import op1_suffix_dedup
 from subgrid.llm.token_files import op3_token_files
 from subgrid.llm.toxicity import op7_toxicity_grammar
@@ -39,4 +41,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict:
-    return {"op10_decontaminate": OP10_SQL}
+    return {"op1_suffix_dedup": OP1_SQL, "op8_jaccard_join": OP8_SQL, "op10_decontaminate": OP10_SQL}
