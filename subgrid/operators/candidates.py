@@ -1,11 +1,14 @@
 """Candidate units of level k from the dense units of level k - 1.
 
 Two routes with one result: arrays on the driver while units are few, and joins of DataFrames beyond.
-A unit is a row of items (dim, bin), dims ascending.
+A unit is a row of items (dim, bin), dims ascending. On the driver subspaces are joined and pruned first, then units inside each.
 """
 
 from __future__ import annotations
 
+from collections import Counter, defaultdict
+from collections.abc import Iterable
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -13,35 +16,61 @@ from pyspark.sql import functions as F
 ITEM = "struct<dim:int,bin:int>"
 
 
-def join_arrays(units: np.ndarray, dim_of: np.ndarray) -> np.ndarray:
-    """Pairs of units that agree on all but their last item, whose last dims differ, as rows one longer. ``units`` hold item numbers in lexicographic order."""
-    n, k = units.shape
-    if n < 2:
-        return np.zeros((0, k + 1), units.dtype)
-    fresh = np.concatenate([[True], (units[1:, :-1] != units[:-1, :-1]).any(1)]) if k > 1 else np.arange(n) == 0
-    start = np.flatnonzero(fresh)
-    stop = np.concatenate([start[1:], [n]])
-    out = []
-    for a, b in zip(start, stop, strict=True):
-        if b - a > 1:
-            i, j = np.triu_indices(b - a, 1)
-            keep = dim_of[units[a + i, -1]] < dim_of[units[a + j, -1]]
-            out.append(np.concatenate([units[a + i[keep]], units[a + j[keep], -1:]], 1))
-    return np.concatenate(out) if out else np.zeros((0, k + 1), units.dtype)
-
-
-def prune_arrays(candidates: np.ndarray, known: np.ndarray) -> np.ndarray:
-    """Candidates all of whose projections one level down are in ``known``."""
-    k = candidates.shape[1]
-    keep = np.ones(len(candidates), bool)
+Unit = tuple[tuple[int, int], ...]
+
+
+def by_space(units: Iterable[Unit]) -> dict[tuple[int, ...], np.ndarray]:
+    """Bins of the units of every subspace, one row a unit, in lexicographic order."""
+    out: dict[tuple, list] = defaultdict(list)
+    for u in units:
+        out[tuple(d for d, _ in u)].append([b for _, b in u])
+    return {s: np.array(sorted(rows), np.int64) for s, rows in sorted(out.items())}
+
+
+def join_spaces(spaces: dict[tuple[int, ...], np.ndarray]) -> list[tuple[int, ...]]:
+    """Subspaces one dimension longer all of whose projections are in ``spaces``."""
+    known, by_head, out = set(spaces), defaultdict(list), []
+    for s in sorted(known):
+        by_head[s[:-1]].append(s[-1])
+    for head, lasts in by_head.items():
+        for i, a in enumerate(lasts):
+            for longer in ((*head, a, b) for b in lasts[i + 1 :]):
+                if all(longer[:j] + longer[j + 1 :] in known for j in range(len(head))):
+                    out.append(longer)
+    return sorted(out)
+
+
+def count_joined(spaces: dict[tuple[int, ...], np.ndarray]) -> int:
+    """How many pairs of units agree on all but their last item, whose dims differ: the join before any pruning."""
+    ends: dict[tuple, Counter] = defaultdict(Counter)
+    for s, rows in spaces.items():
+        head = s[:-1]
+        for bins, n in zip(*np.unique(rows[:, :-1], axis=0, return_counts=True), strict=True) if head else [((), len(rows))]:
+            ends[head, tuple(bins)][s[-1]] += int(n)
+    return sum((sum(c.values()) ** 2 - sum(n * n for n in c.values())) // 2 for c in ends.values())
+
+
+def _keys(rows: np.ndarray, base: int) -> np.ndarray:
+    """One number per row of bins below ``base``; beyond 62 bits, numbers of equal meaning inside this array only."""
+    out = np.zeros(len(rows), np.int64)
+    for c in rows.T:
+        out = out * base + c
+    return out
+
+
+def join_units(space: tuple[int, ...], spaces: dict[tuple[int, ...], np.ndarray], known: dict[tuple[int, ...], np.ndarray], base: int) -> np.ndarray:
+    """Bins of the candidates of ``space``: joined from two projections, the others looked up in ``known``."""
+    left, right, k = spaces[space[:-1]], spaces[space[:-2] + space[-1:]], len(space)
+    if base ** (k - 1) >= 1 << 62:
+        raise ValueError("a unit's key exceeds 62 bits")
+    i, j = np.nonzero(_keys(left[:, :-1], base)[:, None] == _keys(right[:, :-1], base)[None])
+    rows = np.concatenate([left[i], right[j, -1:]], 1)
     for drop in range(k - 2):  # the last two projections are the pair that was joined
-        rows = np.flatnonzero(keep)
-        if not len(rows):
-            break
-        projected = np.delete(candidates[rows], drop, axis=1)
-        same = np.unique(np.concatenate([known, projected]), axis=0, return_inverse=True)[1].reshape(-1)
-        keep[rows] = np.isin(same[len(known) :], same[: len(known)])
-    return candidates[keep]
+        held = known.get(space[:drop] + space[drop + 1 :])
+        if held is None or not len(rows):
+            return rows[:0]
+        rows = rows[np.isin(_keys(np.delete(rows, drop, axis=1), base), _keys(held, base))]
+    return rows
 
 
 def with_items(units: DataFrame) -> DataFrame:

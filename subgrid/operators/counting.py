@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections import defaultdict
 from collections.abc import Iterator
 
@@ -10,8 +11,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-STRATEGIES = ("cells", "subspace", "bitmap", "cube")
+STRATEGIES = ("cells", "subspace", "bitmap", "cube", "histogram")
 ROWS = 1 << 16
+#: Counters of one pass of the histogram strategy in a task, and cells of a subspace that it takes.
+COUNTERS, CELLS = 32_000_000, 20_000
+#: Candidates that are listed one by one; with more, the strategy that needs no list is chosen.
+LISTED = 300_000
 
 
 def bin_columns(binned: DataFrame) -> list[str]:
@@ -168,3 +173,96 @@ def count_batched(binned: DataFrame, candidates: list[tuple], batch_units: int,
     for start in range(0, len(candidates), batch_units):
         got = count_candidates(binned, candidates[start : start + batch_units], how).collect()
         yield [(start + r["candidate"], r["n"]) for r in got]
+
+
+def histogram_cells(space: tuple[int, ...], sizes: list[int]) -> int:
+    """Counters of a subspace: one per cell, and one slot a dimension for missing bins."""
+    return math.prod(sizes[d] + 1 for d in space)
+
+
+def count_histograms(binned: DataFrame, spaces: list[tuple[int, ...]], sizes: list[int], limits: list[int]) -> DataFrame:
+    """(space, cell, n): cells with at least ``limits`` rows of whole subspaces, for levels where most cells are candidates.
+
+    A task counts every cell of every subspace in arrays and sends one array a subspace; they meet by subspace. ``cell`` is the position in the subspace's array, the last dimension fastest. ``sizes``: bins by dimension.
+    """
+    weighted = "n" in binned.columns
+    dims = sorted({d for s in spaces for d in s})
+    cols = [f"b{d}" for d in dims]
+    kind = "<i8" if weighted else "<i4"
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = [np.zeros(histogram_cells(s, sizes), kind) for s in spaces]
+        held: list[pa.RecordBatch] = []
+        size = seen = 0
+
+        def add() -> None:
+            table = pa.Table.from_batches(held)
+            column = {d: table.column(c).cast(pa.int64()).fill_null(sizes[d]).to_numpy() for d, c in zip(dims, cols, strict=True)}
+            weight = table.column("n").to_numpy() if weighted else None
+            stack: list[np.ndarray] = []
+            before: tuple[int, ...] = ()
+            for s, out in zip(spaces, total, strict=True):
+                same = next((i for i, (a, b) in enumerate(zip(s[:-1], before[:-1], strict=False)) if a != b), min(len(s), len(before)) - 1 if before else 0)
+                del stack[same:]
+                for d in s[same:-1]:
+                    stack.append(stack[-1] * (sizes[d] + 1) + column[d] if stack else column[d])
+                key = stack[-1] * (sizes[s[-1]] + 1) + column[s[-1]] if stack else column[s[-1]]
+                out += np.bincount(key, weight, len(out)).astype(kind)
+                before = s
+
+        for batch in batches:
+            held.append(batch)
+            size += batch.num_rows
+            seen += batch.num_rows
+            if size >= ROWS:
+                add()
+                held, size = [], 0
+        if size:
+            add()
+        for at in range(0, len(spaces) if seen else 0, 256):
+            part = total[at : at + 256]
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(at, at + len(part), dtype=np.int32)), pa.array([x.tobytes() for x in part], pa.binary())], names=["space", "counts"])
+
+    def summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        space, total = None, np.zeros(0, np.int64)
+
+        def found() -> pa.RecordBatch:
+            shape = [sizes[d] + 1 for d in spaces[space]]
+            whole = np.ones(shape, bool)
+            for axis in range(len(shape)):
+                whole[(slice(None),) * axis + (-1,)] = False
+            at = np.flatnonzero((total >= max(1, limits[space])) & whole.ravel())
+            cell = np.ravel_multi_index(np.unravel_index(at, shape), [n - 1 for n in shape])
+            return pa.RecordBatch.from_arrays([pa.array(np.full(len(at), space, np.int32)), pa.array(cell.astype(np.int64)), pa.array(total[at])], names=["space", "cell", "n"])
+
+        for batch in batches:
+            for s, counts in zip(batch.column("space").to_pylist(), batch.column("counts").to_pylist(), strict=True):
+                if s != space:
+                    if space is not None:
+                        yield found()
+                    space, total = s, np.zeros(len(counts) // np.dtype(kind).itemsize, np.int64)
+                total += np.frombuffer(counts, kind)
+        if space is not None:
+            yield found()
+
+    parts = binned.select(*cols, *(["n"] if weighted else [])).mapInArrow(run, "space int, counts binary")
+    return parts.repartition("space").sortWithinPartitions("space").mapInArrow(summed, "space int, cell long, n long")
+
+
+def count_spaces(binned: DataFrame, spaces: list[tuple[int, ...]], sizes: list[int], limits: list[int]) -> tuple[int, Iterator[tuple[tuple[int, ...], tuple[int, ...], int]]]:
+    """Passes over the rows, as many as COUNTERS asks for, and (subspace, bins, n) of the cells with at least ``limits`` rows."""
+    starts, held = [0], 0
+    for i, s in enumerate(spaces):
+        held += (own := histogram_cells(s, sizes))
+        if held > COUNTERS and i > starts[-1]:
+            starts.append(i)
+            held = own
+
+    def found() -> Iterator[tuple[tuple[int, ...], tuple[int, ...], int]]:
+        for start, stop in zip(starts, [*starts[1:], len(spaces)], strict=True):
+            got = count_histograms(binned, spaces[start:stop], sizes, limits[start:stop]).toArrow()
+            for space, cell, n in zip(*(got.column(c).to_pylist() for c in ("space", "cell", "n")), strict=True):
+                s = spaces[start + space]
+                yield s, tuple(map(int, np.unravel_index(cell, [sizes[d] for d in s]))), n
+
+    return len(starts), found()

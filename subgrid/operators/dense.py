@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections import defaultdict
+from collections.abc import Iterable
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -58,17 +59,31 @@ def is_dense(n: int, limit: int, tau, n_rows: int, strict: bool) -> bool:
     return n > limit or (n == limit and n > 0 and exact(tau) * n_rows == limit)
 
 
+def space_candidates(known: Iterable[Unit], against: Iterable[Unit] | None = None, inside: list[tuple[int, ...]] | None = None, most: int | None = None) -> tuple[int, int, dict[tuple[int, ...], np.ndarray | None]]:
+    """How many pairs the plain join makes, how many candidates the next level has, and these by subspace as rows of bins: None beyond ``most`` candidates. ``inside``: only subspaces of these."""
+    spaces = cand.by_space(known)
+    if not spaces:
+        return 0, 0, {}
+    checked = spaces if against is None else cand.by_space(against)
+    base = 1 + max(int(rows.max()) for rows in [*spaces.values(), *checked.values()])
+    n, found = 0, {}
+    for s in cand.join_spaces(checked):
+        if s[:-1] in spaces and s[:-2] + s[-1:] in spaces and (inside is None or any(set(s) <= set(x) for x in inside)):
+            rows = cand.join_units(s, spaces, checked, base)
+            n += len(rows)
+            if len(rows):
+                found[s] = rows if most is None or n <= most else None
+    return cand.count_joined(spaces), n, found
+
+
+def _units(found: dict[tuple[int, ...], np.ndarray]) -> list[Unit]:
+    return [tuple(zip(s, map(int, bins), strict=True)) for s, rows in found.items() for bins in rows]
+
+
 def local_candidates(known: list[Unit], against: set | list[Unit] | None = None) -> tuple[int, list[Unit]]:
     """Raw number and pruned list of the next level's candidates."""
-    items = sorted({x for u in known for x in u})
-    number = {x: i for i, x in enumerate(items)}
-    rows = np.array(sorted([number[x] for x in u] for u in known), np.int32).reshape(len(known), -1)
-    raw = cand.join_arrays(rows, np.array([d for d, _ in items]))
-    if against is not None:
-        inside = [[number[x] for x in u] for u in against if all(x in number for x in u)]
-        rows = np.array(inside, np.int32).reshape(len(inside), rows.shape[1])
-    kept = cand.prune_arrays(raw, rows) if len(raw) else raw
-    return len(raw), [tuple(items[i] for i in r) for r in kept]
+    raw, _, found = space_candidates(known, against)
+    return raw, _units(found)
 
 
 def find_dense_units(binned: DataFrame, grid: Grid, tau, *, scaling: str = "reference_max", strict: bool = True, max_k: int | None = None, prune_how: str | None = None, prune_from_level: int = 2, prune_against: str = "dense", prune_units: str = "count", bits: str = "zero", counting_how: str = "auto", batch: int | None = None, levels_per_pass: int = 1, subspaces: list[tuple[int, ...]] | None = None, max_candidates: int = 5_000_000) -> DenseUnits:
@@ -76,7 +91,8 @@ def find_dense_units(binned: DataFrame, grid: Grid, tau, *, scaling: str = "refe
 
     One pass over the rows a level (``levels_per_pass`` > 1 counts candidates of candidates in the same pass). ``prune_how``: None,
     ``mdl`` or ``top:q`` (the best share q of subspaces). ``batch`` counts that many candidates at a time. ``counting_how='cells'`` first merges rows with equal
-    bins and drops bins that no unit uses. The driver holds units and candidates only; too many raise ValueError.
+    bins and drops bins that no unit uses. ``'histogram'`` counts all cells of the candidate subspaces, and ``'auto'`` does so on levels where these hold so many candidates that listing them costs more.
+    The driver holds dense units and listed candidates only; too many raise ValueError.
     """
     if prune_against not in ("dense", "candidates"):
         raise ValueError(f"prune_against {prune_against}")
@@ -90,12 +106,29 @@ def find_dense_units(binned: DataFrame, grid: Grid, tau, *, scaling: str = "refe
         _close(out, 1, found, (len(found), len(found)), 1, "one", t0, prune_how, prune_from_level, prune_units, bits)
         k, candidates_below = 1, list(found)
         limits: dict[tuple, int] = {}
+        n_bins = [d.n_bins for d in grid.dims]
         while found and (max_k is None or k < max_k):
             live = [u for u in found if tuple(d for d, _ in u) in out.kept[k]]
             if subspaces is not None:
                 live = [u for u in live if any({d for d, _ in u} <= set(s) for s in subspaces)]
             t0, pending, base, against = time.time(), [], live, (candidates_below if prune_against == "candidates" and k > 1 else None)
             sizes = []
+            cells = max((counting.histogram_cells(s, n_bins) for s in cand.join_spaces(cand.by_space(live))), default=0) if levels_per_pass == 1 and against is None and prune_against == "dense" and batch is None and counting_how in ("auto", "histogram") else 0
+            if cells and (cells <= counting.CELLS or counting_how == "histogram"):
+                raw, n_wanted, spaces = space_candidates(live, None, subspaces, 0 if counting_how == "histogram" else counting.LISTED)
+                if not spaces:
+                    break
+                if n_wanted > counting.LISTED or counting_how == "histogram":
+                    if len(spaces) > max_candidates:
+                        raise ValueError(f"{len(spaces)} candidate subspaces at level {k + 1} exceed max_candidates={max_candidates}: raise tau or prune")
+                    k, found = k + 1, {}
+                    limits |= {s: threshold(grid, s, tau, n_rows, scaling) for s in spaces if s not in limits}
+                    n_passes, dense_cells = counting.count_spaces(rows, list(spaces), n_bins, [limits[s] + strict for s in spaces])
+                    for s, cell, n in dense_cells:
+                        if is_dense(n, limits[s], tau, n_rows, strict):
+                            found[tuple(zip(s, cell, strict=True))] = n
+                    _close(out, k, found, (raw, n_wanted), n_passes, "histogram", t0, prune_how, prune_from_level, prune_units, bits)
+                    continue
             for step in range(levels_per_pass):
                 if not base or (max_k is not None and k + step >= max_k):
                     break

@@ -34,7 +34,7 @@ def small(spark):
     return rows, df, grid
 
 
-@pytest.mark.parametrize("how", ["auto", "cells", "subspace", "bitmap", "cube"])
+@pytest.mark.parametrize("how", ["auto", "cells", "subspace", "bitmap", "cube", "histogram"])
 def test_dense_units_equal_brute_force(small, how):
     rows, df, grid = small
     found = dense.find_dense_units(df, grid, "0.05", counting_how=how)
@@ -48,6 +48,18 @@ def test_variants_of_the_search(small, options):
     assert {u: n for level in found.levels.values() for u, n in level.items()} == brute(rows, 4, 15)
 
 
+def test_histograms_of_many_candidates(small, monkeypatch):
+    rows, df, grid = small
+    monkeypatch.setattr(counting, "LISTED", 3)
+    monkeypatch.setattr(counting, "COUNTERS", 300)
+    for data in (df, df.repartition(5), counting.build_cells(df)):
+        found = dense.find_dense_units(data, grid, "0.05")
+        assert {u: n for level in found.levels.values() for u, n in level.items()} == brute(rows, 4, 15)
+        assert "histogram" in {r[7] for r in found.stats} and max(r[6] for r in found.stats) > 1
+    listed = [r[:6] for r in dense.find_dense_units(df, grid, "0.05", counting_how="bitmap").stats]
+    assert [r[:6] for r in dense.find_dense_units(df, grid, "0.05").stats][: len(listed)] == listed
+
+
 def test_two_pass_and_maximal(small):
     rows, df, grid = small
     want = brute(rows, 4, 15)
