@@ -12,11 +12,13 @@ _held: list[str] = []
 
 
 def settle(df: DataFrame) -> DataFrame:
-    """``checkpoint()`` into the folder of ``spark.checkpoint.dir``; a temporary folder is set only where that is unset."""
+    """``checkpoint()`` into the folder of ``spark.checkpoint.dir``; where that is unset, a temporary folder in local mode, else RuntimeError."""
     context = df.sparkSession.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
         found = df.sparkSession.conf.get("spark.checkpoint.dir", None)
         if not found:
+            if context.master.split("[")[0] != "local":
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             if not _held:
                 _held.append(tempfile.mkdtemp(prefix="subgrid-"))
                 atexit.register(shutil.rmtree, _held[0], True)
