@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from subgrid.llm import decontaminate, hash_tree, jaccard_join, language, pfair_mix
 from subgrid.llm.common import cut
 
-#: Rows of the operators can't be expressed in SQL: tests hold each stage against a brute-force version.
+#: Language ID and the tree's hashes can't be expressed in SQL: tests/llm/test_brute.py holds each stage against a plain version.
 ORACLE_SQL = None
 #: Target weights of the sources in the mixture; None: equal.
 TARGETS: dict[str | None, float] | None = None
@@ -27,7 +27,10 @@ def _in_small_batches(spark: SparkSession, rows: int = 500) -> None:
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows whose language can be told: texts without letters (or null) and texts between two codewords go."""
+    """Rows whose language can be told: texts without letters (or null) and texts between two codewords go.
+
+    The model learns from the stage's own rows with a language. Repeated rows are judged alike; empty table: no rows; a column named like one of ``language.identify`` raises ValueError.
+    """
     _in_small_batches(spark)
     model = language.fit(docs.where(~language.is_held_out(F.col("doc_id"))))
     found = language.identify(docs, model)
@@ -41,13 +44,13 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in which no window of ten words of a benchmark item occurs; clean ones are left as they are."""
+    """Documents in which no window of ten words of a benchmark item occurs; clean ones are left as they are. Null and empty texts stay; repeated rows are judged alike; empty table: no rows."""
     _in_small_batches(spark)
     return decontaminate.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All rows, laid out in the order of the mixture with the target weights ``TARGETS``."""
+    """All rows, laid out in the order of the mixture with the target weights ``TARGETS``. Null sources are a source of their own; rows that repeat a doc_id stand together; empty table: no rows."""
     return pfair_mix.in_mixed_order(docs, TARGETS)
 
 
