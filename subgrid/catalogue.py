@@ -50,9 +50,12 @@ def rows_of(spark, folder, name) -> DataFrame:
 
 
 def search(spark, folder, name, tau, xi=10, **options):
-    df = rows_of(spark, folder, name)
-    grid = infer_grid(df, list(PROFILES[name].dims), xi)
-    return grid, dense.find_dense_units(assign_bins(df, grid), grid, tau, **options)
+    df = rows_of(spark, folder, name).persist()
+    try:
+        grid = infer_grid(df, list(PROFILES[name].dims), xi)
+        return grid, dense.find_dense_units(assign_bins(df, grid), grid, tau, **options)
+    finally:
+        df.unpersist()
 
 
 def units(spark, folder, name, tau, **options) -> DataFrame:
@@ -165,11 +168,21 @@ def dense_units_two_pass(spark, folder):
     return shown(dense.two_pass_local(assign_bins(df, grid), grid, "0.005").frame(spark), "n")
 
 
-@query("dense_units_sampled")
+@query("dense_units_sampled", "SELECT 0::BIGINT AS n_false, true AS recall_of_95_percent")
 def dense_units_sampled(spark, folder):
+    """Units found from a sample of half the rows, held against those of all rows."""
     df = rows_of(spark, folder, "events")
     grid = infer_grid(df, list(PROFILES["events"].dims))
-    return shown(dense.sample_then_verify(assign_bins(df, grid), grid, "0.01", 0.5).frame(spark), "n")
+    binned = assign_bins(df, grid)
+    got, want = ({(u, n) for level in found.levels.values() for u, n in level.items()} for found in (dense.sample_then_verify(binned, grid, "0.01", 0.5), dense.find_dense_units(binned, grid, "0.01")))
+    return spark.createDataFrame([(len(got - want), len(got & want) >= 0.95 * len(want))], "n_false long, recall_of_95_percent boolean")
+
+
+@query("level_counts_events", f"WITH {u_ctes('events', TAU['events'])} SELECT CAST(k AS BIGINT) AS k, count(*) AS n_dense, count(DISTINCT sub) AS n_subspaces, 1::BIGINT AS passes FROM u GROUP BY k")
+def level_counts_events(spark, folder):
+    """Dense units, subspaces that hold them, and passes over the rows, by level."""
+    levels = search(spark, folder, "events", TAU["events"])[1].level_frame(spark)
+    return levels.where("n_dense > 0").select(F.col("k").cast("long").alias("k"), "n_dense", "n_subspaces", F.col("passes").cast("long").alias("passes"))
 
 
 @query("dense_units_maximal", f"WITH {u_ctes('docs', '0.05')} SELECT {S.shown('a.k', 'a.sub', 'a.bins')}, a.n FROM u a WHERE NOT EXISTS (SELECT 1 FROM u b WHERE b.k > a.k AND list_has_all(b.items, a.items))")
@@ -288,7 +301,32 @@ def dense_units_mdl_docs(spark, folder):
     return shown(units(spark, folder, "docs", "0.02", prune_how="mdl", max_k=3), "n")
 
 
-@query("pruned_share_readings")
+def _readings_sql(name: str, tau: str) -> str:
+    """Shares of pruned subspaces at levels 2 and 3 for all readings of the code length: level 3 is what candidates from kept subspaces leave."""
+    parts = []
+    for unit in ("count", "percent"):
+        for reading in ("zero", "plus1"):
+            x = "coverage" if unit == "count" else "100 * coverage // (SELECT count(*) FROM p)"
+            b = "log2(1 + {z}::DOUBLE)" if reading == "plus1" else _BIT
+            tag = f"{unit[0]}{reading[0]}"
+
+            def cuts(source: str, at: str, x=x, b=b) -> str:
+                return (
+                    f", cov{at} AS (SELECT sub, sum(n) AS coverage FROM {source} GROUP BY sub), rk{at} AS (SELECT sub, CAST({x} AS BIGINT) AS x, row_number() OVER (ORDER BY coverage DESC, sub) AS i FROM cov{at})"
+                    f", hd{at} AS (SELECT *, sum(x) OVER (ORDER BY i) AS head, sum(x) OVER () AS total, count(*) OVER () AS m FROM rk{at})"
+                    f", ct{at} AS (SELECT i, CAST((head + i - 1) // i AS BIGINT) AS a, CAST((total - head + m - i - 1) // (m - i) AS BIGINT) AS b FROM hd{at} WHERE i < m)"
+                    f", ln{at} AS (SELECT c.i, round(sum(CASE WHEN r.i <= c.i THEN {b.format(z='abs(r.x - c.a)')} ELSE {b.format(z='abs(r.x - c.b)')} END) + {b.format(z='c.a')} + {b.format(z='c.b')}, 6) AS code FROM ct{at} c, rk{at} r GROUP BY c.i, c.a, c.b)"
+                    f", keep{at} AS (SELECT sub FROM rk{at} WHERE i <= coalesce((SELECT i FROM ln{at} ORDER BY code, i DESC LIMIT 1), i))"
+                    f", share{at} AS (SELECT round(1 - (SELECT count(*) FROM keep{at})::DOUBLE / count(*), 6) AS share FROM rk{at} HAVING count(*) > 0)"
+                )
+
+            kept = f"two{tag} AS MATERIALIZED (SELECT items FROM u WHERE k = 2 AND sub IN (SELECT sub FROM keep{tag}2))"
+            three = f"three{tag} AS MATERIALIZED (SELECT * FROM u WHERE k = 3 AND items[1:2] IN (SELECT items FROM two{tag}) AND [items[1], items[3]] IN (SELECT items FROM two{tag}) AND items[2:3] IN (SELECT items FROM two{tag}))"
+            parts.append((cuts("(SELECT * FROM u WHERE k = 2)", f"{tag}2") + f", {kept}, {three}" + cuts(f"three{tag}", f"{tag}3"), "".join(f" UNION ALL SELECT '{unit}', '{reading}', {k}, share FROM share{tag}{k}" for k in (2, 3)) + f" UNION ALL SELECT '{unit}', '{reading}', 1, 0.0"))
+    return f"WITH {u_ctes(name, tau, max_k=3)}{''.join(c for c, _ in parts)} SELECT * FROM (SELECT '' AS units, '' AS bits, 0::BIGINT AS k, 0.0::DOUBLE AS share WHERE false{''.join(q for _, q in parts)})"
+
+
+@query("pruned_share_readings", _readings_sql("docs", "0.02"))
 def pruned_share_readings(spark, folder):
     df = rows_of(spark, folder, "docs")
     grid = infer_grid(df, list(PROFILES["docs"].dims))
@@ -297,7 +335,7 @@ def pruned_share_readings(spark, folder):
     for unit in ("count", "percent"):
         for bits in ("zero", "plus1"):
             got = dense.find_dense_units(binned, grid, "0.02", prune_how="mdl", prune_units=unit, bits=bits, max_k=3)
-            part = measures.pruned_share(got.level_frame(spark)).select(F.lit(unit).alias("units"), F.lit(bits).alias("bits"), "k", F.round("share", 6).alias("share"))
+            part = measures.pruned_share(got.level_frame(spark)).select(F.lit(unit).alias("units"), F.lit(bits).alias("bits"), F.col("k").cast("long").alias("k"), F.round("share", 6).alias("share"))
             out = part if out is None else out.unionByName(part)
     return out
 
@@ -503,6 +541,13 @@ def flagship(spark, folder):
     return result.descriptions
 
 
+@query("descriptions_lineorder_counts", f"WITH RECURSIVE {S.units_ctes(PROFILES['lineorder9'].sql, list(PROFILES['lineorder9'].dims), '0.01')}, {S.clusters_ctes()}, t AS (SELECT DISTINCT sub FROM cl) SELECT CAST(any_value(k) AS BIGINT) AS k, array_to_string(sub, ',') AS subspace, CAST(cluster_id AS BIGINT) AS cluster_id, count(*) AS n_units, CAST(sum(n) AS BIGINT) AS n_points FROM cl WHERE NOT EXISTS (SELECT 1 FROM t WHERE len(t.sub) > len(cl.sub) AND list_has_all(t.sub, cl.sub)) GROUP BY sub, cluster_id")
+def descriptions_lineorder_counts(spark, folder):
+    """Clusters that the flagship describes, with their units and rows."""
+    found = flagship(spark, folder)
+    return found.select(F.col("k").cast("long").alias("k"), csv("subspace").alias("subspace"), F.col("cluster_id").cast("long").alias("cluster_id"), F.col("n_units").cast("long").alias("n_units"), F.col("n_points").cast("long").alias("n_points"))
+
+
 def _report(mode: str, condition: str) -> None:
     @query(f"report_{mode}", f"{c_ctes('docs')}, s AS (SELECT DISTINCT k, sub, cluster_id FROM cl) SELECT CAST(k AS BIGINT) AS k, array_to_string(sub, ',') AS subspace, CAST(cluster_id AS BIGINT) AS cluster_id FROM s WHERE {condition}")
     def run(spark, folder):
@@ -539,14 +584,17 @@ def lift_customer(spark, folder):
     return measures.lift(c, grid, found.n_rows).select(csv("subspace").alias("subspace"), F.col("cluster_id").cast("long").alias("cluster_id"), F.round("lift", 6).alias("lift"))
 
 
-@query("lift_independence_customer")
+_ONE = " UNION ALL ".join(f"SELECT {i * 1000} + b{i} AS item, count(*) AS m FROM c WHERE b{i} IS NOT NULL GROUP BY b{i}" for i in range(len(PROFILES["customer"].dims)))
+
+
+@query("lift_independence_customer", f"{c_ctes('customer')}, one AS ({_ONE}), parts AS (SELECT sub, cluster_id, bins, n, unnest([z[1] * 1000 + z[2] FOR z IN list_zip(sub, bins)]) AS item FROM cl), shares AS (SELECT sub, cluster_id, bins, any_value(n) AS n, product(m::DOUBLE / (SELECT count(*) FROM p)) AS e FROM parts JOIN one USING (item) GROUP BY sub, cluster_id, bins) SELECT array_to_string(sub, ',') AS subspace, CAST(cluster_id AS BIGINT) AS cluster_id, round(sum(n)::DOUBLE / (SELECT count(*) FROM p) / sum(e), 6) AS lift FROM shares GROUP BY sub, cluster_id")
 def lift_independence_customer(spark, folder):
     df = rows_of(spark, folder, "customer")
     grid = infer_grid(df, list(PROFILES["customer"].dims))
     binned = assign_bins(df, grid)
     found = dense.find_dense_units(binned, grid, CLUSTER_TAU["customer"])
     c = components.connected(found.frame(spark))
-    return measures.lift(c, grid, found.n_rows, counting.level_one(binned)).select(csv("subspace").alias("subspace"), "cluster_id", F.round("lift", 6).alias("lift"))
+    return measures.lift(c, grid, found.n_rows, counting.level_one(binned)).select(csv("subspace").alias("subspace"), F.col("cluster_id").cast("long").alias("cluster_id"), F.round("lift", 6).alias("lift"))
 
 
 def _sweep_sql() -> str:
@@ -615,39 +663,80 @@ for _name in ("p5", "p10", "p20"):
     _recovery(_name, "0.02")
 
 
-def _hidden(k: int) -> None:
-    @query(f"hidden_cluster_k{k}", f"SELECT {k}::BIGINT AS highest, 1::BIGINT AS n_found")
+def _operating_point(d: int) -> None:
+    """Five 5-d clusters at tau = 0.5%, where every pair of bins is dense."""
+    planted = PLANTED[f"p{d}"]
+
+    @query(f"planted_operating_point_d{d}", "SELECT 5::BIGINT AS n_true, 5::BIGINT AS n_found, 1.0::DOUBLE AS worst_jaccard")
+    def run(spark, folder):
+        from subgrid.sources.planted import plant, truth
+
+        grid = planted.grid()
+        rows = plant(load(spark, folder, "events").select(F.col("event_id").alias("id")), planted, how="xx")
+        found = dense.find_dense_units(assign_bins(rows, grid), grid, "0.005").frame(spark)
+        r = measures.recovery(components.connected(found.where("k = 5")), truth(spark, planted))
+        return r.agg(F.count(F.lit(1)).alias("n_true"), F.count_if("found").alias("n_found"), F.min("jaccard").alias("worst_jaccard"))
+
+
+for _d in (10, 20, 50):
+    _operating_point(_d)
+
+_PLANTED_SPACES = ", ".join(str(sorted(dict(b))) for b in PLANTED["p10"].boxes)
+
+
+@query("planted_extra_clusters", f"WITH RECURSIVE {S.units_ctes(workloads.planted_sql('p10'), _P10_DIMS, '0.005', bounds=(0, 100))}, {S.clusters_ctes().replace('FROM u)', 'FROM u WHERE k = 5)')}, s AS (SELECT sub, cluster_id, count(*) AS c FROM cl GROUP BY sub, cluster_id) SELECT count(*) FILTER (sub NOT IN ({_PLANTED_SPACES})) AS n_extra, count(*) FILTER (sub NOT IN ({_PLANTED_SPACES}) AND c = 1) AS n_of_one_unit FROM s")
+def planted_extra_clusters(spark, folder):
+    """Clusters of five dims in no planted subspace, and those of a single unit."""
+    found = planted_search(spark, folder, "p10", "0.005")[1].frame(spark).where("k = 5")
+    spaces = F.array(*[F.array(*[F.lit(j) for j in sorted(dict(b))]) for b in PLANTED["p10"].boxes])
+    own = components.connected(found).groupBy("subspace", "cluster_id").agg(F.count(F.lit(1)).alias("c")).where(~F.array_contains(spaces, F.col("subspace")))
+    return own.agg(F.count(F.lit(1)).alias("n_extra"), F.count_if(F.col("c") == 1).alias("n_of_one_unit"))
+
+
+
+def _hidden(query_name: str, k: int, d: int, tau: str, highest: int) -> None:
+    """One cluster of k of d dims; ``highest``: dims of the highest dense units, as dims of no cluster may add to the cluster's."""
+
+    @query(query_name, f"SELECT {highest}::BIGINT AS highest, 1::BIGINT AS n_found")
     def run(spark, folder):
         from subgrid.sources.planted import plant, truth
 
-        planted = workloads.hidden(k, 15)
+        planted = workloads.hidden(k, d)
         grid = planted.grid()
         rows = plant(load(spark, folder, "events").select(F.col("event_id").alias("id")), planted, how="xx")
-        found = dense.find_dense_units(assign_bins(rows, grid), grid, "0.03").frame(spark)
+        found = dense.find_dense_units(assign_bins(rows, grid), grid, tau).frame(spark)
         r = measures.recovery(components.connected(found.where(F.col("k") == k)), truth(spark, planted)).agg(F.count_if("found").alias("n_found"))
         return found.agg(F.max("k").cast("long").alias("highest")).crossJoin(r)
 
 
-for _k in (3, 4, 5, 6, 7, 8):
-    _hidden(_k)
+for _k in range(3, 11):
+    _hidden(f"hidden_cluster_k{_k}", _k, 15, "0.03", _k)
+for _k in (3, 4):
+    _hidden(f"hidden_cluster_k{_k}_d50", _k, 50, workloads.HIDDEN_TAU[_k], _k + 1)
 
 
-@query("planted_pruning_p20")
-def planted_pruning_p20(spark, folder):
-    """Pruned share by level and planted clusters left, for all readings of the description-length cut."""
-    from subgrid.sources.planted import truth
+def _pruning(d: int, tau: str, max_k: int | None) -> None:
+    @query(f"planted_pruning_p{d}")
+    def run(spark, folder):
+        """Pruned share by level and planted clusters left, for all readings of the description-length cut."""
+        from subgrid.sources.planted import truth
+
+        planted = PLANTED[f"p{d}"]
+        grid = planted.grid()
+        binned = assign_bins(workloads.planted_rows(spark, folder, f"p{d}", how="xx"), grid).persist()
+        out = None
+        for unit in ("count", "percent"):
+            for bits in ("zero", "plus1"):
+                got = dense.find_dense_units(binned, grid, tau, prune_how="mdl", prune_units=unit, bits=bits, max_k=max_k)
+                left = measures.recovery(components.connected(got.frame(spark).where("k = 5")), truth(spark, planted)).where("found").count()
+                part = measures.pruned_share(got.level_frame(spark)).select(F.lit(unit).alias("units"), F.lit(bits).alias("bits"), "k", F.round("share", 6).alias("share"), F.lit(left).alias("n_found"))
+                out = part if out is None else out.unionByName(part)
+        binned.unpersist()
+        return out
 
-    planted = PLANTED["p20"]
-    grid = planted.grid()
-    binned = assign_bins(workloads.planted_rows(spark, folder, "p20", how="xx"), grid)
-    out = None
-    for unit in ("count", "percent"):
-        for bits in ("zero", "plus1"):
-            got = dense.find_dense_units(binned, grid, "0.02", prune_how="mdl", prune_units=unit, bits=bits)
-            left = measures.recovery(components.connected(got.frame(spark)), truth(spark, planted)).where("found").count()
-            part = measures.pruned_share(got.level_frame(spark)).select(F.lit(unit).alias("units"), F.lit(bits).alias("bits"), "k", F.round("share", 6).alias("share"), F.lit(left).alias("n_found"))
-            out = part if out is None else out.unionByName(part)
-    return out
+
+_pruning(20, "0.02", None)
+_pruning(50, "0.005", None)
 
 
 @query("planted_thin_boxes", f"WITH {S.units_ctes(workloads.planted_sql('thin'), ['a0', 'a1', 'a2'], '0.1', bounds=(0, 100))} {UNITS_SQL}")
@@ -684,11 +773,21 @@ def _svd(query_name: str, make, dims: list[str]) -> None:
         return baselines.svd_ratio(make(spark, folder), dims).select("k", F.round("eigenvalue", 3).alias("eigenvalue"), F.round("r", 6).alias("r"))
 
 
-for _d in (10, 20, 30, 50):
+for _d in (10, 20, 30, 40, 50):
     _svd(f"svd_ratio_d{_d}", lambda spark, folder, d=_d: workloads.planted_rows(spark, folder, f"p{d}"), [f"a{j}" for j in range(_d)])
 _svd("svd_ratio_embeddings", lambda spark, folder: rows_of(spark, folder, "emb52"), list(PROFILES["emb52"].dims))
 
 
+@query("svd_table")
+def svd_table(spark, folder):
+    """Variance kept by half the axes, by all but five and by all but one, by dimensionality."""
+    out = []
+    for d in (10, 20, 30, 40, 50):
+        value, _ = baselines.principal_axes(workloads.compared_rows(spark, folder, d), [f"a{j}" for j in range(d)])
+        out.append((d, *(round(float(value[:k].sum() / value.sum()), 3) for k in (d // 2, d - 5, d - 1))))
+    return spark.createDataFrame(out, "d long, r_half double, r_less_5 double, r_less_1 double")
+
+
 @query("svd_ratio_uncentred")
 def svd_ratio_uncentred(spark, folder):
     return baselines.svd_ratio(workloads.planted_rows(spark, folder, "p10"), _P10_DIMS, centred=False).select("k", F.round("r", 6).alias("r"))
@@ -738,30 +837,58 @@ def _tree(name: str) -> None:
 for _name in ("p5", "p10", "p20"):
     _tree(_name)
 
-_REACH = """WITH RECURSIVE x AS (SELECT event_id AS id, value * 10 AS a, user_id::DOUBLE AS b FROM events WHERE event_id < 1000),
-n AS (SELECT p.id AS a, q.id AS b FROM x p JOIN x q ON (p.a - q.a) * (p.a - q.a) + (p.b - q.b) * (p.b - q.b) <= 25.0),
-core AS (SELECT a AS id FROM n GROUP BY a HAVING count(*) >= 4),
-e AS (SELECT n.a, n.b FROM n JOIN core p ON p.id = n.a JOIN core q ON q.id = n.b),
-r(a, b) AS (SELECT id, id FROM core UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a),
-lab AS (SELECT a AS id, min(b) AS label FROM r GROUP BY a),
+
+def _tree_table(d: int, sql: str | None) -> None:
+    @query(f"summary_tree_true_d{d}", sql)
+    def run(spark, folder):
+        """Clusters that summary-tree clustering reports given the right number, and planted ones among them by centre and size."""
+        from subgrid.sources.planted import centres
+
+        df = workloads.compared_rows(spark, folder, d)
+        got = baselines.summary_tree(df, [f"a{j}" for j in range(d)], 5, radius=2.0 * d**0.5, outliers=0.25).collect()
+        n = measures.centre_match([r["centre"] for r in got], [r["size"] for r in got], *centres(workloads.COMPARED[d], df.count()), 100.0)
+        return spark.createDataFrame([(d, len(got), n)], "d long, n_found long, n_true long")
+
+
+for _d in (5, 10, 20, 30, 40, 50):
+    _tree_table(_d, f"SELECT {_d}::BIGINT AS d, 5::BIGINT AS n_found, 5::BIGINT AS n_true" if _d <= 10 else None)
+
+_REACH = """WITH RECURSIVE x AS (SELECT event_id AS id, value * 10 AS a, user_id::DOUBLE AS b, floor(user_id / 5.0) AS c FROM events),
+n AS MATERIALIZED (SELECT p.id AS a, q.id AS b FROM x p JOIN (SELECT *, unnest([c - 1, c, c + 1]) AS cc FROM x) q ON p.c = q.cc WHERE (p.a - q.a) * (p.a - q.a) + (p.b - q.b) * (p.b - q.b) <= 25.0),
+core AS MATERIALIZED (SELECT a AS id FROM n GROUP BY a HAVING count(*) >= 4),
+e AS MATERIALIZED (SELECT n.a, n.b FROM n JOIN core p ON p.id = n.a JOIN core q ON q.id = n.b),
+lab(id, label) USING KEY (id) AS (SELECT id, id FROM core UNION SELECT e.b, min(l.label) FROM lab l JOIN e ON e.a = l.id JOIN recurring.lab o ON o.id = e.b WHERE l.label < o.label GROUP BY e.b),
 bord AS (SELECT n.a AS id, min(lab.label) AS label FROM n JOIN lab ON lab.id = n.b WHERE n.a NOT IN (SELECT id FROM core) GROUP BY n.a)
 SELECT x.id, coalesce(lab.label, bord.label) AS cluster_id, CASE WHEN lab.id IS NOT NULL THEN 'core' WHEN bord.id IS NOT NULL THEN 'border' ELSE 'noise' END AS role FROM x LEFT JOIN lab ON lab.id = x.id LEFT JOIN bord ON bord.id = x.id"""
 
 
 @query("density_reach_2d", _REACH)
 def density_reach_2d(spark, folder):
-    df = load(spark, folder, "events").where("event_id < 1000").select("event_id", (F.col("value") * 10).alias("a"), F.col("user_id").cast("double").alias("b"))
+    df = load(spark, folder, "events").select("event_id", (F.col("value") * 10).alias("a"), F.col("user_id").cast("double").alias("b"))
     return baselines.density_reach(df, "event_id", ["a", "b"], 5.0, 4)
 
 
-@query("density_reach_planted")
-def density_reach_planted(spark, folder):
-    df = workloads.planted_rows(spark, folder, "p5").where("id < 2000")
-    out = None
-    for eps in (8.0, 12.0, 16.0):
-        c = baselines.density_reach(df, "id", [f"a{j}" for j in range(5)], eps, 8).groupBy(F.lit(eps).alias("eps"), "role").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("cluster_id").alias("clusters"))
-        out = c if out is None else out.unionByName(c)
-    return out
+def _reach(d: int, radii: tuple[float, ...], sql: str | None) -> None:
+    @query(f"density_reach_true_d{d}", sql)
+    def run(spark, folder):
+        """At the radius that finds most planted clusters by centre and size: clusters of a hundredth of the rows, and planted ones among them."""
+        from subgrid.sources.planted import centres
+
+        dims = [f"a{j}" for j in range(d)]
+        df = workloads.compared_rows(spark, folder, d).persist()
+        n, found = df.count(), []
+        pairs = baselines.settle(baselines.near_pairs(df, "id", dims, max(radii)))
+        for eps in radii:
+            own = baselines.density_reach(df, "id", dims, eps, 8, pairs).where("cluster_id IS NOT NULL").join(df, "id")
+            got = own.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("size"), F.array(*[F.avg(c) for c in dims]).alias("centre")).where(F.col("size") >= n / 100).collect()
+            found.append((measures.centre_match([r["centre"] for r in got], [r["size"] for r in got], *centres(workloads.COMPARED[d], n), 100.0), len(got)))
+        df.unpersist()
+        best = max(found)
+        return spark.createDataFrame([(d, best[1], best[0])], "d long, n_found long, n_true long")
+
+
+for _d, _radii in ((5, (8.0,)), (7, (14.0,)), (8, (20.0, 26.0)), (10, (30.0, 36.0))):
+    _reach(_d, _radii, f"SELECT {_d}::BIGINT AS d, 5::BIGINT AS n_found, 5::BIGINT AS n_true" if _d <= 7 else None)
 
 
 @query("rules_customer", f"WITH {u_ctes('customer', '0.02')}, hd AS (SELECT items, n, unnest(items) AS head FROM u WHERE k > 1), bd AS (SELECT *, [x FOR x IN items IF x <> head] AS body FROM hd) SELECT array_to_string(bd.body, ',') AS body, CAST(bd.head AS BIGINT) AS head, bd.n, round(bd.n::DOUBLE / u.n, 6) AS confidence FROM bd JOIN u ON u.items = bd.body WHERE bd.n::DOUBLE / u.n >= 0.5")
@@ -807,15 +934,21 @@ def staircase_accesses(spark, folder):
     return spark.createDataFrame(rows, "side int, n long, components long, growth long, removal long")
 
 
-def _summary(name: str, tau: str, max_k: int | None = None) -> None:
-    @query(f"summary_{name}")
+def _summary_sql(name: str, tau: str) -> str:
+    """Highest dims of clusters, and clusters there."""
+    top = S.clusters_ctes().replace("FROM u)", "FROM u WHERE k = (SELECT max(k) FROM u))")
+    return f"WITH RECURSIVE {u_ctes(name, tau)}, {top} SELECT '{name}' AS name, {len(PROFILES[name].dims)} AS dims, max(k) AS highest, count(DISTINCT (sub, cluster_id)) AS clusters FROM cl"
+
+
+def _summary(name: str, tau: str, max_k: int | None = None, sql: bool = False) -> None:
+    @query(f"summary_{name}", _summary_sql(name, tau).replace(f"{len(PROFILES[name].dims)} AS dims, max(k) AS highest", f"{len(PROFILES[name].dims)}::BIGINT AS dims, CAST(max(k) AS BIGINT) AS highest") if sql else None)
     def run(spark, folder):
         grid, found = search(spark, folder, name, tau, max_k=max_k)
-        return spark.createDataFrame([measures.summary_row(name, grid, components.connected(found.frame(spark)))], "name string, dims int, highest int, clusters long")
+        return spark.createDataFrame([measures.summary_row(name, grid, components.connected(found.frame(spark)))], "name string, dims long, highest long, clusters long")
 
 
-_summary("lineorder9", "0.01")
-_summary("docs", "0.01")
+_summary("lineorder9", "0.01", sql=True)
+_summary("docs", "0.01", sql=True)
 _summary("emb52", "0.05")
 _summary("part24", "0.2", 3)
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 import pandas as pd
@@ -15,6 +14,7 @@ from subgrid import sqltext as S
 from subgrid.functions.domains import infer_grid
 from subgrid.functions.grid import Dimension, Grid, assign_bins
 from subgrid.operators import counting, dense
+from subgrid.session import shared_folder
 from subgrid.sources import load
 from subgrid.sources.planted import PlantedSource
 from subgrid.workloads import PROFILES
@@ -35,8 +35,7 @@ def query(name: str, sql: str | None = None):
 
 def _folder(spark) -> str:
     """A folder for written tables: the shared one where it is set."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir") or "file://" + tempfile.mkdtemp(prefix="subgrid-")
-    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
+    return f"{shared_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
 
 
 def _csv(c):
@@ -164,10 +163,10 @@ def join_cross_triangle(spark, folder):
     return r.alias("a").join(r.alias("b"), F.col("a.r_regionkey") <= F.col("b.r_regionkey")).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("join_asof_event_order", "SELECT e.event_id, max(o.o_orderkey) AS last_order FROM (SELECT event_id, user_id FROM events WHERE event_id < 2000) e JOIN orders o ON o.o_custkey = e.user_id AND o.o_orderkey <= e.event_id GROUP BY e.event_id")
+@query("join_asof_event_order", "SELECT e.event_id, max(o.o_orderkey) AS last_order FROM events e JOIN orders o ON o.o_custkey = e.user_id AND o.o_orderkey <= e.event_id GROUP BY e.event_id")
 def join_asof_event_order(spark, folder):
     """Latest earlier order of the event's user by key order: union of both sides and a running last value."""
-    events = load(spark, folder, "events").where("event_id < 2000").select(F.col("user_id").alias("who"), F.col("event_id").alias("at"), F.lit(1).alias("kind"), F.lit(None).cast("long").alias("order"))
+    events = load(spark, folder, "events").select(F.col("user_id").alias("who"), F.col("event_id").alias("at"), F.lit(1).alias("kind"), F.lit(None).cast("long").alias("order"))
     orders = load(spark, folder, "orders").select(F.col("o_custkey").alias("who"), F.col("o_orderkey").alias("at"), F.lit(0).alias("kind"), F.col("o_orderkey").cast("long").alias("order"))
     last = F.last("order", ignorenulls=True).over(Window.partitionBy("who").orderBy("at", "kind").rowsBetween(Window.unboundedPreceding, 0))
     return events.unionByName(orders).withColumn("last_order", last).where("kind = 1 AND last_order IS NOT NULL").select(F.col("at").alias("event_id"), "last_order")
@@ -205,9 +204,11 @@ def agg_distinct_cells(spark, folder):
     return assign_bins(df, infer_grid(df, list(PROFILES["lineitem"].dims))).select("b0", "b1", "b2").distinct().agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("agg_approx_distinct")
+@query("agg_approx_distinct", "SELECT count(DISTINCT l_partkey) AS parts, true AS near FROM lineitem")
 def agg_approx_distinct(spark, folder):
-    return load(spark, folder, "lineitem").agg(F.approx_count_distinct("l_partkey").alias("parts"))
+    """Distinct parts, and whether the sketch with a standard error of 2% is within three of them."""
+    exact, near = F.count_distinct("l_partkey"), F.approx_count_distinct("l_partkey", 0.02)
+    return load(spark, folder, "lineitem").agg(exact.alias("parts"), (F.abs(near - exact) <= 0.06 * exact).alias("near"))
 
 
 @query("agg_pivot_part_years", "SELECT l_returnflag, count(*) FILTER (year(l_shipdate) = 1994) AS y1994, count(*) FILTER (year(l_shipdate) = 1995) AS y1995 FROM lineitem GROUP BY l_returnflag")

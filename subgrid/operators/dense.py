@@ -86,6 +86,19 @@ def local_candidates(known: list[Unit], against: set | list[Unit] | None = None)
     return raw, _units(found)
 
 
+def _spread(rows: DataFrame, least: int = 20_000) -> tuple[int, DataFrame]:
+    """Number of rows, and the persisted rows themselves, dealt to as many partitions as there are cores if they lie in fewer: a small file is one partition, and every level would run in one task."""
+    own = F.sum("n") if "n" in rows.columns else F.count(F.lit(1))
+    n, held, parts = rows.groupBy(F.spark_partition_id()).agg(own.alias("n"), F.count(F.lit(1)).alias("rows")).agg(F.sum("n"), F.sum("rows"), F.count(F.lit(1))).first()
+    cores = rows.sparkSession.sparkContext.defaultParallelism
+    if (held or 0) < least or parts >= cores:
+        return n or 0, rows
+    dealt = rows.repartition(cores).persist()
+    dealt.count()
+    rows.unpersist()
+    return n, dealt
+
+
 def find_dense_units(binned: DataFrame, grid: Grid, tau, *, scaling: str = "reference_max", strict: bool = True, max_k: int | None = None, prune_how: str | None = None, prune_from_level: int = 2, prune_against: str = "dense", prune_units: str = "count", bits: str = "zero", counting_how: str = "auto", batch: int | None = None, levels_per_pass: int = 1, subspaces: list[tuple[int, ...]] | None = None, max_candidates: int = 5_000_000) -> DenseUnits:
     """All dense units of ``binned`` rows.
 
@@ -100,7 +113,7 @@ def find_dense_units(binned: DataFrame, grid: Grid, tau, *, scaling: str = "refe
     rows = counting.build_cells(binned) if counting_how == "cells" else binned
     rows = rows.persist()
     try:
-        n_rows = (rows.agg(F.sum("n")).first()[0] or 0) if "n" in rows.columns else rows.count()
+        n_rows, rows = _spread(rows)
         out = DenseUnits(n_rows)
         found = level1(rows, grid, n_rows, tau, scaling, strict)
         _close(out, 1, found, (len(found), len(found)), 1, "one", t0, prune_how, prune_from_level, prune_units, bits)
@@ -201,19 +214,17 @@ def _close(out: DenseUnits, k: int, found: dict[Unit, int], sizes: tuple[int, in
     out.stats.append((k, sizes[0], sizes[1], len(found), len(ranked), len(ranked) - keep, passes, how, round(time.time() - t0, 3)))
 
 
-def two_pass_local(binned: DataFrame, grid: Grid, tau, **options) -> DenseUnits:
-    """Two passes: each partition finds its own dense units with the same share, then all of these are counted once.
+def two_pass_local(binned: DataFrame, grid: Grid, tau, chunk: int = 1 << 20, max_units: int = 5_000_000, **options) -> DenseUnits:
+    """Two passes: each chunk of a partition finds its own dense units with the same share, then all of these are counted once.
 
-    A unit with more than tau of all rows has more than tau of the rows of some partition, so none is missed.
+    A unit with more than tau of all rows has more than tau of the rows of some chunk, so none is missed. A task holds ``chunk`` rows at most; more than ``max_units`` distinct local units raise ValueError.
     """
     cols = counting.bin_columns(binned)
     strict, scaling = options.get("strict", True), options.get("scaling", "reference_max")
+    kind = pa.list_(pa.struct([("dim", pa.int32()), ("bin", pa.int32())]))
 
-    def local(batches):
-        parts = list(batches)
-        table = pa.Table.from_batches(parts) if parts else None
-        if table is None or not table.num_rows:
-            return
+    def found_in(held: list[pa.RecordBatch]) -> list[Unit]:
+        table = pa.Table.from_batches(held)
         bins = np.stack([table.column(c).fill_null(-1).to_numpy().astype(np.int32) for c in cols], 1)
         n = len(bins)
         limit = lambda s: threshold(grid, s, tau, n, scaling)
@@ -224,11 +235,25 @@ def two_pass_local(binned: DataFrame, grid: Grid, tau, **options) -> DenseUnits:
             _, wanted = local_candidates(list(level))
             level = {u: m for u in wanted if is_dense(int((m := level[u[:-1]] & masks[u[-1]]).sum()), limit(tuple(d for d, _ in u)), tau, n, strict)}
             found += list(level)
-        kind = pa.list_(pa.struct([("dim", pa.int32()), ("bin", pa.int32())]))
-        yield pa.RecordBatch.from_arrays([pa.array([[{"dim": d, "bin": b} for d, b in u] for u in found], kind)], names=["items"])
+        return found
 
-    rows = binned.select(*cols).mapInArrow(local, "items array<struct<dim:int,bin:int>>").distinct().collect()
-    return _recount(binned, grid, tau, sorted((tuple((x["dim"], x["bin"]) for x in r["items"]) for r in rows), key=lambda u: (len(u), u)), strict, scaling)
+    def local(batches):
+        held, size = [], 0
+        known: set[Unit] = set()
+        for batch in batches:
+            held.append(batch)
+            size += batch.num_rows
+            if size >= chunk:
+                known.update(found_in(held))
+                held, size = [], 0
+        if size:
+            known.update(found_in(held))
+        yield pa.RecordBatch.from_arrays([pa.array([[{"dim": d, "bin": b} for d, b in u] for u in sorted(known)], kind)], names=["items"])
+
+    units = binned.select(*cols).mapInArrow(local, "items array<struct<dim:int,bin:int>>").distinct().limit(max_units + 1).collect()
+    if len(units) > max_units:
+        raise ValueError(f"more than {max_units} locally dense units: raise tau")
+    return _recount(binned, grid, tau, sorted((tuple((x["dim"], x["bin"]) for x in r["items"]) for r in units), key=lambda u: (len(u), u)), strict, scaling)
 
 
 def sample_then_verify(binned: DataFrame, grid: Grid, tau, fraction: float = 0.1, seed: int = 0, slack: float = 0.8, **options) -> DenseUnits:

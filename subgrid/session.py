@@ -6,22 +6,27 @@ import atexit
 import shutil
 import tempfile
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 _held: list[str] = []
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder of ``spark.checkpoint.dir``; where that is unset, a temporary one in local mode, else RuntimeError."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if found:
+        return found
+    if spark.sparkContext.master.split("[")[0] != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    if not _held:
+        _held.append(tempfile.mkdtemp(prefix="subgrid-"))
+        atexit.register(shutil.rmtree, _held[0], True)
+    return "file://" + _held[0]
+
+
 def settle(df: DataFrame) -> DataFrame:
-    """``checkpoint()`` into the folder of ``spark.checkpoint.dir``; where that is unset, a temporary folder in local mode, else RuntimeError."""
+    """``checkpoint()`` into the shared folder."""
     context = df.sparkSession.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
-        found = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        if not found:
-            if context.master.split("[")[0] != "local":
-                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
-            if not _held:
-                _held.append(tempfile.mkdtemp(prefix="subgrid-"))
-                atexit.register(shutil.rmtree, _held[0], True)
-            found = _held[0]
-        context.setCheckpointDir(found)
+        context.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint()

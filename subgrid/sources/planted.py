@@ -85,6 +85,15 @@ def replicate(ids: DataFrame, id_column: str, times: int, n: int) -> DataFrame:
     return ids.select(F.explode(F.sequence(F.lit(0), F.lit(times - 1))).alias("r"), id_column).select((F.col(id_column) + F.col("r") * F.lit(n)).alias("id"))
 
 
+def centres(planted: Planted, n_rows: int) -> tuple[list[list[float]], list[float]]:
+    """Centres of the boxes in the whole space, and how many of ``n_rows`` rows each has."""
+    out = []
+    for box in planted.boxes:
+        own = dict(box)
+        out.append([sum(own[j]) / 2 if j in own else 50.0 for j in range(planted.d)])
+    return out, [n_rows * 10 / 11 / len(planted.boxes)] * len(planted.boxes)
+
+
 def truth(spark: SparkSession, planted: Planted, xi: int = 10) -> DataFrame:
     """(truth_id, subspace, lo_bins, hi_bins) of the boxes."""
     rows = []

@@ -18,7 +18,7 @@ def bins_ctes(source: str, dims: list[str], xi: int | list[int] = 10, bounds: tu
             cells.append(f"CASE WHEN {c} >= {lo} AND {c} < {hi} THEN least({x - 1}, CAST(floor(({c} - {lo}) / ({hi} - {lo}) * {float(x)}::DOUBLE) AS INTEGER)) END AS b{i}")
         else:
             cells.append(f"CASE WHEN {c} IS NULL THEN NULL WHEN hi{i} <= lo{i} THEN 0 ELSE least({x - 1}, CAST(floor(({c} - lo{i}) / (hi{i} - lo{i}) * {float(x)}::DOUBLE) AS INTEGER)) END AS b{i}")
-    return f"p AS ({source}), g AS (SELECT {g} FROM p), c AS (SELECT {', '.join(cells)} FROM p, g)"
+    return f"p AS MATERIALIZED ({source}), g AS (SELECT {g} FROM p), c AS (SELECT {', '.join(cells)} FROM p, g)"
 
 
 def units_ctes(source: str, dims: list[str], tau, xi: int | list[int] = 10, bounds: tuple[float, float] | None = None, limits: str | None = None, max_k: int | None = None) -> str:
@@ -35,7 +35,7 @@ def units_ctes(source: str, dims: list[str], tau, xi: int | list[int] = 10, boun
     return (
         bins_ctes(source, dims, xi, bounds)
         + f", q AS (SELECT grouping_id({bs}) AS gid, {bs}, count(*) AS n FROM c GROUP BY CUBE({bs}))"
-        + f", u AS (SELECT {size} AS k, [x FOR x IN [{subs}] IF x IS NOT NULL] AS sub, [x FOR x IN [{held}] IF x IS NOT NULL] AS bins, [x FOR x IN [{items}] IF x IS NOT NULL] AS items, n"
+        + f", u AS MATERIALIZED (SELECT {size} AS k, [x FOR x IN [{subs}] IF x IS NOT NULL] AS sub, [x FOR x IN [{held}] IF x IS NOT NULL] AS bins, [x FOR x IN [{items}] IF x IS NOT NULL] AS items, n"
         + f" FROM q WHERE {size} > 0 AND {whole} AND n > {limit}" + (f" AND {size} <= {max_k}" if max_k else "") + ")"
     )
 

@@ -95,7 +95,9 @@ PROFILES: dict[str, Profile] = {
     "emb52": _embeddings(52),
     "part24": Profile(_PART_DIMS, _part_profile, ""),
 }
-PLANTED: dict[str, Planted] = {"p10": family(10), "p5": family(5), "p7": family(7), "p8": family(8), "p20": family(20), "p30": family(30), "p50": family(50), "p100": family(100)}
+PLANTED: dict[str, Planted] = {"p10": family(10), "p5": family(5), "p7": family(7), "p8": family(8), "p20": family(20), "p30": family(30), "p40": family(40), "p50": family(50), "p100": family(100)}
+#: Tables of the comparison with full-space techniques. Up to 8 dims, where boxes share most of their dims, the draw is one whose boxes lie at least 20 apart: boxes that touch are one cluster in full space.
+COMPARED: dict[int, Planted] = {5: family(5, seed=48), 7: family(7, seed=54), 8: family(8, seed=48), **{d: PLANTED[f"p{d}"] for d in (10, 20, 30, 40, 50)}}
 #: Three thin boxes, each long in one axis of three, that only faces show; and one uniform axis beside three bands.
 PLANTED["thin"] = Planted(3, (((0, (10, 20)), (1, (10, 20))), ((1, (70, 80)), (2, (20, 30))), ((0, (50, 60)), (2, (80, 90)))))
 PLANTED["bands"] = Planted(2, (((1, (10, 20)),), ((1, (50, 60)),), ((1, (80, 90)),)))
@@ -110,6 +112,11 @@ def planted_rows(spark: SparkSession, folder: str, name: str, replicas: int = 1,
     return plant(ids, PLANTED[name] if name in PLANTED else hidden(int(name[2:])), how=how, missing=missing)
 
 
+def compared_rows(spark: SparkSession, folder: str, d: int) -> DataFrame:
+    """The table of ``COMPARED`` on the events' key."""
+    return plant(load(spark, folder, "events").select(F.col("event_id").alias("id")), COMPARED[d], how="xx")
+
+
 def planted_sql(name: str, missing: float = 0.0) -> str:
     return sql_plant("events", "event_id", PLANTED[name] if name in PLANTED else hidden(int(name[2:])), missing)
 

@@ -3,13 +3,14 @@ import math
 import random
 from decimal import Decimal
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from subgrid import baselines, catalogue, measures, workloads
 from subgrid.functions.grid import Dimension, Grid, assign_bins
-from subgrid.operators import components, counting, cover, dense, prune, regions
+from subgrid.operators import components, counting, cover, dense, links, prune, regions
 from subgrid.plans.api import SubspaceClusterer
 from subgrid.sources.planted import truth
 
@@ -191,3 +192,73 @@ def test_medoids_cost_all_rows(spark, how):
     centre, cost = getattr(baselines, how)(spark.createDataFrame(rows, "x double, y double"), ["x", "y"], 3, most=40)
     assert cost == pytest.approx(sum(min(math.dist(r, c) for c in centre) for r in rows) / len(rows))
     assert len(centre) == 3 and cost < 3
+
+
+@pytest.mark.parametrize("block", [4000, 5])
+def test_density_reachability_equals_brute_force(spark, monkeypatch, block):
+    monkeypatch.setattr(baselines, "DENSITY_BLOCK", block)
+    rng = random.Random(7)
+    for d in (1, 2, 3):
+        points = [tuple(rng.choice([10.0, 14.0, 30.0]) + rng.gauss(0, 1.5) for _ in range(d)) for _ in range(150)] + [(0.0,) * d] * 6
+        df = spark.createDataFrame([(i, *p) for i, p in enumerate(points)] + [(999, *([None] * d))], "id long, " + ", ".join(f"x{j} double" for j in range(d)))
+        near = {i: [j for j, q in enumerate(points) if sum((a - b) * (a - b) for a, b in zip(p, q, strict=True)) <= 4.0] for i, p in enumerate(points)}
+        core = {i for i, js in near.items() if len(js) >= 4}
+        label = {i: i for i in core}
+        while True:
+            after = {i: min(label[j] for j in near[i] if j in core) for i in core}
+            if after == label:
+                break
+            label = after
+        want = {i: (label[i], "core") if i in core else (min(label[j] for j in near[i] if j in core), "border") if set(near[i]) & core else (None, "noise") for i in near} | {999: (None, "noise")}
+        got = {r["id"]: (r["cluster_id"], r["role"]) for r in baselines.density_reach(df, "id", [f"x{j}" for j in range(d)], 2.0, 4).collect()}
+        assert got == want
+
+
+def test_links_become_components(spark):
+    edges = [(i, i + 1) for i in range(200)] + [(500, 400), (400, 300), (7, 7), (600, 601)]
+    got = {r["node"]: r["component"] for r in links.components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == dict.fromkeys(range(201), 0) | dict.fromkeys((300, 400, 500), 300) | dict.fromkeys((600, 601), 600)
+
+
+def test_svd_ratios_equal_numpy(spark, sf):
+    df = workloads.planted_rows(spark, sf, "p10")
+    dims = [f"a{j}" for j in range(10)]
+    x = np.array([[r[c] for c in dims] for r in df.collect()])
+    for centred in (True, False):
+        m = np.cov(x.T, bias=True) if centred else x.T @ x / len(x)
+        value = np.linalg.eigvalsh(m)[::-1]
+        got = baselines.svd_ratio(df, dims, centred).orderBy("k").collect()
+        assert np.allclose([r["eigenvalue"] for r in got], value) and np.allclose([r["r"] for r in got], np.cumsum(value) / value.sum())
+
+
+def test_summary_tree_keeps_all_rows(spark):
+    rng = np.random.default_rng(2)
+    x = np.concatenate([rng.normal(c, 1.0, (300, 3)) for c in (0, 20, 40)])
+    df = spark.createDataFrame(x.tolist(), "a double, b double, c double").repartition(3)
+    leaves = baselines.summaries(df, ["a", "b", "c"], radius=0.3, max_leaves=40)
+    assert leaves["n"].sum() == 900 and np.allclose(np.stack(leaves["ls"]).sum(0), x.sum(0)) and len(leaves) <= 120
+    got = baselines.summary_tree(df, ["a", "b", "c"], 3, radius=0.3, max_leaves=60).collect()
+    assert sorted(round(r["centre"][0] / 20) for r in got) == [0, 1, 2] and [r["size"] for r in got] == [300, 300, 300]
+    assert measures.centre_match([r["centre"] for r in got], [r["size"] for r in got], [[0] * 3, [20] * 3, [40] * 3], [300] * 3, 40.0) == 3
+
+
+def test_imputation_equals_its_plain_version(spark):
+    rows = [(i, None if i % 4 == 0 else float(i % 10)) for i in range(400)]
+    df = spark.createDataFrame(rows, "id long, x double")
+    held = [v for _, v in rows if v is not None]
+    mean = {r["id"]: r["x"] for r in baselines.impute(df, ["x"], "mean").collect()}
+    drawn = {r["id"]: r["x"] for r in baselines.impute(df, ["x"], "marginal").collect()}
+    for i, v in rows:
+        assert mean[i] == pytest.approx(v if v is not None else sum(held) / len(held)) and (drawn[i] == v if v is not None else drawn[i] in held)
+    filled = [drawn[i] for i, v in rows if v is None]
+    assert abs(sum(filled) / len(filled) - sum(held) / len(held)) < 1.0
+
+
+def test_small_files_are_dealt_to_all_cores(spark, small):
+    _, df, grid = small
+    one = df.coalesce(1)
+    assert dense._spread(one.persist())[0] == 300
+    n, dealt = dense._spread(one.persist(), least=100)
+    assert n == 300 and dealt.rdd.getNumPartitions() == spark.sparkContext.defaultParallelism
+    for d in (one, dealt):
+        d.unpersist()

@@ -6,7 +6,7 @@ import pytest
 from subgrid import catalogue
 from subgrid.sources import TABLES
 
-PICKED = ["dense_units_lineorder", "candidates_k3", "candidate_prune", "mdl_code_length_events", "clusters_customer", "maximal_boxes_2d_customer", "planted_units_d10", "missing_units", "categorical_units", "mixed_xi_units", "join_asof_event_order", "stream_sliding_units", "members_customer"]
+PICKED = ["dense_units_lineorder", "candidates_k3", "candidate_prune", "mdl_code_length_events", "clusters_customer", "maximal_boxes_2d_customer", "planted_units_d10", "missing_units", "categorical_units", "mixed_xi_units", "join_asof_event_order", "stream_sliding_units", "members_customer", "level_counts_events", "pruned_share_readings", "lift_independence_customer", "rules_customer", "density_reach_2d", "summary_docs", "planted_extra_clusters"]
 
 
 @pytest.mark.parametrize("name", PICKED)
