@@ -58,7 +58,9 @@ def main() -> None:
     dims = measures.fit_scaling(d, seconds)
     square = np.polyfit(d, seconds, 2)
     rest = np.asarray(seconds) - np.polyval(square, d)
-    fit = {"rows_exponent": rows[0], "rows_fit": rows[1], "dims_exponent": dims[0], "dims_fit": dims[1], "dims_quadratic_fit": 1 - float((rest**2).sum() / np.var(seconds) / len(d))}
+    line = np.polyfit([1, 3, 5], by_rows := [times[f"planted_p50_x{r}"] for r in (1, 3, 5)], 1)
+    off = np.asarray(by_rows) - np.polyval(line, [1, 3, 5])
+    fit = {"rows_linear_fit": 1 - float((off**2).sum() / np.var(by_rows) / 3), "seconds_per_100k_rows": line[0], "rows_exponent": rows[0], "rows_fit": rows[1], "dims_exponent": dims[0], "dims_fit": dims[1], "dims_quadratic_fit": 1 - float((rest**2).sum() / np.var(seconds) / len(d))}
     print(json.dumps({"metric": "total_seconds", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(FOLDER.rstrip("/")), "tau_planted": "0.005", "planted_found_of_5": recovered} | {k: round(float(v), 3) for k, v in fit.items()}))
     spark.stop()
 

@@ -821,6 +821,22 @@ _medoids("kmedoid_planted", baselines.kmedoid)
 _medoids("medoid_search_planted", baselines.medoid_search)
 
 
+@query("full_space_true_d5", "SELECT unnest(['bisect', 'kmeans', 'kmedoid', 'medoid_search']) AS method, 5::BIGINT AS n_true")
+def full_space_true_d5(spark, folder):
+    """Planted clusters, by centre and size, that partitional techniques find where the clusters fill the whole space."""
+    from subgrid.sources.planted import centres
+
+    dims = [f"a{j}" for j in range(5)]
+    df = workloads.compared_rows(spark, folder, 5).persist()
+    n, out = df.count(), []
+    work = {"kmeans": baselines.kmeans, "bisect": baselines.bisect} | {m: lambda df, dims, k, f=f: baselines.nearest(df, dims, f(df, dims, k)[0]) for m, f in (("kmedoid", baselines.kmedoid), ("medoid_search", baselines.medoid_search))}
+    for name, run in work.items():
+        got = run(df, dims, 5).groupBy("cluster_id").agg(F.count(F.lit(1)).alias("size"), F.array(*[F.avg(c) for c in dims]).alias("centre")).collect()
+        out.append((name, measures.centre_match([r["centre"] for r in got], [r["size"] for r in got], *centres(workloads.COMPARED[5], n), 100.0)))
+    df.unpersist()
+    return spark.createDataFrame(out, "method string, n_true long")
+
+
 @query("agglomerate_planted")
 def agglomerate_planted(spark, folder):
     merges = baselines.agglomerate(workloads.planted_rows(spark, folder, "p5"), [f"a{j}" for j in range(5)], max_leaves=100)
@@ -934,23 +950,32 @@ def staircase_accesses(spark, folder):
     return spark.createDataFrame(rows, "side int, n long, components long, growth long, removal long")
 
 
+@query("staircase_components", "SELECT s AS side, count(*) AS n, 4 * count(*) AS lookups FROM range(4, 21, 4) t(s), range(20) a(i), range(20) b(j) WHERE i < s AND j < s AND i + j >= s // 2 AND i + j < s + s // 2 GROUP BY s")
+def staircase_components(spark, folder):
+    """Units between two staircases, and lookups of the component search: two a unit and dimension."""
+    from subgrid.operators.components import label_units
+
+    shapes = [(s, measures.staircase_units(s)) for s in range(4, 21, 4)]
+    return spark.createDataFrame([(s, len(u), label_units(u)[1]) for s, u in shapes], "side long, n long, lookups long")
+
+
 def _summary_sql(name: str, tau: str) -> str:
     """Highest dims of clusters, and clusters there."""
     top = S.clusters_ctes().replace("FROM u)", "FROM u WHERE k = (SELECT max(k) FROM u))")
     return f"WITH RECURSIVE {u_ctes(name, tau)}, {top} SELECT '{name}' AS name, {len(PROFILES[name].dims)} AS dims, max(k) AS highest, count(DISTINCT (sub, cluster_id)) AS clusters FROM cl"
 
 
-def _summary(name: str, tau: str, max_k: int | None = None, sql: bool = False) -> None:
+def _summary(name: str, tau: str, sql: bool = False) -> None:
     @query(f"summary_{name}", _summary_sql(name, tau).replace(f"{len(PROFILES[name].dims)} AS dims, max(k) AS highest", f"{len(PROFILES[name].dims)}::BIGINT AS dims, CAST(max(k) AS BIGINT) AS highest") if sql else None)
     def run(spark, folder):
-        grid, found = search(spark, folder, name, tau, max_k=max_k)
+        grid, found = search(spark, folder, name, tau)
         return spark.createDataFrame([measures.summary_row(name, grid, components.connected(found.frame(spark)))], "name string, dims long, highest long, clusters long")
 
 
 _summary("lineorder9", "0.01", sql=True)
 _summary("docs", "0.01", sql=True)
-_summary("emb52", "0.05")
-_summary("part24", "0.2", 3)
+_summary("emb52", "0.02")
+_summary("part24", "0.01")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
