@@ -131,15 +131,14 @@ def fit(docs: DataFrame, max_documents: int = 40_000, max_languages: int = 64) -
     return CodeModel([r["lang"] for r in rows], counts)
 
 
-def identify(docs: DataFrame, model: CodeModel, min_gap: float = 0.02) -> DataFrame:
-    """The rows and columns of ``docs`` with lang_pred, lang_score, lang_ambiguous.
+def identify(docs: DataFrame, model: CodeModel, min_gap: float = 0.02, prefix: str = "") -> DataFrame:
+    """The rows and columns of ``docs`` with lang_pred, lang_score, lang_ambiguous (after ``prefix``, if given).
 
-    Null or letterless text: ``und``, 0, false. Whole texts; repeated rows alike. A column of
-    ``docs`` with one of the three new names raises ValueError.
+    Null or letterless text: ``und``, 0, false. Whole texts; repeated rows alike; empty table: no rows. Columns of
+    ``docs`` with the new names are replaced.
     """
-    new = {"lang_pred": pa.string(), "lang_score": pa.float64(), "lang_ambiguous": pa.bool_()}
-    if clash := set(new) & set(docs.columns):
-        raise ValueError(f"documents already have {sorted(clash)[0]}")
+    new = {f"{prefix}lang_pred": pa.string(), f"{prefix}lang_score": pa.float64(), f"{prefix}lang_ambiguous": pa.bool_()}
+    docs = docs.drop(*new)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
@@ -149,7 +148,7 @@ def identify(docs: DataFrame, model: CodeModel, min_gap: float = 0.02) -> DataFr
             yield pa.RecordBatch.from_arrays(arrays, names=[*batch.schema.names, *new])
 
     schema = T.StructType(list(docs.schema.fields))
-    for name, kind in (("lang_pred", "string"), ("lang_score", "double"), ("lang_ambiguous", "boolean")):
+    for name, kind in zip(new, ("string", "double", "boolean"), strict=True):
         schema = schema.add(name, kind)
     return docs.mapInArrow(run, schema)
 

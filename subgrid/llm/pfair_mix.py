@@ -20,16 +20,6 @@ from pyspark.sql import functions as F
 from subgrid.llm.common import bounded_join, cut, ranked
 
 
-def shares(weights: dict[str, float], cycle: int) -> dict[str, int]:
-    """Whole slots of a cycle, by largest remainder, at least one each: rounded, so schedules don't use it."""
-    total = sum(weights.values())
-    exact = {s: Fraction(w) / Fraction(total) * cycle for s, w in weights.items()}
-    got = {s: max(1, int(x)) for s, x in exact.items()}
-    for s in sorted(exact, key=lambda s: (-(exact[s] - int(exact[s])), s))[: max(0, cycle - sum(got.values()))]:
-        got[s] += 1
-    return got
-
-
 def whole_weights(weights: dict[str, float]) -> dict[str, int]:
     """The weights in exact proportion as whole numbers without a common factor; a float counts as the decimal that it is printed as."""
     exact = {s: Fraction(str(w)) for s, w in weights.items()}
@@ -95,7 +85,7 @@ def schedule(blocks: dict[str, int], weights: dict[str, float]) -> list[tuple]:
     return rows
 
 
-def _placed(docs: DataFrame, weights: dict[str | None, float] | None = None, block_rows: int = 64, cycle: int = 400, max_sources: int = 4000) -> DataFrame:
+def _placed(docs: DataFrame, weights: dict[str | None, float] | None = None, block_rows: int = 64, max_sources: int = 4000) -> DataFrame:
     """The rows of ``docs`` with block, release, deadline, phase, slot and slot_row."""
     spark = docs.sparkSession
     base = docs.withColumn("mix_key", F.coalesce(F.concat(F.lit("="), F.col("source").cast("string")), F.lit("-")))
@@ -127,7 +117,7 @@ def mix_sources(docs: DataFrame, weights: dict[str | None, float] | None = None,
     (default: equal; a source that it doesn't name raises ValueError). Null source: a source of
     its own. Null doc_id and repeated rows: placed like others. Empty table: no rows.
     In every phase a source stays less than a block away from its exact share of the slots so far. The driver holds one row per source and
-    phase with at most a cycle of slots (where weights make it longer than the phase, the phase's blocks); ``cycle`` has no effect, as the weights give the cycle. More than ``max_sources`` raise ValueError.
+    phase with at most a cycle of slots (where weights make it longer than the phase, the phase's blocks); more than ``max_sources`` raise ValueError.
     """
     return _placed(docs.select("doc_id", "source"), weights, **options)
 

@@ -79,6 +79,8 @@ def test_language_of_odd_rows(odd, none):
     model = language.fit(odd)
     got = language.identify(odd, model).collect()
     assert len(got) == 10 and {r["lang_pred"] for r in got if r["text"] in (None, "", "*** 123 ###")} == {"und"}
+    clashing = language.identify(odd.selectExpr("*", "1 AS lang_score"), model)
+    assert clashing.columns.count("lang_score") == 1 and dict(clashing.dtypes)["lang_score"] == "double"
     empty = language.fit(none)
     assert empty.predict("words")[0] == "und" and language.identify(none, model).collect() == []
 
@@ -459,8 +461,7 @@ def test_weights_move_keys_into_their_subtree_only(spark):
 def test_schedules_stay_within_a_block():
     rng = random.Random(4)
     for _ in range(30):
-        weights = {f"s{i}": rng.random() + 0.01 for i in range(rng.randint(1, 9))}
-        share = pfair_mix.shares(weights, 200)
+        share = pfair_mix.whole_weights({f"s{i}": rng.randint(1, 60) for i in range(rng.randint(1, 9))})
         plan, q, seen = pfair_mix.edf_cycle(share), sum(share.values()), Counter()
         for slot, (s, _, release, deadline) in enumerate(plan):
             assert release <= slot < deadline
@@ -488,7 +489,7 @@ def test_mixture_keeps_its_weights_over_many_cycles(spark, case):
 def test_mixture(spark, odd, none):
     rows = [(i, "abc"[0 if i < 500 else 1 + i % 2]) for i in range(800)]
     docs = spark.createDataFrame(rows, "doc_id long, source string")
-    got = pfair_mix.mix_sources(docs, {"a": 2, "b": 1, "c": 1}, block_rows=5, cycle=8).collect()
+    got = pfair_mix.mix_sources(docs, {"a": 2, "b": 1, "c": 1}, block_rows=5).collect()
     blocks = {(r["source"], r["block"]): r["slot"] for r in got}
     assert len(got) == 800 and sorted(blocks.values()) == list(range(160))
     assert Counter(s for (s, _), slot in blocks.items() if slot < 80) == {"a": 40, "b": 20, "c": 20}
