@@ -29,12 +29,13 @@ def _in_small_batches(spark: SparkSession, rows: int = 500) -> None:
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows whose language can be told: texts without letters (or null) and texts between two codewords go.
 
-    The model learns from the stage's own rows with a language. Repeated rows are judged alike; empty table: no rows; a column named like one of ``language.identify`` raises ValueError.
+    The model learns from the stage's own rows with a language. Repeated rows are judged alike; empty table: no rows; columns may have any names.
     """
     _in_small_batches(spark)
     model = language.fit(docs.where(~language.is_held_out(F.col("doc_id"))))
-    found = language.identify(docs, model)
-    return found.where((F.col("lang_pred") != "und") & ~F.col("lang_ambiguous")).select(*docs.columns)
+    prefix = next(p for p in ("_" * i for i in range(len(docs.columns) + 1)) if not any(c.startswith(f"{p}lang_") for c in docs.columns))
+    found = language.identify(docs, model, prefix=prefix)
+    return found.where((F.col(f"{prefix}lang_pred") != "und") & ~F.col(f"{prefix}lang_ambiguous")).select(*docs.columns)
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
