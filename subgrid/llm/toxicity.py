@@ -181,7 +181,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_documents: int = 20_000) -> Toxi
         yield pa.RecordBatch.from_arrays([pa.array(["", *names], pa.string()), pa.array([size[1], *(held[1][x] for x in names)], pa.int64()), pa.array([size[0], *(held[0][x] for x in names)], pa.int64())], names=["entry", "t", "c"])
 
     sums = rows.mapInArrow(count, "entry string, t long, c long").groupBy("entry").agg(F.sum("t").alias("t"), F.sum("c").alias("c"), F.count(F.lit(1)).alias("parts"))
-    sums = cut(sums, "entries")
+    sums = cut(sums.where("entry = '' OR t >= 4"), "entries")
     toxic, clean = next(((r["t"], r["c"]) for r in sums.where("entry = ''").collect()), (0, 0))
     lexicon: dict[str, float] = {}
     if toxic and clean:
