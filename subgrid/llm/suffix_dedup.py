@@ -345,15 +345,15 @@ def op1_suffix_dedup(spark, sf_dir: str) -> DataFrame:
 
 
 ORACLE = """
-WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, CAST(octet_length(encode(coalesce(text, ''))) AS BIGINT) AS n FROM documents),
-w AS (SELECT doc_id, p, hash(substr(h, 2 * p + 1, 800)) AS k FROM (SELECT doc_id, h, unnest(range(0, n - 399)) AS p FROM d WHERE n >= 400)),
+WITH d AS (SELECT doc_id, encode(coalesce(text, '')) AS h, CAST(octet_length(encode(coalesce(text, ''))) AS BIGINT) AS n FROM documents),
+w AS (SELECT doc_id, p, hash(h[p + 1:p + 400]) AS k FROM (SELECT doc_id, h, unnest(range(0, n - 399)) AS p FROM d WHERE n >= 400)),
 t AS (SELECT k FROM w GROUP BY k HAVING count(*) > 1),
 o AS (SELECT doc_id, p, CASE WHEN p <= lag(p) OVER (PARTITION BY doc_id ORDER BY p) + 400 THEN 0 ELSE 1 END AS fresh FROM w JOIN t USING (k)),
 i AS (SELECT doc_id, p, sum(fresh) OVER (PARTITION BY doc_id ORDER BY p) AS run FROM o),
 r AS (SELECT doc_id, run, min(p) AS a, max(p) + 400 AS b FROM i GROUP BY doc_id, run),
 s AS (SELECT doc_id, count(*) AS n_spans, sum(b - a) AS n_removed FROM r GROUP BY doc_id),
 x AS (SELECT doc_id, b AS start, lead(a) OVER (PARTITION BY doc_id ORDER BY a) AS stop FROM r UNION ALL SELECT doc_id, 0, min(a) FROM r GROUP BY doc_id),
-kept AS (SELECT d.doc_id, string_agg(substr(h, 2 * start + 1, 2 * (coalesce(stop, n) - start)), '' ORDER BY start, coalesce(stop, n)) AS h FROM x JOIN d USING (doc_id) GROUP BY d.doc_id)
-SELECT d.doc_id, d.n AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans, sha256(unhex(coalesce(kept.h, d.h))) AS kept_sha256
+kept AS (SELECT d.doc_id, string_agg(hex(h[start + 1:coalesce(stop, n)]), '' ORDER BY start, coalesce(stop, n)) AS h FROM x JOIN d USING (doc_id) GROUP BY d.doc_id)
+SELECT d.doc_id, d.n AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans, sha256(coalesce(unhex(kept.h), d.h)) AS kept_sha256
 FROM d LEFT JOIN s USING (doc_id) LEFT JOIN kept ON kept.doc_id = d.doc_id
 """
