@@ -536,9 +536,11 @@ def dnf_count(spark, folder):
 
 @query("descriptions_lineorder")
 def flagship(spark, folder):
-    df = rows_of(spark, folder, "lineorder9")
-    result = SubspaceClusterer(list(PROFILES["lineorder9"].dims), tau=Decimal("0.01"), report="maximal").run(df)
-    return result.descriptions
+    df = rows_of(spark, folder, "lineorder9").persist()
+    try:
+        return SubspaceClusterer(list(PROFILES["lineorder9"].dims), tau=Decimal("0.01"), report="maximal").run(df).descriptions
+    finally:
+        df.unpersist()
 
 
 @query("descriptions_lineorder_counts", f"WITH RECURSIVE {S.units_ctes(PROFILES['lineorder9'].sql, list(PROFILES['lineorder9'].dims), '0.01')}, {S.clusters_ctes()}, t AS (SELECT DISTINCT sub FROM cl) SELECT CAST(any_value(k) AS BIGINT) AS k, array_to_string(sub, ',') AS subspace, CAST(cluster_id AS BIGINT) AS cluster_id, count(*) AS n_units, CAST(sum(n) AS BIGINT) AS n_points FROM cl WHERE NOT EXISTS (SELECT 1 FROM t WHERE len(t.sub) > len(cl.sub) AND list_has_all(t.sub, cl.sub)) GROUP BY sub, cluster_id")

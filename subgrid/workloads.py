@@ -95,7 +95,7 @@ PROFILES: dict[str, Profile] = {
     "emb52": _embeddings(52),
     "part24": Profile(_PART_DIMS, _part_profile, ""),
 }
-PLANTED: dict[str, Planted] = {"p10": family(10), "p5": family(5), "p7": family(7), "p8": family(8), "p20": family(20), "p30": family(30), "p40": family(40), "p50": family(50), "p100": family(100)}
+PLANTED: dict[str, Planted] = {"p10": family(10), "p5": family(5), "p20": family(20), "p30": family(30), "p40": family(40), "p50": family(50), "p100": family(100)}
 #: Tables of the comparison with full-space techniques. Up to 8 dims, where boxes share most of their dims, the draw is one whose boxes lie at least 20 apart: boxes that touch are one cluster in full space.
 COMPARED: dict[int, Planted] = {5: family(5, seed=48), 7: family(7, seed=54), 8: family(8, seed=48), **{d: PLANTED[f"p{d}"] for d in (10, 20, 30, 40, 50)}}
 #: Three thin boxes, each long in one axis of three, that only faces show; and one uniform axis beside three bands.
