@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from subgrid.llm.common import cut
+from subgrid.llm.common import BROADCAST_BYTES, cut
 
 
 def components(links: DataFrame, most: int = 60, tidy: bool = False) -> DataFrame:
@@ -16,19 +16,21 @@ def components(links: DataFrame, most: int = 60, tidy: bool = False) -> DataFram
     without them and without repeated rows.
     """
     edges = links if tidy else cut(links.where("a != b").select("a", "b").distinct(), "links")
-    if edges.isEmpty():
+    n = edges.count()
+    if not n:
         return edges.select(F.col("a").alias("node"), F.col("b").alias("component"))
     seen = None
     for _ in range(most):
+        met = F.broadcast if n * 64 <= BROADCAST_BYTES else (lambda side: side)  # a node of very many links then meets its label without a shuffle
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        large = both.where("b > a").join(met(least), "a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a").where("b != m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        small = large.join(met(low), "a").where("b != m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         edges = cut(small.unionByName(low.select("a", F.col("m").alias("b"))).where("a != b").distinct(), "stars")
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if now == seen:
             roots = edges.select(F.col("b").alias("node")).distinct()
             return edges.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(roots.select("node", F.col("node").alias("component")))
-        seen = now
+        seen, n = now, now[0]
     raise RuntimeError(f"components did not settle in {most} rounds")

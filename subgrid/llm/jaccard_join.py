@@ -27,9 +27,9 @@ from pyspark.sql.window import Window
 from subgrid.llm.common import BROADCAST_BYTES, bounded_join, cut, slices, trim
 from subgrid.llm.components import components
 
-COMMON, SLICE = 3, 1 << 20
+COMMON, SLICE = 3, 1 << 18
 #: Pairs are listed under a token of at most so many groups; clusters are compared in blocks of about so many tokens and sets.
-CROWD, BLOCK_TOKENS, BLOCK_SETS = 64, 400_000, 1000
+CROWD, BLOCK_TOKENS, BLOCK_SETS = 64, 300_000, 600
 #: Fixed sizes of what is known of all tokens: bits of the Bloom filter of those in several documents, and how many of the most frequent ones have their scale known.
 SHARED_BITS, KNOWN_TOKENS = 1 << 27, 1 << 19
 #: Tokens are ordered by scale, the binary logarithm of their documents, then by hash; those not counted come before this scale.
