@@ -384,23 +384,40 @@ def missing_units(spark, folder):
     return shown(dense.find_dense_units(assign_bins(df, grid), grid, "0.01").frame(spark), "n")
 
 
-@query("impute_compare")
-def impute_compare(spark, folder):
-    """Unit-level F1 against the complete table: missing values tolerated, filled from the marginal, filled by the mean."""
-    grid, dims = PLANTED["p10"].grid(), [f"a{j}" for j in range(10)]
-    holes = workloads.planted_rows(spark, folder, "p10", missing=0.2)
+_MEANS = ", ".join(f"coalesce(a{j}, avg(a{j}) OVER ()) AS a{j}" for j in range(10))
 
-    def found(df):
-        got = dense.find_dense_units(assign_bins(df, grid), grid, "0.02")
-        return {u for level in got.levels.values() for u in level if len(u) > 1}
 
-    whole = found(workloads.planted_rows(spark, folder, "p10"))
-    out = []
-    for how, df in (("tolerated", holes), ("marginal", baselines.impute(holes, dims, "marginal")), ("mean", baselines.impute(holes, dims, "mean"))):
-        own = found(df)
-        both = len(own & whole)
-        out.append((how, len(own), both, round(2 * both / (len(own) + len(whole)), 6)))
-    return spark.createDataFrame(out, "how string, n_units long, n_shared long, f1 double")
+def _impute_sql() -> str:
+    """F1 of the units of two and more dims: of rows with holes as they are, and with holes filled by the mean, against the complete rows."""
+    units = lambda source: f"(WITH {S.units_ctes(source, [f'a{j}' for j in range(10)], '0.02', bounds=(0, 100))} SELECT items FROM u WHERE k > 1)"
+    holes = workloads.planted_sql("p10", 0.2)
+    made = f"whole AS MATERIALIZED {units(workloads.planted_sql('p10'))}, tolerated AS MATERIALIZED {units(holes)}, mean AS MATERIALIZED {units(f'SELECT {_MEANS} FROM ({holes})')}"
+    one = "SELECT '{0}' AS how, count(*) AS n_units, count(*) FILTER (items IN (SELECT items FROM whole)) AS n_shared, round(2.0::DOUBLE * count(*) FILTER (items IN (SELECT items FROM whole)) / (count(*) + (SELECT count(*) FROM whole)), 6) AS f1 FROM {0}"
+    return f"WITH {made} {one.format('tolerated')} UNION ALL {one.format('mean')}"
+
+
+def _impute(query_name: str, hows: tuple[str, ...], sql: str | None) -> None:
+    @query(query_name, sql)
+    def run(spark, folder):
+        """Unit-level F1 against the complete table: missing values tolerated, or filled."""
+        grid, dims = PLANTED["p10"].grid(), [f"a{j}" for j in range(10)]
+        holes = workloads.planted_rows(spark, folder, "p10", missing=0.2)
+
+        def found(df):
+            got = dense.find_dense_units(assign_bins(df, grid), grid, "0.02")
+            return {u for level in got.levels.values() for u in level if len(u) > 1}
+
+        whole = found(workloads.planted_rows(spark, folder, "p10"))
+        out = []
+        for how in hows:
+            own = found(holes if how == "tolerated" else baselines.impute(holes, dims, how))
+            both = len(own & whole)
+            out.append((how, len(own), both, round(2 * both / (len(own) + len(whole)), 6)))
+        return spark.createDataFrame(out, "how string, n_units long, n_shared long, f1 double")
+
+
+_impute("impute_compare", ("tolerated", "mean"), _impute_sql())
+_impute("impute_marginal", ("marginal",), None)
 
 
 # -- clusters, regions, descriptions ------------------------------------------------------------------------------------------
@@ -780,6 +797,22 @@ for _d in (10, 20, 30, 40, 50):
 _svd("svd_ratio_embeddings", lambda spark, folder: rows_of(spark, folder, "emb52"), list(PROFILES["emb52"].dims))
 
 
+def _invariants(d: int) -> None:
+    dims = [f"a{j}" for j in range(d)]
+    trace = " + ".join(f"var_pop({a})" for a in dims)
+    square = " + ".join(f"{2 - (i == j)} * covar_pop({a}, {b}) ^ 2" for i, a in enumerate(dims) for j, b in enumerate(dims) if j >= i)
+
+    @query(f"svd_invariants_d{d}", f"SELECT round({trace}, 3) AS trace, round({square}, 0) AS squares FROM ({workloads.planted_sql(f'p{d}')})")
+    def run(spark, folder):
+        """Sums of the eigenvalues and of their squares: the covariance matrix' trace and its squared norm."""
+        value, _ = baselines.principal_axes(workloads.planted_rows(spark, folder, f"p{d}"), dims)
+        return spark.createDataFrame([(round(float(value.sum()), 3), float(round((value**2).sum())))], "trace double, squares double")
+
+
+for _d in (10, 20, 30):
+    _invariants(_d)
+
+
 @query("svd_table")
 def svd_table(spark, folder):
     """Variance kept by half the axes, by all but five and by all but one, by dimensionality."""
