@@ -94,7 +94,7 @@ def shard_documents(docs: DataFrame, tree: HashTree, grown: HashTree | None = No
     order = {} if along is None else {"__along_b": along[0], "__along": along[1]}
     base = docs.select(*[c.alias(name) for name, c in order.items()], "doc_id", (F.length(raw) + 16).cast("long").alias("size"), F.crc32(raw).alias("text_crc32"), F.lit("key").alias("law"), region.alias("region"), rack.alias("rack"), shard.alias("shard"))
     grown_shard = tree_shard(F.col("doc_id"), grown)[2] if grown else F.lit(None).cast("int")
-    placed = ranked(base, ["shard"], ["__along"], "slot", bucket=F.col("__along_b")) if along else ranked(base, ["shard"], ["doc_id"], "slot", buckets)
+    placed = ranked(base, ["shard"], ["__along"], "slot", bucket=F.col("__along_b")) if along else ranked(base, ["shard"], ["doc_id", "text_crc32"], "slot", buckets)
     return placed.select("doc_id", "size", "text_crc32", "law", "region", "rack", "shard", "slot", grown_shard.alias("grown_shard"))
 
 
