@@ -392,6 +392,16 @@ def test_lists_longer_than_what_is_held(spark):
     assert found.agg(F.count(F.lit(1)), F.max("component")).first() == (900_000, 0)
 
 
+@pytest.mark.parametrize("most", [0, 1 << 25])
+def test_components_of_a_chain_and_a_hub(spark, monkeypatch, most):
+    from subgrid.llm import components as module
+
+    monkeypatch.setattr(module, "BROADCAST_BYTES", most)
+    edges = [(i, i + 1) for i in range(60)] + [(100, 101 + i) for i in range(200)] + [(500, 400), (400, 300), (7, 7)]
+    got = {r["node"]: r["component"] for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == dict.fromkeys(range(61), 0) | dict.fromkeys(range(100, 301), 100) | dict.fromkeys((400, 500), 100)
+
+
 @pytest.mark.parametrize(("k", "t", "n"), [(3, "0.9", 9), (5, "0.8", 4), (2, "0.6", 2)])
 def test_one_word_more_or_less_at_the_smallest_size(spark, k, t, n):
     texts = []
