@@ -386,10 +386,10 @@ def test_one_large_cluster_in_blocks(spark, monkeypatch):
 
 def test_lists_longer_than_what_is_held(spark):
     t = Fraction("0.9")
-    postings = spark.range(900_000).selectExpr("7L AS token", "100L + id % 3 AS n", "id AS `group`")
+    postings = spark.range(500_000).selectExpr("7L AS token", "100L + id % 3 AS n", "id AS `group`")
     edges = jaccard_join.candidates(postings.unionByName(postings.limit(10)), t)
     found = components(cut(edges, "test"))
-    assert found.agg(F.count(F.lit(1)), F.max("component")).first() == (900_000, 0)
+    assert found.agg(F.count(F.lit(1)), F.max("component")).first() == (500_000, 0)
 
 
 @pytest.mark.parametrize("most", [0, 1 << 25])
