@@ -70,9 +70,8 @@ def report(clusters: DataFrame, mode: str = "all") -> DataFrame:
 
 
 def dense_sparse(df: DataFrame, descriptions: DataFrame) -> DataFrame:
-    """``df`` with ``is_dense``: whether a row satisfies any description's predicate."""
-    found = [r["predicate"] for r in descriptions.select("predicate").distinct().collect()]
-    clause = F.lit(False)
-    for p in sorted(found):
-        clause = clause | F.coalesce(F.expr(p), F.lit(False))
-    return df.withColumn("is_dense", clause)
+    """``df`` with ``is_dense``: whether a row satisfies any description's predicate. The predicates are joined as a balanced tree, so thousands of them nest a dozen levels deep."""
+    parts = [F.coalesce(F.expr(r["predicate"]), F.lit(False)) for r in descriptions.select("predicate").distinct().orderBy("predicate").collect()] or [F.lit(False)]
+    while len(parts) > 1:
+        parts = [a | b for a, b in zip(parts[::2], parts[1::2], strict=False)] + parts[len(parts) // 2 * 2 :]
+    return df.withColumn("is_dense", parts[0])

@@ -11,6 +11,7 @@ from hypothesis import strategies as st
 from subgrid import baselines, catalogue, measures, workloads
 from subgrid.functions.grid import Dimension, Grid, assign_bins
 from subgrid.operators import components, counting, cover, dense, links, prune, regions
+from subgrid.plans import describe
 from subgrid.plans.api import SubspaceClusterer
 from subgrid.sources.planted import truth
 
@@ -262,3 +263,10 @@ def test_small_files_are_dealt_to_all_cores(spark, small):
     assert n == 300 and dealt.rdd.getNumPartitions() == spark.sparkContext.defaultParallelism
     for d in (one, dealt):
         d.unpersist()
+
+
+def test_very_many_predicates(spark):
+    df = spark.range(3000).selectExpr("id", "double(id) AS x")
+    listed = spark.createDataFrame([(f"x >= {2 * i} AND x < {2 * i + 1}",) for i in range(700)], "predicate string")
+    assert describe.dense_sparse(df, listed).where("is_dense").count() == 700
+    assert describe.dense_sparse(df, listed.limit(0)).where("is_dense").count() == 0
