@@ -108,6 +108,46 @@ def test_coder_carries_and_shrinks():
         token_files.unpack(b"nothing")
 
 
+def test_coder_in_several_blocks(monkeypatch):
+    monkeypatch.setattr(token_files, "BLOCK_IDS", 3000)
+    monkeypatch.setattr(token_files, "STRANDS", 4)
+    rng = np.random.default_rng(1)
+    for n in (2999, 3000, 3001, 8191):
+        ids = np.minimum(rng.zipf(1.3, n), (1 << 24) - 1)
+        assert (token_files.unpack(token_files.pack([3], [n], ids))[2] == ids).all()
+
+
+def test_every_damage_is_found():
+    blob = token_files.pack([1, 2], [700, 500], np.arange(1200) % 97 * 501)
+    for i in range(len(blob)):
+        bad = bytearray(blob)
+        bad[i] ^= 0x41
+        try:
+            found = token_files.unpack(bytes(bad))
+        except ValueError:  # and nothing else
+            continue
+        assert (found[2] == np.arange(1200) % 97 * 501).all()  # a byte that no id needs
+
+
+def test_words_of_many_batches_are_cut_once():
+    from subgrid import _tokenizer_assets
+    import pyarrow as pa
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    tokenizer = token_files.WordTokenizer(path, keep=50)
+    rng = random.Random(3)
+    alphabet = [chr(i) for i in range(1, 0x250)] + list("'st're ll<|endoftext|>\u0301\u0130\u212a\u3000\u00a0日本😀²Ⅷ½ ") * 4 + [" "] * 60 + list("abcXYZéÀÿß") * 10
+    texts = ["".join(rng.choices(alphabet, k=rng.randint(0, 30))) for _ in range(4000)] + ["", None]
+    batches = [pa.record_batch([pa.array(texts[a : a + 500], pa.string())], names=["text"]) for a in range(0, len(texts), 500)]
+    portions = list(token_files._portions(iter(batches)))
+    assert len(portions) == 1 and portions[0].num_rows == len(texts)
+    for _ in range(2):  # the second time some words are known
+        ids, size = tokenizer.encode(portions[0].column("text"), 2)
+        stop = np.cumsum(size)
+        for t, a, b in zip(texts, stop - size, stop, strict=True):
+            assert ids[a:b].tolist() == tokenizer.library.encode(t or "", add_special_tokens=False).ids + [2]
+
+
 def test_token_files_equal_the_library(spark, sf, odd, none, tmp_path):
     from subgrid import _tokenizer_assets
     from tokenizers import Tokenizer
