@@ -270,3 +270,22 @@ def test_very_many_predicates(spark):
     listed = spark.createDataFrame([(f"x >= {2 * i} AND x < {2 * i + 1}",) for i in range(700)], "predicate string")
     assert describe.dense_sparse(df, listed).where("is_dense").count() == 700
     assert describe.dense_sparse(df, listed.limit(0)).where("is_dense").count() == 0
+
+
+def test_kmeans_rounds_share_their_passes(spark, monkeypatch):
+    rng, passes = random.Random(9), []
+    rows = [(i, *(10.0 * (i % 4) + rng.gauss(0, 0.5) for _ in range(2))) for i in range(400)] + [(900, None, 1.0)]
+    run = type(spark.range(1)).mapInArrow
+    monkeypatch.setattr(type(spark.range(1)), "mapInArrow", lambda *a, **o: passes.append(1) or run(*a, **o))
+    got = baselines.kmeans(spark.createDataFrame(rows, "id long, x double, y double"), ["x", "y"], 4).collect()
+    by = {}
+    for r in got:
+        by.setdefault(r["cluster_id"], set()).add(r["id"] % 4)
+    assert len(got) == 400 and sorted(map(sorted, by.values())) == [[0], [1], [2], [3]]
+    assert 0 < len(passes) < 40
+
+
+def test_medoid_search_draws_from_all_rows(spark):
+    rows, _ = baselines._packed(spark.createDataFrame([(float(i), None if i == 7 else 0.0) for i in range(60)], "x double, y double"), ["x", "y"])
+    drawn = {float(p[0]) for seed in range(60) for p in baselines._drawn(rows, 2, 10, seed)}
+    assert drawn == {float(i) for i in range(60) if i != 7}
