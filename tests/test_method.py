@@ -289,3 +289,38 @@ def test_medoid_search_draws_from_all_rows(spark):
     rows, _ = baselines._packed(spark.createDataFrame([(float(i), None if i == 7 else 0.0) for i in range(60)], "x double, y double"), ["x", "y"])
     drawn = {float(p[0]) for seed in range(60) for p in baselines._drawn(rows, 2, 10, seed)}
     assert drawn == {float(i) for i in range(60) if i != 7}
+
+
+def brute_reach(points, eps, min_pts):
+    near = (np.square(points[:, None] - points[None]).sum(2) <= eps * eps)
+    core = near.sum(1) >= min_pts
+    label = np.where(core, np.arange(len(points)), len(points))
+    while True:
+        after = np.where(core, np.where(near & core[None], label[None], len(points)).min(1), len(points))
+        if (after == label).all():
+            break
+        label = after
+    border = np.where(near & core[None], label[None], len(points)).min(1)
+    return [(int(label[i]), "core") if core[i] else (int(border[i]), "border") if border[i] < len(points) else (None, "noise") for i in range(len(points))]
+
+
+@pytest.mark.parametrize(("d", "eps", "sent"), [(2, 1.5, 25), (5, 6.0, 40), (5, 9.0, 10_000), (10, 14.0, 60)])
+def test_density_blocks_are_linked_as_by_brute_force(spark, monkeypatch, d, eps, sent):
+    monkeypatch.setattr(baselines, "DENSITY_BLOCK", 25)
+    monkeypatch.setattr(baselines, "DENSITY_SENT", sent)
+    rng = np.random.default_rng(d)
+    points = np.concatenate([rng.uniform(0, 40, (150, d)), *(rng.normal(c, 2.0, (150, d)) for c in (5, 16, 27)), np.tile(rng.uniform(0, 40, d), (60, 1)), np.repeat(np.arange(80.0)[:, None], d, 1)])
+    df = spark.createDataFrame([(f"{i:05d}", *map(float, p)) for i, p in enumerate(points)] + [("x", *([math.inf] * d)), ("y", *([math.nan] * d))], "id string, " + ", ".join(f"x{j} double" for j in range(d)))
+    got = {r["id"]: (r["cluster_id"] and int(r["cluster_id"]), r["role"]) for r in baselines.density_reach(df, "id", [f"x{j}" for j in range(d)], eps, 6).collect()}
+    want = brute_reach(points, eps, 6)
+    assert {i for i, _ in want} != {None} and len(got) == len(points) + 2
+    assert [got[f"{i:05d}"] for i in range(len(points))] == want
+    assert got["x"] == got["y"] == (None, "noise")
+
+
+def test_density_reachability_lists_no_pairs(spark, monkeypatch):
+    sizes, settle = [], baselines.settle
+    monkeypatch.setattr(baselines, "settle", lambda df: (lambda out: sizes.append(out.count()) or out)(settle(df)))
+    df = spark.createDataFrame([(i, float(i % 3)) for i in range(600)], "id long, x double")
+    assert {(r["cluster_id"], r["role"]) for r in baselines.density_reach(df, "id", ["x"], 0.5, 4).collect()} == {(0, "core"), (1, "core"), (2, "core")}
+    assert max(sizes) <= 600
