@@ -4,6 +4,7 @@ import random
 from decimal import Decimal
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -324,3 +325,19 @@ def test_density_reachability_lists_no_pairs(spark, monkeypatch):
     df = spark.createDataFrame([(i, float(i % 3)) for i in range(600)], "id long, x double")
     assert {(r["cluster_id"], r["role"]) for r in baselines.density_reach(df, "id", ["x"], 0.5, 4).collect()} == {(0, "core"), (1, "core"), (2, "core")}
     assert max(sizes) <= 600
+
+
+def test_density_blocks_are_one_packed_row_each(spark, monkeypatch):
+    monkeypatch.setattr(baselines, "DENSITY_BLOCK", 40)
+    rng = np.random.default_rng(4)
+    points = np.concatenate([rng.uniform(0, 40, (500, 3)), np.tile(rng.uniform(0, 40, 3), (90, 1))])
+    df = spark.createDataFrame([(f"{i:03d}", *map(float, p)) for i, p in enumerate(points)] + [("x", 1.0, None, 1.0)], "id string, a double, b double, c double")
+    rows = baselines.density_blocks(df, "id", ["a", "b", "c"]).collect()
+    assert len(rows) == len({r["block"] for r in rows}) and 15 < len(rows) < 60
+    got = {}
+    for r in rows:
+        table = pa.ipc.open_stream(r["points"]).read_all()
+        ids = table.column("id").to_pylist()
+        assert len(ids) == r["n"] and ids == sorted(ids)
+        got |= dict(zip(ids, table.column("x").to_pylist(), strict=True))
+    assert got == {f"{i:03d}": list(p) for i, p in enumerate(points)}
