@@ -341,3 +341,20 @@ def test_density_blocks_are_one_packed_row_each(spark, monkeypatch):
         assert len(ids) == r["n"] and ids == sorted(ids)
         got |= dict(zip(ids, table.column("x").to_pylist(), strict=True))
     assert got == {f"{i:03d}": list(p) for i, p in enumerate(points)}
+
+
+def test_density_clusters_are_summed_up_without_a_join(spark, monkeypatch):
+    monkeypatch.setattr(baselines, "DENSITY_BLOCK", 60)
+    rng = np.random.default_rng(6)
+    points = np.concatenate([rng.uniform(0, 60, (120, 2)), *(rng.normal(c, 1.5, (150, 2)) for c in (8, 30, 50))])
+    df = spark.createDataFrame([(i, *map(float, p)) for i, p in enumerate(points)] + [(9999, None, 1.0), (9998, math.inf, 1.0)], "id long, x double, y double")
+    want = {}
+    for (label, _), p in zip(brute_reach(points, 2.0, 5), points, strict=True):
+        if label is not None:
+            want.setdefault(label, []).append(p)
+    found = baselines.density_clusters(baselines.density_blocks(df, "id", ["x", "y"]), "bigint", 2, 2.0, 5)
+    got = {r["cluster_id"]: (r["size"], r["centre"]) for r in found.collect()}
+    assert {c: n for c, (n, _) in got.items()} == {c: len(p) for c, p in want.items()} and len(want) > 2
+    assert all(np.allclose(centre, np.mean(want[c], 0)) for c, (_, centre) in got.items())
+    assert "Join" not in found._jdf.queryExecution().toString()
+    assert baselines.density_clusters(baselines.density_blocks(df.where("id > 9000"), "id", ["x", "y"]), "bigint", 2, 2.0, 5).collect() == []
