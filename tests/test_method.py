@@ -358,3 +358,35 @@ def test_density_clusters_are_summed_up_without_a_join(spark, monkeypatch):
     assert all(np.allclose(centre, np.mean(want[c], 0)) for c, (_, centre) in got.items())
     assert "Join" not in found._jdf.queryExecution().toString()
     assert baselines.density_clusters(baselines.density_blocks(df.where("id > 9000"), "id", ["x", "y"]), "bigint", 2, 2.0, 5).collect() == []
+
+
+def test_medoid_search_rounds_share_their_passes(spark, monkeypatch):
+    rng, passes = random.Random(3), []
+    rows = [tuple(15.0 * (i % 4) + rng.gauss(0, 0.5) for _ in range(2)) for i in range(400)] + [(None, 1.0)]
+    run = type(spark.range(1)).mapInArrow
+    monkeypatch.setattr(type(spark.range(1)), "mapInArrow", lambda *a, **o: passes.append(1) or run(*a, **o))
+    rounds, costs = [], baselines._costs_of_swaps
+    monkeypatch.setattr(baselines, "_costs_of_swaps", lambda rows, tries: rounds.append(len(tries)) or costs(rows, tries))
+    centre, cost = baselines.medoid_search(spark.createDataFrame(rows, "x double, y double"), ["x", "y"], 4)
+    assert sorted(round(x / 15) for x, _ in centre) == [0, 1, 2, 3] and cost < 1.5
+    assert rounds[0] == 2 and len(passes) <= 3 + len(rounds) + len(rounds) // 4
+
+
+def test_swap_costs_equal_plain_sums(spark):
+    rng = np.random.default_rng(11)
+    x = np.concatenate([rng.normal(c, 2.0, (90, 3)) for c in (0, 9)] + [np.full((20, 3), 4.0)])
+    rows, _ = baselines._packed(spark.createDataFrame(x.tolist(), "a double, b double, c double").repartition(3), ["a", "b", "c"])
+    plain = lambda m: np.sqrt(np.square(x[:, None] - m[None]).sum(2)).min(1).sum()
+    tries = []
+    for medoid in (x[:0], x[:1], x[[0, 0, 95, 185]]):
+        places, news = rng.integers(len(medoid) + 1, size=40), x[rng.integers(len(x), size=40)]
+        tries.append((medoid, places, news))
+    for (medoid, places, news), got in zip(tries, baselines._costs_of_swaps(rows, tries), strict=True):
+        want = [plain(np.vstack([np.delete(medoid, p, 0), q])) if p < len(medoid) else plain(np.vstack([medoid, q])) for p, q in zip(places, news, strict=True)]
+        assert np.allclose(got, want)
+
+
+def test_dealt_rows_are_not_copied_again(spark, monkeypatch):
+    once = baselines.dealt(spark.range(100).coalesce(1))
+    monkeypatch.setattr(baselines, "settle", lambda df: pytest.fail("copied"))
+    assert baselines.dealt(once) is once and once.rdd.getNumPartitions() == spark.sparkContext.defaultParallelism
