@@ -60,6 +60,22 @@ def test_dedup_of_odd_rows(odd, none):
     assert suffix_dedup.remove_repeats(none).collect() == []
 
 
+# two of its 128-byte substrings, the smallest two, have hashes that agree in their first 44 bits
+NEAR_TIE = (
+    "jntxbqdvnztbsxuhrgmcygbsdfafiwemmvhcgqmrxmlmhppnyvgdjnpvgsdutoxctpdplhmjolyswuucphwkminujnnqlvjrxmlt"
+    "hbhawfiwvjpmzdusxzsroknfufjtvwbrgxxftkdntjwdqxodoyfnswtmajpezomltnrbxcqsxzukjhtstmwqxaeotioaxjyhfhhu"
+    "wvrotrkmsyyxktvmwdpxolbptcymtkuizixrumhxfxzsrgnmzdhopfeaosyrvpjrnzncimrdviuueitbrmidnvvzccftyftsirpd"
+    "sexftmxxtmbxajevnexhujnpyicxccufaiueytpxjuutvxkyvpjqmvtasusqdsvhtzebmwcfhzwemafpfbpdxshyvdmffkbqfkgy"
+)
+
+
+@pytest.mark.parametrize("before", [600_000, 1_200_000])
+def test_dedup_of_short_and_long_texts_at_near_ties(spark, before):
+    filler = "".join(random.Random(before).choices("abcdefghijklmnopqrstuvwxyz", k=before))
+    rows = suffix_dedup.remove_repeats(table(spark, [NEAR_TIE, filler + NEAR_TIE])).collect()
+    assert sorted((r["doc_id"], r["n_removed"], r["n_spans"]) for r in rows) == [(0, 400, 1), (1, 400, 1)]
+
+
 # -- language --------------------------------------------------------------------------------------------------------------
 
 
